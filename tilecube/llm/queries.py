@@ -6,7 +6,9 @@ from tilecube.llm.language_id import op4_language_id
 from tilecube.llm.secret_scans import op10_secret_scans
 from tilecube.llm.token_counts import op9_token_counts
 from tilecube.llm.token_output import op3_token_output
+from tilecube.llm.toxicity import op7_toxicity
+from tilecube.llm.warc import op1_warc
 
-QUERIES = {f.__name__: f for f in (op3_token_output, op4_language_id, op9_token_counts, op10_secret_scans)}
+QUERIES = {f.__name__: f for f in (op1_warc, op3_token_output, op4_language_id, op7_toxicity, op9_token_counts, op10_secret_scans)}
 #: DuckDB SQL of the queries that SQL can express.
 ORACLES: dict[str, str] = {}
