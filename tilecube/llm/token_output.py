@@ -45,10 +45,11 @@ class LibraryEncoder:
         self.special = {t.content: i for i, t in self.library.get_added_tokens_decoder().items() if t.special}
         self.cache = TokenCache(self.new)
 
-    def new(self, tokens: list[str]) -> list[np.ndarray]:
+    def new(self, tokens: list[str]) -> list[bytes]:
+        """The ids of each pre-token as packed 32-bit integers, which take far less memory than arrays."""
         got = []
         for a in range(0, len(tokens), 4096):
-            got += [np.array(e.ids, np.int32) for e in self.library.encode_batch_fast(tokens[a : a + 4096], add_special_tokens=False)]
+            got += [np.array(e.ids, np.int32).tobytes() for e in self.library.encode_batch_fast(tokens[a : a + 4096], add_special_tokens=False)]
         return got
 
     def encode(self, texts: list[str], end_id: int | None = None) -> tuple[np.ndarray, np.ndarray]:
@@ -67,8 +68,8 @@ class LibraryEncoder:
                 tail.append(last)
         names, place, sizes = tokens_of(parts)
         ids = self.cache.get(names)
-        pool = np.concatenate([np.zeros(0, np.int32), *ids])
-        each = np.array([len(x) for x in ids], np.int64)
+        pool = np.frombuffer(b"".join(ids), np.int32)
+        each = np.array([len(x) // 4 for x in ids], np.int64)
         first = np.cumsum(each) - each
         count = each[place] if len(place) else np.zeros(0, np.int64)
         part_of = np.repeat(np.arange(len(parts)), sizes)
