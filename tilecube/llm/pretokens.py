@@ -71,16 +71,28 @@ def token_starts(cp: np.ndarray, ends: np.ndarray) -> np.ndarray:
     return np.flatnonzero(start)
 
 
+_powers: dict[int, tuple[np.ndarray, np.ndarray]] = {}
+
+
+def powers_of(multiplier: int, n: int) -> tuple[np.ndarray, np.ndarray]:
+    """At least n powers of an odd number and of its inverse, modulo 2^64; kept for the next call."""
+    got = _powers.get(multiplier)
+    if got is None or len(got[0]) < n:
+        size = max(n, 1 << 16) * 5 // 4
+        both = (multiplier | 1, pow(multiplier | 1, -1, 1 << 64))
+        got = tuple(np.cumprod(np.full(size, x, np.uint64)) for x in both)
+        if size < 1 << 22:
+            _powers[multiplier] = got
+    return got
+
+
 def span_hashes(cp: np.ndarray, starts: np.ndarray, stops: np.ndarray, multiplier: int) -> np.ndarray:
     """A 64-bit polynomial hash of each span, from one running sum over all code points."""
     with np.errstate(over="ignore"):
-        m = np.uint64(multiplier | 1)
-        inverse = np.uint64(pow(multiplier | 1, -1, 1 << 64))
-        powers = np.cumprod(np.full(len(cp), m, np.uint64))
+        powers, down = powers_of(multiplier, len(cp) + 1)
         sums = np.zeros(len(cp) + 1, np.uint64)
         mixed = (cp.astype(np.uint64) + np.uint64(1)) * np.uint64(0xD6E8FEB86659FD93)
-        np.cumsum((mixed ^ (mixed >> np.uint64(29))) * powers, out=sums[1:])
-        down = np.cumprod(np.full(len(cp) + 1, inverse, np.uint64))
+        np.cumsum((mixed ^ (mixed >> np.uint64(29))) * powers[: len(cp)], out=sums[1:])
         got = (sums[stops] - sums[starts]) * down[starts]
         got ^= got >> np.uint64(32)
         return got * np.uint64(0x94D049BB133111EB)
