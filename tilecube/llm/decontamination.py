@@ -127,9 +127,8 @@ def contamination(docs: DataFrame, items: DataFrame, **options) -> DataFrame:
 
 def clean_only(docs: DataFrame, items: DataFrame, **options) -> DataFrame:
     """The documents without a hit, with all their columns."""
-    bad = contamination(docs, items, **options).where("contaminated").select("doc_id").distinct()
-    known = docs.join(bad, "doc_id", "left_anti")
-    return known.select(*docs.columns)
+    bad = contamination(docs, items, **options).where("contaminated").select(F.col("doc_id").alias("_bad")).distinct()
+    return docs.join(bad, docs["doc_id"].eqNullSafe(F.col("_bad")), "left_anti")
 
 
 def op2_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:

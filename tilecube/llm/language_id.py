@@ -98,6 +98,17 @@ def identify(docs: DataFrame, dictionaries: dict[str, bytes], min_margin: float
     return per_batch(rows, fn, f"{schema}, lang_pred string, score double, rejected boolean")
 
 
+def accepted(docs: DataFrame, dictionaries: dict[str, bytes], min_margin: float = MIN_MARGIN) -> DataFrame:
+    """The documents whose language isn't rejected, with all their columns; texts pass through once."""
+    at = docs.columns.index("text")
+
+    def fn(b: pa.RecordBatch) -> pa.RecordBatch:
+        packers = compressors(dictionaries)
+        return b.filter(pa.array([not decide(t, packers, min_margin)[2] for t in b.column(at).to_pylist()]))
+
+    return per_batch(docs, fn, docs.schema)
+
+
 def op4_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     got = identify(docs, learn(docs))
