@@ -104,20 +104,35 @@ def forest(n: int, pairs: np.ndarray) -> list[tuple[int, int]]:
     return [(i, r) for i in range(n) if (r := root(i)) != i]
 
 
-def alike(regs: np.ndarray, sizes: np.ndarray, least: float) -> np.ndarray:
-    """Pairs of rows whose most likely similarity is at least `least`. Few equal registers rule a pair out early."""
-    n, found = len(regs), []
-    enough = int(S.REGISTERS * max(0.0, least - 0.05))
+def bucket_trees(regs: np.ndarray, sizes: np.ndarray, least: float) -> list[tuple[int, int]]:
+    """(member, first member) of the trees that pairs with a most likely similarity of `least` make in a bucket.
+
+    Pairs with so many equal registers that the estimate can't be below `least` join trees first; the likelihood is
+    then worked out only between trees, a row at a time, so memory stays at a few rows' worth.
+    """
+    n = len(regs)
+    label = np.arange(n)
+    sure, enough = int(S.REGISTERS * min(1.0, least + 0.1)), int(S.REGISTERS * max(0.0, least - 0.05))
+
+    def join(i: int, others: np.ndarray) -> None:
+        old = np.unique(np.append(label[others], label[i]))
+        if len(old) > 1:
+            label[np.isin(label, old)] = old[0]
+
+    doubtful = []
     for i in range(n - 1):
         equal = (regs[i + 1 :] == regs[i]).sum(axis=1)
-        j = np.flatnonzero(equal >= enough) + i + 1
+        join(i, np.flatnonzero(equal >= sure) + i + 1)
+        if ((equal >= enough) & (equal < sure)).any():
+            doubtful.append(i)
+    for i in doubtful:
+        j = np.flatnonzero(label[i + 1 :] != label[i]) + i + 1
         if len(j):
-            found.append(np.column_stack([np.full(len(j), i), j]))
-    if not found:
-        return np.zeros((0, 2), np.int64)
-    p = np.concatenate(found)
-    a, b = p[:, 0], p[:, 1]
-    return p[S.similarity(regs[a], regs[b], sizes[a], sizes[b]) >= least]
+            j = j[(regs[j] == regs[i]).sum(axis=1) >= enough]
+        if len(j):
+            est = S.similarity(np.broadcast_to(regs[i], (len(j), S.REGISTERS)), regs[j], np.full(len(j), sizes[i]), sizes[j])
+            join(i, j[est >= least])
+    return [(i, int(r)) for i, r in enumerate(label.tolist()) if i != r]
 
 
 def confirmed(sets: list[np.ndarray], percent: int) -> np.ndarray:
@@ -165,7 +180,7 @@ def clusters(classes: DataFrame, percent: int = PERCENT) -> DataFrame:
                 got += [(rep[i + 1], rep[i]) for i in first[est >= least]]
             for a, z in zip(at[:-1], at[1:], strict=True):
                 if z - a > 2:
-                    got += [(rep[a + x], rep[a + y]) for x, y in forest(z - a, alike(regs[a:z], n[a:z], least))]
+                    got += [(rep[a + x], rep[a + y]) for x, y in bucket_trees(regs[a:z], n[a:z], least)]
             if got:
                 a, b = zip(*got, strict=True)
                 yield pa.record_batch([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
