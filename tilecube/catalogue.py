@@ -3,6 +3,6 @@
 from __future__ import annotations
 
 from tilecube.registry import ORACLES, QUERIES
-from tilecube.workloads import archive, queries
+from tilecube.workloads import archive, pictures, queries, relational
 
-__all__ = ["ORACLES", "QUERIES", "archive", "queries"]
+__all__ = ["ORACLES", "QUERIES", "archive", "pictures", "queries", "relational"]
