@@ -8,6 +8,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from tilecube.operators import images
 from tilecube.operators.recover import fill_tile
@@ -25,7 +26,7 @@ def cell_of(res: int, capacity: int) -> Callable[[Column], Column]:
     return f
 
 
-@F.pandas_udf("array<double>")
+@F.pandas_udf(T.ArrayType(T.DoubleType()))
 def tile_fill(vals: pd.Series, res: pd.Series) -> pd.Series:
     def one(v, r):
         out = fill_tile(np.array(v, float).reshape(r, r)).ravel()
@@ -34,12 +35,12 @@ def tile_fill(vals: pd.Series, res: pd.Series) -> pd.Series:
     return pd.Series([None if v is None else one(v, r) for v, r in zip(vals, res, strict=True)])
 
 
-@F.pandas_udf("array<bigint>")
+@F.pandas_udf(T.ArrayType(T.LongType()))
 def tile_zorder(vals: pd.Series, res: pd.Series) -> pd.Series:
     return pd.Series([None if v is None else [v[i] for i in stock.get(int(r)).order] for v, r in zip(vals, res, strict=True)])
 
 
-@F.pandas_udf("binary")
+@F.pandas_udf(T.BinaryType())
 def png_encode(gray: pd.Series, width: pd.Series) -> pd.Series:
     """A grey image of row-major values 0..255; nulls are transparent."""
 

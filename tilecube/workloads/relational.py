@@ -13,7 +13,7 @@ from tilecube.streaming import ingest
 from tilecube.workloads import built
 from tilecube.workloads import twins as T
 
-CENTS = F.round(F.col("l_extendedprice") * 100).cast("bigint")
+CENTS = "CAST(round(l_extendedprice * 100) AS BIGINT)"
 L = lambda s, d: read_table(s, d, "lineitem")
 O = lambda s, d: read_table(s, d, "orders")  # noqa: E731, E741
 
@@ -33,7 +33,7 @@ q("join_broadcast", "SELECT s_name, count(*) AS n FROM lineitem JOIN supplier ON
     lambda s, d: L(s, d).join(read_table(s, d, "supplier"), F.col("l_suppkey") == F.col("s_suppkey")).groupBy("s_name").agg(F.count("*").alias("n"))
 )
 q("join_sortmerge", "SELECT o_orderstatus, count(*) AS n, CAST(sum(CAST(round(l_extendedprice * 100) AS BIGINT)) AS BIGINT) AS cents FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY o_orderstatus")(
-    lambda s, d: O(s, d).hint("merge").join(L(s, d), F.col("o_orderkey") == F.col("l_orderkey")).groupBy("o_orderstatus").agg(F.count("*").alias("n"), F.sum(CENTS).alias("cents"))
+    lambda s, d: O(s, d).hint("merge").join(L(s, d), F.col("o_orderkey") == F.col("l_orderkey")).groupBy("o_orderstatus").agg(F.count("*").alias("n"), F.sum(F.expr(CENTS)).alias("cents"))
 )
 q("join_left", "SELECT c_custkey, count(o_orderkey) AS n FROM customer LEFT JOIN orders ON c_custkey = o_custkey GROUP BY c_custkey")(
     lambda s, d: read_table(s, d, "customer").join(O(s, d), F.col("c_custkey") == F.col("o_custkey"), "left").groupBy("c_custkey").agg(F.count("o_orderkey").alias("n"))
@@ -91,24 +91,24 @@ def _ymd(s, d):
 
 _YMD = f"WITH {T.SHIP}, r AS (SELECT *, CAST(year(day) AS INTEGER) AS y4, CAST(month(day) AS INTEGER) AS m FROM ship)"
 _TOT = "CAST(sum(value) AS BIGINT) AS total, count(*) AS n"
-_SUM = [F.sum("value").alias("total"), F.count("*").alias("n")]
-q("rollup_time", f"{_YMD} SELECT y4, m, day, {_TOT} FROM r GROUP BY ROLLUP (y4, m, day)")(lambda s, d: _ymd(s, d).rollup("y4", "m", "day").agg(*_SUM))
-q("cube_dataset_month", f"WITH {T.EVT} SELECT dataset, CAST(month(day) AS INTEGER) AS m, {_TOT} FROM evt GROUP BY CUBE (dataset, m)")(lambda s, d: feeds.evt(s, d).withColumn("m", F.month("day")).cube("dataset", "m").agg(*_SUM))
-q("grouping_sets", f"{_YMD} SELECT y4, h, v, {_TOT} FROM r GROUP BY GROUPING SETS ((y4), (h, v), ())")(lambda s, d: _ymd(s, d).groupingSets([["y4"], ["h", "v"], []], "y4", "h", "v").agg(*_SUM).select("y4", "h", "v", "total", "n"))
+_SUM = lambda: [F.sum("value").alias("total"), F.count("*").alias("n")]
+q("rollup_time", f"{_YMD} SELECT y4, m, day, {_TOT} FROM r GROUP BY ROLLUP (y4, m, day)")(lambda s, d: _ymd(s, d).rollup("y4", "m", "day").agg(*_SUM()))
+q("cube_dataset_month", f"WITH {T.EVT} SELECT dataset, CAST(month(day) AS INTEGER) AS m, {_TOT} FROM evt GROUP BY CUBE (dataset, m)")(lambda s, d: feeds.evt(s, d).withColumn("m", F.month("day")).cube("dataset", "m").agg(*_SUM()))
+q("grouping_sets", f"{_YMD} SELECT y4, h, v, {_TOT} FROM r GROUP BY GROUPING SETS ((y4), (h, v), ())")(lambda s, d: _ymd(s, d).groupingSets([["y4"], ["h", "v"], []], "y4", "h", "v").agg(*_SUM()).select("y4", "h", "v", "total", "n"))
 _KINDS = ("click", "view", "purchase")
 q("pivot_datasets", f"WITH {T.EVT} SELECT day, " + ", ".join(f"CAST(sum(value) FILTER (dataset = '{k}') AS BIGINT) AS {k}" for k in _KINDS) + " FROM evt GROUP BY day")(lambda s, d: feeds.evt(s, d).groupBy("day").pivot("dataset", list(_KINDS)).agg(F.sum("value")))
-_W = Window.partitionBy("day").orderBy(F.desc("value"), "x", "y")
+_W = lambda: Window.partitionBy("day").orderBy(F.desc("value"), "x", "y")
 _WS = "OVER (PARTITION BY day ORDER BY value DESC, x, y)"
 q("win_rank", f"WITH {T.ORD1} SELECT day, x, y, CAST(row_number() {_WS} AS INTEGER) AS rn, CAST(rank() {_WS} AS INTEGER) AS rk, CAST(dense_rank() {_WS} AS INTEGER) AS dr, CAST(ntile(4) {_WS} AS INTEGER) AS nt FROM ord1")(
-    lambda s, d: feeds.ord1(s, d).select("day", "x", "y", F.row_number().over(_W).alias("rn"), F.rank().over(_W).alias("rk"), F.dense_rank().over(_W).alias("dr"), F.ntile(4).over(_W).alias("nt"))
+    lambda s, d: feeds.ord1(s, d).select("day", "x", "y", F.row_number().over(_W()).alias("rn"), F.rank().over(_W()).alias("rk"), F.dense_rank().over(_W()).alias("dr"), F.ntile(4).over(_W()).alias("nt"))
 )
-_N = Window.partitionBy("day", "y").orderBy("x")
+_N = lambda: Window.partitionBy("day", "y").orderBy("x")
 q("win_neighbors", f"WITH {T.ORD1S}, {T.MASKED} SELECT day, x, y, lag(value) OVER w AS a, lead(value) OVER w AS b, last_value(value IGNORE NULLS) OVER (w ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS near FROM masked WINDOW w AS (PARTITION BY day, y ORDER BY x)")(
-    lambda s, d: feeds.masked(feeds.ord1s(s, d)).select("day", "x", "y", F.lag("value").over(_N).alias("a"), F.lead("value").over(_N).alias("b"), F.last("value", True).over(_N.rowsBetween(Window.unboundedPreceding, 0)).alias("near"))
+    lambda s, d: feeds.masked(feeds.ord1s(s, d)).select("day", "x", "y", F.lag("value").over(_N()).alias("a"), F.lead("value").over(_N()).alias("b"), F.last("value", True).over(_N().rowsBetween(Window.unboundedPreceding, 0)).alias("near"))
 )
-_M = Window.partitionBy("x", "y").orderBy(F.datediff("day", F.lit("2012-01-01"))).rangeBetween(-6, 0)
+_M = lambda: Window.partitionBy("x", "y").orderBy(F.datediff("day", F.lit("2012-01-01"))).rangeBetween(-6, 0)
 q("win_moving_avg", f"WITH {T.ORD1} SELECT day, x, y, CAST(sum(value) OVER w AS BIGINT) AS total, count(*) OVER w AS n FROM ord1 WINDOW w AS (PARTITION BY x, y ORDER BY day RANGE BETWEEN INTERVAL 6 DAY PRECEDING AND CURRENT ROW)")(
-    lambda s, d: feeds.ord1(s, d).select("day", "x", "y", F.sum("value").over(_M).alias("total"), F.count("*").over(_M).alias("n"))
+    lambda s, d: feeds.ord1(s, d).select("day", "x", "y", F.sum("value").over(_M()).alias("total"), F.count("*").over(_M()).alias("n"))
 )
 q("topk_cells", f"WITH {T.SHIP} SELECT h, v, x, y, CAST(sum(value) AS BIGINT) AS total FROM ship GROUP BY ALL ORDER BY total DESC, h, v, x, y LIMIT 20")(
     lambda s, d: feeds.ship(s, d).groupBy("h", "v", "x", "y").agg(F.sum("value").alias("total")).orderBy(F.desc("total"), "h", "v", "x", "y").limit(20)
