@@ -185,7 +185,8 @@ def clusters(classes: DataFrame, percent: int = PERCENT) -> DataFrame:
                 a, b = zip(*got, strict=True)
                 yield pa.record_batch([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
 
-    return groups.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(run, "a long, b long").distinct()
+    # Sorted by rep as well: a tree's root is its smallest member, so a group's many buckets name the same few roots.
+    return groups.repartition(*keys).sortWithinPartitions(*keys, "rep").mapInArrow(run, "a long, b long").distinct()
 
 
 def confirmed_links(docs: DataFrame, of_cluster: DataFrame, percent: int = PERCENT, shingle: int = S.SHINGLE) -> DataFrame:
