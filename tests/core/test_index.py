@@ -4,6 +4,7 @@ import random
 import pytest
 from pyspark.sql import functions as F
 
+from tilecube.functions.geometry import cell_to_lonlat
 from tilecube.functions.register import register
 from tilecube.model import DateRange, Rect
 from tilecube.operators import baseline, index, query, service
@@ -54,6 +55,26 @@ def test_periods_are_pruned(spark, small):
     assert query.explain(ix, "ord", Rect(21 * 12, 6 * 12, 22 * 12, 7 * 12), DateRange(dt.date(2013, 1, 1), dt.date(2013, 1, 31)))["partitions"] == 1
 
 
+def test_box_on_the_globe_and_engines(spark, small):
+    r, path, ix = small
+    dates = DateRange(dt.date(2013, 1, 1), dt.date(2013, 1, 3))
+    a, b = cell_to_lonlat(*(F.col(c) for c in ("h", "v", "x", "y")), 12)
+    want = r.where("day BETWEEN DATE'2013-01-01' AND DATE'2013-01-03'").where(a.between(22, 27.5) & b.between(34, 40)).count()
+    got = query.select_lonlat(ix, "ord", (22, 27.5), (34, 40), dates)
+    assert got.count() == want > 0 and query.select_lonlat(ix, "ord", (22, 27.5), (34, 40), dates, exact=False).count() >= want
+    assert query.select_lonlat(ix, "ord", (22, 27.5), (175, -175), dates).count() == 0
+    box = Rect(21 * 12 + 1, 6 * 12 + 1, 21 * 12 + 8, 6 * 12 + 9)
+    answers = [query.answer(ix, path, "ord", box, dates, e) for e in ("auto", "local", "cluster")]
+    assert answers[0] == answers[1] == answers[2]
+
+
+def test_top_of_each_query_by_lateral_join(spark, small):
+    r, _, _ = small
+    days = spark.createDataFrame([(dt.date(2013, 1, 1),), (dt.date(2013, 1, 2),)], "d date")
+    top = days.lateralJoin(r.where(F.col("day") == F.col("d").outer()).select("x", "y", "value").orderBy(F.desc("value")).limit(2))
+    assert top.count() == 4
+
+
 def test_append_late_day_and_rebuild(spark):
     path = shared_dir(spark, "ix")
     r = feeds.ord1(spark, SF).where("day BETWEEN DATE'2012-12-20' AND DATE'2013-01-31'")

@@ -13,6 +13,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from tilecube.functions.geometry import cell_to_lonlat, rect_to_grid
 from tilecube.model import LEVELS, DateRange, Rect
 from tilecube.operators.index import Index, periods
 from tilecube.plans.covers import TileBox, spatial_filter, temporal_cover
@@ -237,6 +238,38 @@ def local_select(index: Index, path: str, dataset: str, rect: Rect, dates: DateR
     return out
 
 
+def select_lonlat(index: Index, dataset: str, lat: tuple[float, float], lon: tuple[float, float], dates: DateRange, exact: bool = True) -> DataFrame:
+    """(dataset, day, h, v, x, y, value, lat, lon) of a latitude-longitude box, which may go over the date line.
+
+    The box's bounds on the grid are selected; exact tests each cell's own place as well, since such a box is no rectangle there.
+    """
+    out = None
+    for rect in rect_to_grid(*lat, *lon, index.res):
+        part = select(index, dataset, rect, dates)
+        out = part if out is None else out.unionByName(part)
+    a, b = cell_to_lonlat(*(F.col(c) for c in ("h", "v", "x", "y")), index.res)
+    out = out.withColumn("lat", a).withColumn("lon", b)
+    if not exact:
+        return out
+    inside = F.col("lon").between(*lon) if lon[0] <= lon[1] else (F.col("lon") >= lon[0]) | (F.col("lon") <= lon[1])
+    return out.where(F.col("lat").between(*lat) & inside)
+
+
+LOCAL_VALUES = 2_000_000
+
+
+def answer(index: Index, path: str, dataset: str, rect: Rect, dates: DateRange, engine: str = "auto") -> dict[str, int | None]:
+    """Aggregates by the `cluster` or on this machine (`local`); `auto` goes by what the cover would read."""
+    if engine not in ("auto", "local", "cluster"):
+        raise ValueError("engine must be auto, local or cluster")
+    if engine == "auto":
+        c = plan(index, dataset, rect, dates).cost()
+        engine = "local" if c["partitions"] * (c["full_nodes"] + c["cells_scanned"]) <= LOCAL_VALUES else "cluster"
+    if engine == "local":
+        return local_aggregate(index, path, dataset, rect, dates)
+    return aggregate(index, dataset, rect, dates).select("n_sum", "n_min", "n_max", "n_cnt").first().asDict()
+
+
 def explain(index: Index, dataset: str, rect: Rect, dates: DateRange) -> dict[str, int]:
     """What a query will open and look at, before it runs."""
     return plan(index, dataset, rect, dates).cost()
