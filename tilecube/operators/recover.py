@@ -42,36 +42,38 @@ def fill(cells: DataFrame, max_passes: int = 2) -> DataFrame:
     return out.withColumn("is_filled", F.coalesce(F.col("pass_no") > 0, F.lit(False)))
 
 
-def _line_estimates(v: np.ndarray) -> np.ndarray:
-    """Estimates along the last axis of an array with NaN holes."""
-    n = v.shape[-1]
-    at = np.arange(n)
-    ok = ~np.isnan(v)
-    left = np.maximum.accumulate(np.where(ok, at, -1), axis=-1)
-    right = np.minimum.accumulate(np.where(ok, at, n)[..., ::-1], axis=-1)[..., ::-1]
-    lv = np.take_along_axis(v, np.clip(left, 0, None), -1)
-    rv = np.take_along_axis(v, np.clip(right, None, n - 1), -1)
-    da, db = at - left, right - at
+def _estimates_at(v: np.ndarray, ok: np.ndarray, rows: np.ndarray, cols: np.ndarray) -> np.ndarray:
+    """Estimates along the rows of an array at some of its places; ok tells where it has values."""
+    n = v.shape[1]
+    at = np.arange(n, dtype=np.int32)
+    left = np.maximum.accumulate(np.where(ok, at, np.int32(-1)), axis=1)[rows, cols]
+    right = np.minimum.accumulate(np.where(ok, at, np.int32(n))[:, ::-1], axis=1)[:, ::-1][rows, cols]
+    lv, rv = v[rows, np.maximum(left, 0)], v[rows, np.minimum(right, n - 1)]
+    da, db = cols - left, right - cols
     with np.errstate(invalid="ignore", divide="ignore"):
-        both = (lv * db + rv * da) / (da + db)
-    both = np.where(left == right, lv, both)
+        both = np.where(left == right, lv, (lv * db + rv * da) / (da + db))
     return np.where((left >= 0) & (right < n), both, np.where(left >= 0, lv, np.where(right < n, rv, np.nan)))
 
 
+def _line_estimates(v: np.ndarray) -> np.ndarray:
+    """Estimates along the last axis at every place of an array with NaN holes."""
+    rows, cols = (e.ravel() for e in np.indices(v.shape))
+    return _estimates_at(v, ~np.isnan(v), rows, cols).reshape(v.shape)
+
+
 def fill_tile(v: np.ndarray, excluded: np.ndarray | None = None, max_passes: int = 2) -> np.ndarray:
-    """The same on one tile (rows are y), for arrays with NaN holes; excluded cells neither give nor get."""
-    out = v.astype(float).copy()
+    """The same on one tile (rows are y), for arrays with NaN holes; excluded cells neither give nor get. Only holes are worked on."""
+    out = v.astype(float)
     if excluded is not None:
         out[excluded] = np.nan
     for _ in range(max_passes):
-        holes = np.isnan(out)
-        if not holes.any():
+        ok = ~np.isnan(out)
+        y, x = np.nonzero(~ok if excluded is None else ~ok & ~excluded)
+        if not len(y):
             break
-        x, y = _line_estimates(out), _line_estimates(out.T).T
-        mean = np.where(np.isnan(x), y, np.where(np.isnan(y), x, (x + y) / 2))
-        out = np.where(holes, mean, out)
-        if excluded is not None:
-            out[excluded] = np.nan
+        a = _estimates_at(out, ok, y, x)
+        b = _estimates_at(np.ascontiguousarray(out.T), np.ascontiguousarray(ok.T), x, y)
+        out[y, x] = np.where(np.isnan(a), b, np.where(np.isnan(b), a, (a + b) / 2))
     return out
 
 
