@@ -62,3 +62,39 @@ def test_given_weights_and_filter(spark):
     assert abs(chars["a"] - chars["b"]) <= 150
     assert {r.source for r in M.schedule(df).collect()} == {"a", "b", "(none)"}
     assert M.mixed(df.limit(0)).count() == 0 and M.schedule(df.limit(0)).count() == 0
+
+
+def test_no_source_ends_the_mix_for_others(spark):
+    rows = [(i, "x" * 40, "hot" if i % 3 == 0 else f"s{i % 19:02}", i) for i in range(6000)] + [(9000, "one", "one", 0), (9001, "none", None, 0), (9001, "none", None, 0), (None, "none", None, 0)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string, n int")
+    opts = {"block_chars": 400, "period": 100}
+    kept = M.mixed(df, **opts).collect()
+    assert collections.Counter(map(tuple, kept)) == collections.Counter(rows)
+    plan = M.schedule(df, **opts).collect()
+    slot = {(r.doc_id, r.source): r.slot for r in plan}
+    at = [slot[r.doc_id, r.source or "(none)"] for r in kept]
+    assert at == sorted(at)
+    q = {r.source: r.q for r in M.shares(df.groupBy(M.source_of().alias("source")).agg({"n": "count"}).toDF("source", "total")).collect()}
+    assert len(q) == 22
+    assert any(r.in_mix for r in plan) and not all(r.in_mix for r in plan)
+
+
+def brute_in_mix(q, k):
+    """Blocks, in their order, up to the first with which a source is a block or more off its share."""
+    order, n, had = brute_period(q), sum(q), [0] * len(q)
+    slots = [(t + p * n, i) for p in range(max(-(-x // y) for x, y in zip(k, q, strict=True))) for t, i in enumerate(order)]
+    done = 0
+    for t, i in slots:
+        if had[i] == k[i]:
+            continue
+        had[i] += 1
+        done += 1
+        if any(abs(h * n - done * x) >= n for h, x in zip(had, q, strict=True)):
+            return t
+    return None
+
+
+@pytest.mark.parametrize("q,k", [([3, 2], [30, 7]), ([1, 9], [1, 400]), ([7, 5, 1, 1], [7, 5, 1, 1]), ([7, 5, 1, 1], [70, 3, 9, 1]), ([50, 30, 13, 4, 2, 1], [500, 300, 1, 44, 20, 1]), ([1] * 12, [1] * 11 + [50]), ([5, 1], [3, 1])])
+def test_end_of_weights_equals_simulation(spark, q, k):
+    share = spark.createDataFrame([(f"s{i:02}", 10 * y, x, sum(q)) for i, (x, y) in enumerate(zip(q, k, strict=True))], "source string, total long, q long, period_slots long")
+    assert M.weights_end(share, M.period_table(share), 10) == brute_in_mix(q, k)

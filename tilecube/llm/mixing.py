@@ -7,11 +7,14 @@ name. As shares sum to Q every block is on time, and at each slot each source ha
 less than one block. The schedule repeats with the period, so one period is worked out (its size is a
 parameter) and every block of every source finds its slot by arithmetic and a small join.
 
-The mix ends (`in_mix`) where some source has no further block: up to there all weights hold. Weights are given, or follow
-the sources' sizes to a power: 1 keeps the proportions found, 0 makes all sources equal.
+Every row has a slot. Where a source has no further block its slots stay empty, and with these left out the others go on in
+their own proportions. `in_mix` marks the blocks before the first one, in that order, with which some source is a whole block off
+its share: up to there all weights hold. Weights follow the sources' sizes to a power (1 keeps the proportions found,
+0 makes all sources equal), and `mixed` has every row; or they are given, and `mixed` ends where they hold no more (`whole` says
+otherwise).
 
-Only DataFrame operations. Texts aren't moved: a source may hold a third of all rows, so places within a source
-come from sums over fixed hash ranges and windows inside one range.
+Only DataFrame operations. A schedule doesn't move texts: a source may hold a third of all rows, so places within a source
+come from sums over fixed hash ranges and windows inside one range. `mixed` moves them, into the order of slots.
 
 Defined results: a null source is one of its own, named "(none)"; a null or empty text takes one character's
 place; rows with equal ids and texts share a place; no rows give none; further columns aren't read.
@@ -26,6 +29,8 @@ from tilecube.llm.common import table, written
 
 BLOCK_CHARS, PERIOD, RANGE_BITS, POWER = 1 << 16, 1000, 10, 0.75
 MOST_SOURCES = 100_000
+#: Periods within which, from the first empty slot on, a source is a block off its share (or all have ended).
+TAIL_PERIODS = 6
 NO_SOURCE = "(none)"
 
 
@@ -72,6 +77,23 @@ def period_table(share: DataFrame) -> DataFrame:
     return numbered.select("source", "j", "slot", F.expr("(j * n) div q").alias("release"), F.expr("((j + 1) * n + q - 1) div q").alias("due"))
 
 
+def weights_end(share: DataFrame, slots: DataFrame, block_chars: int) -> int | None:
+    """The slot of the first block with which a source is a whole block off its share; None if that never comes.
+
+    Until the first empty slot all are on time. From there some periods of slots are gone through: a source without
+    blocks falls behind, or another one gets ahead.
+    """
+    after = share.select("source", "q", "period_slots", F.ceil(F.col("total") / block_chars).alias("k"))
+    missing = after.withColumn("j", F.expr("k % q")).join(F.broadcast(slots), ["source", "j"])
+    first, behind = missing.agg(F.min(F.expr("(k div q) * period_slots + slot")), F.min(F.expr("((k + 1) * period_slots + q - 1) div q"))).first()
+    if first is None:
+        return None
+    turns = slots.select("source", "j", "slot").join(F.broadcast(after), "source").withColumn("turn", F.explode(F.expr(f"sequence({first} div period_slots, {first} div period_slots + {TAIL_PERIODS})")))
+    tail = turns.select("q", "period_slots", "k", F.expr("turn * q + j").alias("block"), F.expr("turn * period_slots + slot").alias("slot")).where(f"block < k AND slot >= {first}")
+    tail = tail.withColumn("done", F.row_number().over(Window.orderBy("slot")) + F.lit(first))
+    return tail.where(f"done >= {behind} OR (block + 1) * period_slots - q * done >= period_slots").agg(F.min("slot")).first()[0]
+
+
 def schedule(docs: DataFrame, weights: dict[str, float] | None = None, power: float = POWER, block_chars: int = BLOCK_CHARS, period: int = PERIOD) -> DataFrame:
     """(doc_id, source, range, h, tie, block, slot, release, due, in_mix) for each row of a source with a weight."""
     rows = docs.select("doc_id", source_of().alias("source"), *place_key(), F.greatest(F.lit(1), F.coalesce(F.length("text"), F.lit(0))).cast("long").alias("chars"))
@@ -82,8 +104,7 @@ def schedule(docs: DataFrame, weights: dict[str, float] | None = None, power: fl
         raise ValueError(f"more than {MOST_SOURCES} sources; the source column seems wrong")
     # From here on `share` and the period have a bounded number of rows: MOST_SOURCES, and these and `period` together.
     slots = written(period_table(share), "period")
-    after = share.select("source", "q", "period_slots", F.ceil(F.col("total") / block_chars).alias("k"))
-    ends = after.withColumn("j", F.expr("k % q")).join(F.broadcast(slots), ["source", "j"]).agg(F.min(F.expr("(k div q) * period_slots + slot"))).first()[0]
+    ends = weights_end(share, slots, block_chars)
     before = F.coalesce(F.sum("chars").over(Window.partitionBy("source").orderBy("range").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
     base = ranges.select("source", "range", before.alias("base"))
     upto = F.sum("chars").over(Window.partitionBy("source", "range").orderBy("h", "tie").rangeBetween(Window.unboundedPreceding, Window.currentRow))
@@ -93,19 +114,23 @@ def schedule(docs: DataFrame, weights: dict[str, float] | None = None, power: fl
     got = placed.join(F.broadcast(slots), ["source", "j"])
     return got.select(
         "doc_id", "source", "range", "h", "tie", "block", (offset + F.col("slot")).alias("slot"), (offset + F.col("release")).alias("release"),
-        (offset + F.col("due")).alias("due"), ((offset + F.col("slot")) < F.lit(ends)).alias("in_mix"),
+        (offset + F.col("due")).alias("due"), (F.lit(True) if ends is None else (offset + F.col("slot")) < F.lit(ends)).alias("in_mix"),
     )
 
 
-def mixed(docs: DataFrame, **options) -> DataFrame:
-    """The rows of the mix, with all their columns. Texts stay where they are: each source has one last place, which filters."""
-    plan = written(schedule(docs, **options), "schedule")
-    key = F.struct("range", "h", "tie")
-    first_out = F.min(F.when(~F.col("in_mix"), key))
-    bounds = written(plan.groupBy("source").agg(first_out.alias("out")).withColumnRenamed("source", "_source"), "bounds")  # a row for each source
-    rng, h, tie = place_key()
-    joined = docs.join(F.broadcast(bounds), source_of() == F.col("_source"))
-    return joined.where(F.col("out").isNull() | (F.struct(rng, h, tie) < F.col("out"))).select(*(docs[c] for c in docs.columns))
+def mixed(docs: DataFrame, whole: bool | None = None, **options) -> DataFrame:
+    """The rows of the mix in the order of their slots, with all their columns: every row of a source with a weight, or (whole=False) those in_mix.
+
+    Unless told, the mix is whole if the weights come from the sizes, and given weights are kept.
+    """
+    if whole is None:
+        whole = options.get("weights") is None
+    plan = schedule(docs, **options)
+    places = written((plan if whole else plan.where("in_mix")).select(F.col("source").alias("_source"), F.col("h").alias("_h"), F.col("tie").alias("_tie"), F.col("slot").alias("_slot")).distinct(), "places")
+    _, h, tie = place_key()
+    keyed = docs.withColumns({"_k": source_of(), "_kh": h, "_kt": tie})
+    joined = keyed.join(places, (F.col("_k") == F.col("_source")) & (F.col("_kh") == F.col("_h")) & F.col("_kt").eqNullSafe(F.col("_tie")))
+    return joined.orderBy("_slot", "_kh", "_kt").select(*(docs[c] for c in docs.columns))
 
 
 def op5_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
