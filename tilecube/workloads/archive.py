@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import functools
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -90,17 +92,20 @@ def admissible_cells(spark, sf_dir):
 
 
 @workload("densify", f"WITH {T.SHIP} SELECT day, h, v, CAST(144 AS BIGINT) AS n_cells, 144 - count(*) AS n_missing FROM ship WHERE day BETWEEN DATE '1996-02-01' AND DATE '1996-02-29' GROUP BY day, h, v")
-def densify(spark, sf_dir):
-    c = archive.densify(feeds.ship(spark, sf_dir).where("day BETWEEN DATE'1996-02-01' AND DATE'1996-02-29'"), RES)
+def densify(spark, sf_dir, where="day BETWEEN DATE'1996-02-01' AND DATE'1996-02-29'"):
+    c = archive.densify(feeds.ship(spark, sf_dir).where(where), RES)
     return c.groupBy("day", "h", "v").agg(F.count("*").alias("n_cells"), F.sum(F.col("value").isNull().cast("bigint")).alias("n_missing"))
 
 
+workload("densify_whole")(functools.partial(densify, where="true"))
+
+
 _LINES = T.RECOVERED.replace("WHERE NOT water)", "WHERE NOT water AND day < DATE '2012-12-23')")
 
 
-def _axis(axis):
+def _axis(axis, where="day < DATE'2012-12-23'"):
     def run(spark, sf_dir):
-        c = _masked(spark, sf_dir).where("NOT water AND day < DATE'2012-12-23'").repartition(*TILE_KEY)
+        c = _masked(spark, sf_dir).where("NOT water").where(where).repartition(*TILE_KEY)
         return c.select("day", "x", "y", "value", F.round(recover.axis_estimate(axis), 6).alias("est")).where("value IS NULL").select("day", "x", "y", "est")
 
     return run
@@ -108,6 +113,7 @@ def _axis(axis):
 
 for _a in "xy":
     workload(f"recover_{_a}", f"WITH {_LINES} SELECT day, x, y, round(e{_a}, 6) AS est FROM p1_e WHERE val IS NULL")(_axis(_a))
+    workload(f"recover_{_a}_whole")(_axis(_a, "true"))
 
 
 @workload("recover_full", f"WITH {T.RECOVERED} SELECT day, x, y, round(val, 6) AS value_est, pass_no FROM p2")

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import datetime as dt
+import functools
 
 from pyspark.sql import functions as F
 
@@ -29,20 +30,20 @@ IN_SHIP_BOX = "(h * 12 + x) BETWEEN 209 AND 222 AND (v * 12 + y) BETWEEN 98 AND
 FIVE = "day < DATE '2012-12-25'"
 
 
-def _five(spark, sf_dir):
-    return feeds.ord1(spark, sf_dir).where(FIVE.replace("DATE ", "DATE"))
+def _five(spark, sf_dir, where=FIVE):
+    return feeds.ord1(spark, sf_dir).where(where.replace("DATE ", "DATE"))
 
 
 @workload("daily_values_zorder", f"WITH {T.ORD1}, {T.lookup(12, 4)} SELECT day, pos, value FROM ord1 JOIN lk USING (x, y) WHERE {FIVE}")
-def daily_values_zorder(spark, sf_dir):
-    b = index.build_daily(_five(spark, sf_dir), RES, CAP, built.BLOCK).values
+def daily_values_zorder(spark, sf_dir, where=FIVE):
+    b = index.build_daily(_five(spark, sf_dir, where), RES, CAP, built.BLOCK).values
     got = b.select(F.col("period").alias("day"), "start", F.posexplode("vals").alias("i", "value"))
     return got.select("day", (F.col("start") + F.col("i")).alias("pos"), "value").where("value IS NOT NULL")
 
 
 @workload("values_without_stock", f"WITH {T.ORD1} SELECT day, list(value ORDER BY {T.morton('x', 'y', 4)}) AS vals FROM ord1 WHERE {FIVE} GROUP BY day")
-def values_without_stock(spark, sf_dir):
-    return baseline.build_without_stock(_five(spark, sf_dir), RES).select("day", "vals")
+def values_without_stock(spark, sf_dir, where=FIVE):
+    return baseline.build_without_stock(_five(spark, sf_dir, where), RES).select("day", "vals")
 
 
 def _node_sql(src: str, where: str, leaf: bool, period: str = "day") -> str:
@@ -57,23 +58,28 @@ FEB96 = "day BETWEEN DATE '1996-02-01' AND DATE '1996-02-29'"
 
 
 @workload("node_aggs_leaf", _node_sql(T.ORD1, FIVE, True))
-def node_aggs_leaf(spark, sf_dir):
-    return index.node_aggregates(_five(spark, sf_dir), RES, CAP, leaves_only=True).select(*NODE_COLS)
+def node_aggs_leaf(spark, sf_dir, where=FIVE):
+    return index.node_aggregates(_five(spark, sf_dir, where), RES, CAP, leaves_only=True).select(*NODE_COLS)
 
 
 @workload("node_aggs_all", _node_sql(T.SHIP, FEB96, False))
-def node_aggs_all(spark, sf_dir):
-    return index.node_aggregates(feeds.ship(spark, sf_dir).where(FEB96.replace("DATE ", "DATE")), RES, CAP).select(*NODE_COLS)
+def node_aggs_all(spark, sf_dir, where=FEB96):
+    return index.node_aggregates(feeds.ship(spark, sf_dir).where(where.replace("DATE ", "DATE")), RES, CAP).select(*NODE_COLS)
 
 
 @workload("node_aggs_derived", f"""WITH {T.ORD1}, {T.nodes(12, 4, 4)} SELECT day AS period, CAST(node_id AS BIGINT) AS node_id, round(CAST(sum(value // 1000) AS BIGINT) / count(*), 6) AS avg, max(value // 1000) - min(value // 1000) AS range,
  round(var_pop(value // 1000), 2) AS var_pop FROM ord1 JOIN np USING (x, y) WHERE {FIVE} AND node_id IN (SELECT node_id FROM nodes) GROUP BY ALL""")
-def node_aggs_derived(spark, sf_dir):
-    r = _five(spark, sf_dir).withColumn("value", F.expr("value div 1000"))
+def node_aggs_derived(spark, sf_dir, where=FIVE):
+    r = _five(spark, sf_dir, where).withColumn("value", F.expr("value div 1000"))
     got = index.derive(index.node_aggregates(r, RES, CAP))
     return got.select("period", "node_id", F.round("avg", 6).alias("avg"), "range", F.round("var_pop", 2).alias("var_pop"))
 
 
+# The twins above are of some days; these run over the whole feed and have none.
+for _f in (daily_values_zorder, values_without_stock, node_aggs_leaf, node_aggs_all, node_aggs_derived):
+    workload(f"{_f.__name__}_whole")(functools.partial(_f, where="true"))
+
+
 @workload("monthly_values", f"WITH {T.ORD1}, {T.lookup(12, 4)} SELECT pos, CAST(day - DATE '2013-01-01' AS INTEGER) AS k, value FROM ord1 JOIN lk USING (x, y) WHERE day BETWEEN DATE '2013-01-01' AND DATE '2013-01-31' AND (SELECT max(day) FROM ord1) > DATE '2013-01-31'")
 def monthly_values(spark, sf_dir):
     b = built.of(spark, sf_dir, "ord").values.where("level = 'month' AND period = DATE'2013-01-01'")

@@ -145,13 +145,16 @@ def array_zorder(spark, sf_dir):
 
 
 @workload("node_map_lookup", f"WITH {T.ORD1}, {T.nodes(12, 4, 4)} SELECT day AS period, CAST(sum(value) FILTER (node_id = 1) AS BIGINT) AS root, CAST(sum(value) FILTER (node_id = 4) AS BIGINT) AS first_quarter FROM ord1 JOIN np USING (x, y) WHERE day < DATE '2012-12-25' GROUP BY day")
-def node_map_lookup(spark, sf_dir):
-    n = built.of(spark, sf_dir, "ord").nodes.where("level = 'day' AND period < DATE'2012-12-25'")
+def node_map_lookup(spark, sf_dir, where="period < DATE'2012-12-25'"):
+    n = built.of(spark, sf_dir, "ord").nodes.where("level = 'day'").where(where)
     blob = n.groupBy("period").agg(F.map_from_entries(F.collect_list(F.struct("node_id", "n_sum"))).alias("m"))  # a tile's nodes
     at = lambda k: F.element_at("m", F.lit(k).cast("bigint"))
     return blob.select("period", at(1).alias("root"), at(4).alias("first_quarter"))
 
 
+workload("node_map_lookup_whole")(lambda s, d: node_map_lookup(s, d, "true"))
+
+
 q("json_props", "SELECT event_id, CAST(json_extract_string(props, '$.k') AS INTEGER) AS k FROM events")(lambda s, d: read_table(s, d, "events").select("event_id", F.from_json("props", "k int")["k"].alias("k")))
 
 
