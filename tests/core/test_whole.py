@@ -37,3 +37,19 @@ def test_whole_derived(spark):
     for r in rows:
         w = want[r.period, r.node_id]
         assert (r.avg, r["range"]) == (w["avg"], w["range"]) and abs(r.var_pop - w["var_pop"]) < 0.011
+
+
+CELLS = {n: "day = DATE '2013-12-28'" for n in ("geolocate", "locate", "missing_causes", "outside_earth_cells")} | {"video_frames": "day < DATE '2014-01-07'"}
+SF_CELLS = "/root/testdata/sf0.01"
+
+
+@pytest.mark.parametrize("name", sorted(CELLS))
+def test_cells_of_all_days(spark, name):
+    n, some = whole_equals_twin(spark, name, CELLS[name], SF_CELLS)
+    assert n > some or name in ("missing_causes", "outside_earth_cells")  # groups that one day has as well
+
+
+@pytest.mark.parametrize("name", ["missing_causes", "outside_earth_cells"])
+def test_counts_of_all_days(spark, name):
+    total = lambda q: sum(r.n for r in entry.queries()[q](spark, SF_CELLS).collect())
+    assert total(f"{name}_whole") > 20 * total(name)

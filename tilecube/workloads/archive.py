@@ -16,6 +16,7 @@ from tilecube.sources import archive, feeds
 from tilecube.workloads import twins as T
 
 RES, CAP = 12, 4
+ONE_DAY = "day = DATE'2013-12-28'"
 
 
 @workload("array_to_cells", f"WITH {T.EMB} SELECT dataset, day, h, v, x, y, value FROM emb")
@@ -35,8 +36,8 @@ _OFF = "(h + x / 12.0::DOUBLE - 18) * 10"
 
 
 @workload("geolocate", f"WITH {T.ORD4} SELECT h, v, x, y, round({_LAT}, 6) AS lat, round({_OFF} / cos(radians({_LAT})), 6) AS lon_inverse, round({_OFF} * cos(radians({_LAT})), 6) AS lon_printed FROM ord4 WHERE day = DATE '2013-12-28'")
-def geolocate(spark, sf_dir):
-    c = feeds.ord4(spark, sf_dir).where("day = DATE'2013-12-28'")
+def geolocate(spark, sf_dir, where=ONE_DAY):
+    c = feeds.ord4(spark, sf_dir).where(where)
     at = [F.col(n) for n in ("h", "v", "x", "y")]
     lat, inverse = geometry.cell_to_lonlat(*at, RES)
     _, printed = geometry.cell_to_lonlat(*at, RES, "as_printed")
@@ -44,8 +45,8 @@ def geolocate(spark, sf_dir):
 
 
 @workload("locate", f"WITH {T.ORD4} SELECT h, v, x, y, true AS ok FROM ord4 WHERE day = DATE '2013-12-28'")
-def locate(spark, sf_dir):
-    c = feeds.ord4(spark, sf_dir).where("day = DATE'2013-12-28'")
+def locate(spark, sf_dir, where=ONE_DAY):
+    c = feeds.ord4(spark, sf_dir).where(where)
     lat, lon = geometry.cell_to_lonlat(F.col("h"), F.col("v"), F.col("x") + 0.5, F.col("y") + 0.5, RES)
     h, v, x, y = geometry.lonlat_to_cell(lat, lon, RES)
     return c.select("h", "v", "x", "y", ((h == F.col("h")) & (v == F.col("v")) & (x == F.col("x")) & (y == F.col("y"))).alias("ok"))
@@ -62,17 +63,22 @@ _OUT = f"NOT coalesce(({_OFF} / cos(radians({_LAT}))) BETWEEN -180 AND 180, fals
 
 @workload("missing_causes", f"""WITH {T.POLE}, c AS (SELECT *, CASE WHEN {_OUT} THEN 'outside_earth' WHEN {T.WATER} THEN 'water' WHEN (x + y) % 5 = 0 THEN 'recoverable' ELSE 'valid' END AS cause
   FROM pole WHERE day = DATE '2013-12-28') SELECT cause, count(*) AS n FROM c GROUP BY cause""")
-def missing_causes(spark, sf_dir):
-    c = feeds.pole(spark, sf_dir).where("day = DATE'2013-12-28'").withColumn("value", F.when((F.col("x") + F.col("y")) % 5 != 0, F.col("value")))
+def missing_causes(spark, sf_dir, where=ONE_DAY):
+    c = feeds.pole(spark, sf_dir).where(where).withColumn("value", F.when((F.col("x") + F.col("y")) % 5 != 0, F.col("value")))
     return quality.classify_missing(c, RES, F.expr(feeds.WATER)).groupBy("cause").agg(F.count("*").alias("n"))
 
 
 @workload("outside_earth_cells", f"WITH {T.POLE} SELECT h, v, count(*) AS n FROM pole WHERE day = DATE '2013-12-28' AND {_OUT} GROUP BY h, v")
-def outside_earth_cells(spark, sf_dir):
-    c = feeds.pole(spark, sf_dir).where("day = DATE'2013-12-28'")
+def outside_earth_cells(spark, sf_dir, where=ONE_DAY):
+    c = feeds.pole(spark, sf_dir).where(where)
     return quality.classify_missing(c, RES).where("cause = 'outside_earth'").groupBy("h", "v").agg(F.count("*").alias("n"))
 
 
+# The twins above are of one day; these run over the whole feed and have none.
+for _f in (geolocate, locate, missing_causes, outside_earth_cells):
+    workload(f"{_f.__name__}_whole")(functools.partial(_f, where="true"))
+
+
 @workload("water_mask_resample", """WITH m AS (SELECT a % 48 AS x, a // 48 AS y, ((a % 48 // 5) + 2 * (a // 48 // 3)) % 3 = 1 AS water FROM range(2304) t(a)),
 m24 AS (SELECT x // 2 AS x, y // 2 AS y, sum(water::INT) * 2 >= count(*) AS water FROM m GROUP BY ALL), m12 AS (SELECT x // 2 AS x, y // 2 AS y, sum(water::INT) * 2 >= count(*) AS water FROM m24 GROUP BY ALL)
 SELECT 17 AS h, 8 AS v, x::INTEGER AS x, y::INTEGER AS y, water FROM m12""")

@@ -75,8 +75,11 @@ _P16 = "((h * 12 + x - 204) * 16) // 24", "((v * 12 + y - 96) * 16) // 24"
 
 
 @workload("video_frames", f"WITH {T.ORD4} {_pix(f'(SELECT * FROM ord4 WHERE day < DATE {chr(39)}2014-01-07{chr(39)})', *_P16, 'day')}")
-def video_frames(spark, sf_dir):
-    return render.pixels(feeds.ord4(spark, sf_dir).where("day < DATE'2014-01-07'"), RES, ORD4_PLANE, 16, 16, by=("day",))
+def video_frames(spark, sf_dir, where="day < DATE'2014-01-07'"):
+    return render.pixels(feeds.ord4(spark, sf_dir).where(where), RES, ORD4_PLANE, 16, 16, by=("day",))
+
+
+workload("video_frames_whole")(lambda s, d: video_frames(s, d, "true"))
 
 
 def _pyr(src: str, gx: str, gy: str, side: int, levels: int, t: int, where: str = "true") -> str:
