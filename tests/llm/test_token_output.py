@@ -5,6 +5,7 @@ import zlib
 import numpy as np
 from tilecube import _tokenizer_assets
 import pyarrow.parquet as pq
+import pytest
 from tokenizers import Tokenizer
 
 from tests.llm.test_tokens import CASES, PATH, rand_text
@@ -52,3 +53,31 @@ def test_files_and_special_cases(spark):
     none = shared_dir(spark, "t")
     write_tokens(df.limit(0), none, PATH)
     assert token_digests(spark, none).count() == 0
+
+
+def test_other_tokenizers_and_names(spark):
+    lib = Tokenizer.from_file(_tokenizer_assets.path("word_bpe_49k.json"))
+    ids, n = LibraryEncoder(_tokenizer_assets.path("word_bpe_49k.json")).encode(["Some Words", "", "x y"], 2)
+    want = [lib.encode(t, add_special_tokens=False).ids + [2] for t in ("Some Words", "", "x y")]
+    assert n.tolist() == [len(w) for w in want] and ids.tolist() == [x for w in want for x in w]
+    df = spark.createDataFrame([(1, "a", 5, "k")], "doc_id long, text string, ids int, lang string")
+    with pytest.raises(ValueError):
+        write_tokens(df, shared_dir(spark, "t"), PATH, keep=("ids",))
+
+
+def test_pages_are_read_selectively(spark):
+    """A look-up of one document reads a page or two of its file, by the page index, and its ids are right."""
+    df = spark.range(0, 40_000, numPartitions=1).selectExpr("id AS doc_id", "concat('word ', id, ' and another') AS text").coalesce(1)
+    path = shared_dir(spark, "t")
+    write_tokens(df, path, PATH, page_rows=50)
+    one = read_tokens(spark, path).where("doc_id = 12345").select("doc_id", "ids")
+    lib = Tokenizer.from_file(PATH)
+    assert [r.ids for r in one.collect()] == [lib.encode("word 12345 and another", add_special_tokens=False).ids + [2]]
+    plan = one._jdf.queryExecution().executedPlan()
+    nodes, read = [plan], 0
+    while nodes:
+        p = nodes.pop()
+        if "Scan" in p.nodeName() and p.metrics().contains("numOutputRows"):
+            read += p.metrics().apply("numOutputRows").value()
+        nodes += [p.children().apply(i) for i in range(p.children().size())]
+    assert 1 <= read <= 2000

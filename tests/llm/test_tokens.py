@@ -1,3 +1,4 @@
+import json
 import random
 
 import numpy as np
@@ -6,7 +7,7 @@ import pytest
 from tokenizers import Tokenizer
 
 from tilecube.llm.pretokens import code_points, token_starts
-from tilecube.llm.token_counts import PairMerger, count_tokens
+from tilecube.llm.token_counts import PairMerger, count_tokens, op9_token_counts
 
 PATH = _tokenizer_assets.path("byte_bpe_50k.json")
 CASES = [
@@ -59,3 +60,33 @@ def test_count_operator(spark):
     got = sorted((r.doc_id or -1, r.n_bytes, r.n_tokens, r.over_limit) for r in count_tokens(df, PATH, limit=1).collect())
     assert got == [(-1, 0, 0, False), (1, 11, 2, True), (1, 11, 2, True), (3, 0, 0, False)]
     assert count_tokens(df.limit(0), PATH).count() == 0
+
+
+def test_every_code_point_counts_as_in_library(library):
+    """All code points of the first planes, assigned or not, between a letter, a digit and a sign; further planes in steps."""
+    points = [c for c in range(0x40000) if not 0xD800 <= c < 0xE000] + list(range(0x40000, 0x110000, 97)) + list(range(0xE0000, 0xE0200))
+    texts = ["".join(f"b{chr(c)}7{chr(c)}?{chr(c)}'s " for c in points[a : a + 64]) for a in range(0, len(points), 64)]
+    want = [len(e.ids) for e in library.encode_batch_fast(texts, add_special_tokens=False)]
+    assert PairMerger(PATH).counts(texts).tolist() == want
+    assert PairMerger(PATH).counts([".\u1c8a.\u1c8a's"]).tolist() == [len(library.encode(".\u1c8a.\u1c8a's", add_special_tokens=False).ids)]
+
+
+def test_query_equals_library(spark, sf_dir, library):
+    docs = {r.doc_id: r.text or "" for r in spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text").collect()}
+    got = op9_token_counts(spark, sf_dir).collect()
+    assert len(got) == len(docs)
+    for r in got:
+        n = len(library.encode(docs[r.doc_id], add_special_tokens=False).ids)
+        assert (r.n_bytes, r.n_tokens, r.over_limit) == (len(docs[r.doc_id].encode()), n, n > 512)
+
+
+@pytest.mark.parametrize("change", [{"normalizer": {"type": "NFC"}}, {"pre_tokenizer": {"type": "ByteLevel", "add_prefix_space": True}}, {"pre_tokenizer": None}])
+def test_other_shapes_are_refused(tmp_path, change):
+    with open(PATH, encoding="utf-8") as f:
+        spec = json.load(f) | change
+    other = tmp_path / "t.json"
+    other.write_text(json.dumps(spec))
+    with pytest.raises(ValueError):
+        PairMerger(str(other))
+    with pytest.raises(ValueError):
+        PairMerger(_tokenizer_assets.path("word_bpe_49k.json"))

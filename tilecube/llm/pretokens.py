@@ -2,32 +2,62 @@
 
 A pre-token is an optional space and a run of letters, numbers or other signs; of a run of white space the
 last character is left to what follows, and seven English endings stand alone. The split equals
-the tokenizers library's byte-level pre-tokenizer (tests compare them).
+the tokenizers library's byte-level pre-tokenizer (tests compare them). Which class a character has is asked of that
+pre-tokenizer when the character is first seen, so that it doesn't hang on the version of Unicode that Python has.
 """
 
 from __future__ import annotations
 
-import unicodedata
+import json
+import re
 from collections.abc import Callable
 
 import numpy as np
 
-LETTER, NUMBER, SPACE, OTHER = 0, 1, 2, 3
-_classes: np.ndarray | None = None
-#: Characters with Unicode's White_Space property, and odd multipliers for the hashes.
-WHITE = (0x9, 0xA, 0xB, 0xC, 0xD, 0x20, 0x85, 0xA0, 0x1680, *range(0x2000, 0x200B), 0x2028, 0x2029, 0x202F, 0x205F, 0x3000)
+LETTER, NUMBER, SPACE, OTHER, UNKNOWN = 0, 1, 2, 3, 4
+_classes = np.full(0x110000, UNKNOWN, np.uint8)
+#: Odd multipliers for the hashes.
 MULTIPLIERS = (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F)
 
 
-def char_classes() -> np.ndarray:
-    """The class of each code point, made once in a process."""
-    global _classes
-    if _classes is None:
-        kinds = {"L": LETTER, "N": NUMBER}
-        got = np.fromiter((kinds.get(unicodedata.category(chr(c))[0], OTHER) for c in range(0x110000)), np.uint8, 0x110000)
-        got[list(WHITE)] = SPACE
-        _classes = got
-    return _classes
+def read_spec(path: str) -> tuple[dict, dict[str, int]]:
+    """A tokenizers .json file and its added tokens; only byte-level BPE as this module splits for is taken."""
+    with open(path, encoding="utf-8") as f:
+        spec = json.load(f)
+    model, split = spec["model"], spec.get("pre_tokenizer") or {}
+    plain = not any(model.get(k) for k in ("dropout", "unk_token", "continuing_subword_prefix", "end_of_word_suffix", "byte_fallback", "ignore_merges"))
+    level = split.get("type") == "ByteLevel" and not split.get("add_prefix_space") and split.get("use_regex", True)
+    added = spec.get("added_tokens") or []
+    whole = not any(t.get(k) for t in added for k in ("single_word", "lstrip", "rstrip", "normalized"))
+    if model.get("type", "BPE") != "BPE" or not plain or not level or not whole or spec.get("normalizer"):
+        raise ValueError(f"{path} isn't a plain byte-level BPE: its tokens would be counted wrongly")
+    return spec, {t["content"]: t["id"] for t in added}
+
+
+def added_pattern(added: dict[str, int]) -> re.Pattern | None:
+    """Finds added tokens in a text: the leftmost, and of those the longest."""
+    return re.compile("|".join(map(re.escape, sorted(added, key=lambda t: (-len(t), t))))) if added else None
+
+
+def char_classes(cp: np.ndarray) -> np.ndarray:
+    """The classes of code points. Of new ones the library is asked: each stands after a letter, after a number and before a sign."""
+    got = _classes[cp]
+    if (got == UNKNOWN).any():
+        from tokenizers import pre_tokenizers
+
+        split = pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=True)
+        new = np.unique(cp[got == UNKNOWN])
+        for lo in range(0, len(new), 1 << 14):
+            some = new[lo : lo + (1 << 14)]
+            text = "".join(f"a{c}1{c}!\n" for c in map(chr, some.tolist()))
+            edge = np.zeros(6 * len(some), bool)
+            edge[[a for _, (a, _) in split.pre_tokenize_str(text)]] = True
+            after_letter, after_one, _, before_sign = edge.reshape(-1, 6)[:, 1:5].T
+            cut = edge.reshape(-1, 6)[:, 3]
+            _classes[some] = np.where(~after_letter, LETTER, np.where(~after_one & ~cut, NUMBER, np.where(before_sign, SPACE, OTHER)))
+        _classes[0x20] = SPACE  # a plain space belongs to what follows, so the places above don't tell
+        got = _classes[cp]
+    return got
 
 
 def code_points(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
@@ -41,7 +71,7 @@ def token_starts(cp: np.ndarray, ends: np.ndarray) -> np.ndarray:
     n = len(cp)
     if not n:
         return np.zeros(0, np.int64)
-    cls = char_classes()[cp]
+    cls = char_classes(cp)
     first = np.zeros(n + 1, bool)
     first[ends] = True
     edge = first.copy()

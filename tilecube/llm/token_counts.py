@@ -5,13 +5,13 @@ and the new neighbours pushed. The count is the number of first symbols less the
 
 Defined results: null text counts as empty (0 bytes, 0 tokens); rows are counted one by one, so repeated
 rows and ids stay; columns of the input other than the id and the text are not read; a table
-without rows gives none.
+without rows gives none. A file of another shape than plain byte-level BPE (with a normalizer, a prefix space, byte
+fallback or the like) is refused.
 """
 
 from __future__ import annotations
 
 import heapq
-import json
 
 import numpy as np
 import pyarrow as pa
@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from tilecube.llm.common import per_batch, table, text_groups
-from tilecube.llm.pretokens import TokenCache, tokens_of
+from tilecube.llm.pretokens import TokenCache, added_pattern, read_spec, tokens_of
 
 LIMIT = 512
 _counters: dict[str, PairMerger] = {}
@@ -36,15 +36,14 @@ class PairMerger:
     """Counts of a byte-level BPE, read from a tokenizers .json file."""
 
     def __init__(self, path: str):
-        with open(path, encoding="utf-8") as f:
-            spec = json.load(f)
+        spec, added = read_spec(path)
         model = spec["model"]
         ids = model["vocab"]
         letters = byte_letters()
         self.of_byte = [ids[letters[b]] for b in range(256)]
         pairs = (m.split(" ") if isinstance(m, str) else m for m in model["merges"])
         self.rank = {(ids[a], ids[b]): (r, ids[a + b]) for r, (a, b) in enumerate(pairs)}
-        self.special = [t["content"] for t in spec.get("added_tokens", []) if t["special"]]
+        self.added = added_pattern(added)
         self.cache = TokenCache(lambda tokens: [self.count(t.encode("utf-8", "surrogatepass")) for t in tokens])
 
     def count(self, word: bytes) -> int:
@@ -77,11 +76,8 @@ class PairMerger:
         out = np.zeros(len(texts), np.int64)
         parts, owner = [], []
         for i, t in enumerate(texts):
-            pieces = [t]
-            for s in self.special:
-                if s in t:
-                    pieces = [y for x in pieces for y in x.split(s)]
-                    out[i] = len(pieces) - 1
+            pieces = self.added.split(t) if self.added else [t]
+            out[i] = len(pieces) - 1
             parts += pieces
             owner += [i] * len(pieces)
         names, place, sizes = tokens_of(parts)

@@ -8,11 +8,11 @@ page index lets a reader take single documents or only the sizes. A document's p
 stream is its file's base, a sum over the sizes alone, plus its place in the file.
 
 Texts are split into pre-tokens, and the tokenizers library encodes each distinct one of them once; what it
-returns is kept in a bounded cache.
+returns is kept in a bounded cache. With a tokenizer that isn't plain byte-level BPE the library gets the whole texts.
 
 Defined results: null text is empty (the end id alone); a null id sorts first; rows with equal ids
-are ordered by a hash of their text and each keep a place; further columns aren't read; a
-table without rows gives files without rows.
+are ordered by a hash of their text and each keep a place; further columns aren't read unless they are kept, and a kept column
+can't have the name of one of the file's own; a table without rows gives files without rows.
 """
 
 from __future__ import annotations
@@ -27,9 +27,12 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from tilecube.llm.common import per_batch, shared_dir, table, text_groups
-from tilecube.llm.pretokens import TokenCache, tokens_of
+from tilecube.llm.pretokens import TokenCache, added_pattern, read_spec, tokens_of
 
 END_ID = 2
+OWN_COLUMNS = ("doc_id", "file_no", "file_start", "n_tokens", "ids")
+#: Pre-tokens whose ids a process keeps.
+CACHED = 1 << 20
 ROW_GROUP_BYTES, PAGE_BYTES, PAGE_ROWS = 32 << 20, 256 << 10, 1000
 _encoders: dict[str, LibraryEncoder] = {}
 
@@ -42,8 +45,12 @@ class LibraryEncoder:
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
-        self.special = {t.content: i for i, t in self.library.get_added_tokens_decoder().items() if t.special}
-        self.cache = TokenCache(self.new)
+        try:
+            self.added = read_spec(path)[1]
+        except (KeyError, ValueError):
+            self.added = None  # another shape of tokenizer
+        self.pattern = added_pattern(self.added or {})
+        self.cache = TokenCache(self.new, CACHED)
 
     def new(self, tokens: list[str]) -> list[bytes]:
         """The ids of each pre-token as packed 32-bit integers, which take far less memory than arrays."""
@@ -54,12 +61,17 @@ class LibraryEncoder:
 
     def encode(self, texts: list[str], end_id: int | None = None) -> tuple[np.ndarray, np.ndarray]:
         """All ids one after the other, and each text's number of them."""
+        if self.added is None:
+            end = [] if end_id is None else [end_id]
+            rows = [[*e.ids, *end] for e in self.library.encode_batch_fast(texts, add_special_tokens=False)]
+            return np.array([x for r in rows for x in r], np.int32), np.array([len(r) for r in rows], np.int64)
         parts, owner, tail = [], [], []  # tail: the id after each part, or -1
         for i, t in enumerate(texts):
-            pieces = [(t, -1)]
-            for s, sid in self.special.items():
-                if s in t:
-                    pieces = [(y, sid if k < len(ys) - 1 else last) for x, last in pieces for ys in [x.split(s)] for k, y in enumerate(ys)]
+            pieces, at = [], 0
+            for m in self.pattern.finditer(t) if self.pattern else ():
+                pieces.append((t[at : m.start()], self.added[m.group()]))
+                at = m.end()
+            pieces.append((t[at:], -1))
             if end_id is not None:
                 pieces.append(("", end_id))
             for x, last in pieces:
@@ -103,6 +115,8 @@ def write_tokens(
     row_group_bytes: int = ROW_GROUP_BYTES, page_bytes: int = PAGE_BYTES, page_rows: int = PAGE_ROWS,
 ) -> None:
     """Writes (doc_id, *keep, file_no, file_start, n_tokens, ids) to `path`, which any Spark file system may hold."""
+    if {k.lower() for k in keep} & set(OWN_COLUMNS):
+        raise ValueError(f"a kept column can't be named like one of {', '.join(OWN_COLUMNS)}")
     order = ["doc_id", F.xxhash64("text")]
     rows = docs.select("doc_id", *keep, F.col("text")).repartitionByRange(*order).sortWithinPartitions(*order)
 
