@@ -62,3 +62,42 @@ def test_damage_and_false_magic(tmp_path):
 def test_no_pages(spark):
     df = spark.createDataFrame([], "page_id long, url string, html string")
     assert W.read_archives(W.write_archives(df, shared_dir(spark, "warc"))).count() == 0
+
+
+def stored(data):
+    """A gzip member that holds bytes as they are."""
+    import zlib
+
+    packer = zlib.compressobj(0, zlib.DEFLATED, 31)
+    return packer.compress(data) + packer.flush()
+
+
+def outer(page_id, block):
+    head = f"WARC/1.1\r\nWARC-Type: response\r\nWARC-Record-ID: <urn:page:{page_id}>\r\nContent-Length: {len(block)}\r\n\r\n"
+    return stored(head.encode() + block + b"\r\n\r\n")
+
+
+@pytest.mark.parametrize("step", [701, 4096, 20_000, 1 << 22])
+def test_archive_inside_a_record(tmp_path, step):
+    """Records of an archive that is a payload aren't records of the file, wherever the splits are."""
+    rng = random.Random(2)
+    small = [W.record(100 + i, "u", bytes(rng.randrange(256) for _ in range(rng.choice((200, 5000)))), None) for i in range(40)]
+    inner = b"".join(small)
+    good = [W.record(i, "u", bytes(rng.randrange(256) for _ in range(3000)), None) for i in range(12)]
+    data = b"".join(good[:4]) + outer(50, inner[:30_000]) + good[4] + outer(51, inner + b"\0" * 9) + b"".join(good[5:]) + outer(52, small[0])
+    p = tmp_path / "a.warc.gz"
+    p.write_bytes(data)
+    got = [W.page_number(f["warc-record-id"]) for a in range(0, len(data), step) for _, f, _ in W.records_of(str(p), a, min(a + step, len(data)))]
+    assert got == [0, 1, 2, 3, 50, 4, 51, *range(5, 12), 52]
+
+
+def test_broken_headers_are_skipped(tmp_path):
+    good = W.record(1, "u", b"x", None)
+    broken = [b"WARC/1.1\r\nWARC-Type: response\r\nContent-Length: abc\r\n\r\nx", b"WARC/1.1\r\nWARC-Type: response\r\nContent-Length: 99\r\n\r\nx", b"WARC/1.1 and no end", b"WARC/1.1\r\nContent-Length: 1\r\n\r\nx"]
+    data = good + b"".join(map(gzip.compress, broken)) + W.record(2, "u", b"y", None)
+    p = tmp_path / "a.warc.gz"
+    p.write_bytes(data)
+    for step in (50, len(data)):
+        got = [W.page_number(f["warc-record-id"]) for a in range(0, len(data), step) for _, f, _ in W.records_of(str(p), a, min(a + step, len(data)))]
+        assert got == [1, 2]
+    assert W.page_number("<urn:page:--3>") is None and W.page_number("<urn:page:-3>") == -3 and W.number(b" 12 ") == 12 and W.number("1x") is None

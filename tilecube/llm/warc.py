@@ -2,13 +2,18 @@
 
 The writer makes one gzip member for each record. Of pages with equal payloads the one with the largest id
 becomes a response and the others short revisits that name it. The reader deals byte ranges to tasks.
-A task looks for gzip's magic bytes from the start of its range, takes a place as a record's start only if its
-header decodes and its first bytes are those of a WARC record, and owns the records that start
+A task looks for gzip's magic bytes from the start of its range, takes a place as a record's start only if the member there
+decodes to a whole WARC record (header, length, check sum), and owns the records that start
 inside its range, also when they end beyond it. So each record is read once, whatever the ranges.
 
+A record may hold an archive as its payload. Deflate stores raw bytes in pieces of 64 KB at most, so a chain of members that goes on for
+longer, or to the end of the file, isn't inside another record. A task whose first candidate has a shorter chain walks the file from its
+start to be sure; what a range yields hence doesn't depend on where it starts.
+
 Defined results: a null payload is empty; empty payloads are equal to each other; a null id is
 written as such and never referred to; repeated rows of a response's id are responses too; a null
-address is left out; bytes that aren't a record are skipped; a table without rows gives none.
+address is left out; bytes that aren't a record are skipped, among them members with a broken header or length; a number
+that can't be read in a payload's own header counts as 0; a table without rows gives none.
 """
 
 from __future__ import annotations
@@ -31,6 +36,8 @@ LEVEL = 3
 SPLIT_BYTES = 8 << 20
 READ_BYTES = 1 << 20
 HEAD_BYTES = 4096
+#: Fixed value: the most bytes that a stored piece of deflate holds.
+STORED_BYTES = 65_535
 MAGIC = b"\x1f\x8b\x08"
 WRITTEN = "path string, bytes long, records long"
 RECORD = "page_id long, url string, record_type string, refers_to long, payload_bytes long, payload_digest string, path string, offset long"
@@ -156,14 +163,49 @@ def member(source: Bytes, at: int) -> tuple[bytes, int] | None:
     return b"".join(parts), pos - len(unpack.unused_data)
 
 
-def parse(data: bytes) -> tuple[dict[str, str], bytes]:
-    """Named fields and the block of a record."""
-    head, _, rest = data.partition(b"\r\n\r\n")
+def number(text: str | bytes | None) -> int | None:
+    """A size as headers write it, or None."""
+    digits = (text.decode("latin-1") if isinstance(text, bytes) else text or "").strip()
+    return int(digits) if digits.isascii() and digits.isdigit() and len(digits) < 19 else None
+
+
+def parse(data: bytes) -> tuple[dict[str, str], bytes] | None:
+    """Named fields and the block of a record; None if the header is broken or its length isn't that of the block."""
+    head, blank, rest = data.partition(b"\r\n\r\n")
+    lines = head.split(b"\r\n")
+    if not blank or not lines[0].startswith(b"WARC/"):
+        return None
     fields = {}
-    for line in head.split(b"\r\n")[1:]:
+    for line in lines[1:]:
         k, _, v = line.partition(b":")
         fields[k.decode("utf-8", "replace").strip().lower()] = v.decode("utf-8", "replace").strip()
-    return fields, rest[: int(fields.get("content-length", 0))]
+    size = number(fields.get("content-length"))
+    if size is None or size > len(rest) or not fields.get("warc-type"):
+        return None
+    return fields, rest[:size]
+
+
+def record_at(source: Bytes, at: int) -> tuple[dict[str, str], bytes, int] | None:
+    """Fields, block and end of the record that starts at a place, if one does."""
+    got = member(source, at) if starts_record(source, at) else None
+    made = got and parse(got[0])
+    return made and (*made, got[1])
+
+
+def is_outermost(source: Bytes, at: int) -> bool:
+    """Whether records follow each other from here for longer than another record's payload could hold them raw, or to the end."""
+    pos = at
+    while pos - at <= STORED_BYTES and pos < source.size:
+        got = record_at(source, pos)
+        if got is None:
+            return False
+        pos = got[2]
+    return True
+
+
+def walked(path: str, start: int, end: int) -> int | None:
+    """The first record's place in [start, end) when the file is read from its beginning."""
+    return next((at for at, *_ in records_of(path, 0, end) if at >= start), None)
 
 
 def records_of(path: str, start: int, end: int) -> Iterator[tuple[int, dict[str, str], bytes]]:
@@ -171,20 +213,28 @@ def records_of(path: str, start: int, end: int) -> Iterator[tuple[int, dict[str,
     store, name = fs.FileSystem.from_uri(path)
     with store.open_input_file(name) as f:
         source = Bytes(f, start, f.size())
-        at = start
+        at, sure = start, start == 0
         while (at := source.find(MAGIC, at, end)) >= 0:
-            got = member(source, at) if starts_record(source, at) else None
+            got = record_at(source, at)
             if got is None:
                 at += 1
                 continue
-            yield at, *parse(got[0])
-            at = got[1]
+            if not sure and not is_outermost(source, at):
+                at = walked(path, start, end)
+                if at is None:
+                    return
+                got, source = None, Bytes(f, at, f.size())
+            sure = True
+            fields, block, after = got or record_at(source, at)
+            yield at, fields, block
+            at = after
             source.drop(at)
 
 
 def page_number(field: str | None) -> int | None:
     digits = (field or "").removeprefix("<urn:page:").removesuffix(">")
-    return int(digits) if digits.lstrip("-").isdigit() else None
+    plain = digits.removeprefix("-")
+    return int(digits) if plain.isascii() and plain.isdigit() and len(plain) < 19 else None
 
 
 def splits(files: DataFrame, split_bytes: int = SPLIT_BYTES) -> DataFrame:
@@ -212,7 +262,7 @@ def read_archives(files: DataFrame, split_bytes: int = SPLIT_BYTES, payload: boo
                     if kind == "response":
                         size, sha = len(body), digest(body)
                     else:
-                        size = next((int(x.split(b":")[1]) for x in http.split(b"\r\n") if x.lower().startswith(b"content-length:")), 0)
+                        size = next((number(x.partition(b":")[2]) or 0 for x in http.split(b"\r\n") if x.lower().startswith(b"content-length:")), 0)
                         sha = fields.get("warc-payload-digest", "").removeprefix("sha1:")
                     rows.append((page_number(fields.get("warc-record-id")), fields.get("warc-target-uri"), kind, page_number(fields.get("warc-refers-to")), size, sha, path, offset, *[body] * payload))
                     if len(rows) >= (64 if payload else 4096):
