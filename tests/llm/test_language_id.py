@@ -34,3 +34,38 @@ def test_long_text_is_read_to_its_end():
     p = L.compressors(d)
     text = "the and that with this " * 10 + "der und das nicht schon von eine " * 3000
     assert L.decide(text, p, 0.0)[0] == "de"
+
+
+def test_learning_reads_pieces_of_whole_texts(spark):
+    """A header in another language at the start of each text doesn't make up the dictionary."""
+    head = "the and that with this from here there " * 40
+    rows = [(i, head + "der und das mit von nicht eine schon " * 400, "de") for i in range(20)] + [(i, "the and that with this " * 9, "en") for i in range(30, 50)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    d = L.learn(df)
+    assert d["de"].count(b"nicht") > 100 and d["en"].count(b"that") > 50
+    one = df.select(L.spread_pieces(df.text, 3, 5).alias("p")).first().p.split(" ", 1)
+    assert one[0] == head[:3] and df.select(L.spread_pieces(df.text, 3, 5).alias("p")).first().p.endswith("chon ")
+    import pytest
+
+    with pytest.raises(ValueError):
+        L.learn(df, most_languages=1)
+
+
+def test_query_equals_plain_loop(spark, sf_dir):
+    """The whole query against a loop that compresses each text with each dictionary anew."""
+    import zstandard
+
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    d = L.learn(docs)
+    by = {r.doc_id: r for r in L.op4_language_id(spark, sf_dir).collect()}
+    for r in docs.select("doc_id", "text").collect():
+        if not r.text or not any(c.isalpha() for c in r.text):
+            assert by[r.doc_id].lang_pred == "und" and by[r.doc_id].score == 0
+            continue
+        data, total = L.plain(r.text), {}
+        for x, content in d.items():
+            z = zstandard.ZstdCompressor(level=L.LEVEL, dict_data=zstandard.ZstdCompressionDict(content, dict_type=zstandard.DICT_TYPE_RAWCONTENT), write_checksum=False, write_content_size=False, write_dict_id=False)
+            total[x] = sum(len(z.compress(data[i : i + L.PIECE_BYTES])) for i in range(0, len(data), L.PIECE_BYTES))
+        best = min(total.values())
+        assert by[r.doc_id].lang_pred == next(x for x in d if total[x] == best)
+        assert by[r.doc_id].rejected == (1 - best / max(1, sorted(total.values())[1]) < L.MIN_MARGIN)

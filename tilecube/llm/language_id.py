@@ -5,7 +5,9 @@ of which is compressed anew with every dictionary, so that also in a long text t
 not the text's own past. The language with the smallest sum wins. When the runner-up is nearly
 as small, the decision is rejected (`rejected`), though the best guess is still named.
 
-Bounds: per language `per_language` documents and `dict_bytes` of them are learned from; everything else sees whole texts.
+Bounds: per language `per_language` documents are learned from, of each `pieces` pieces of `piece_chars` characters spread evenly from its
+start to its end (a text no longer than these is taken whole), and `dict_bytes` of all of them. Everything else sees whole texts.
+More than `most_languages` different labels are taken for an error and raised. Digits and signs aren't compressed.
 
 Defined results: null texts and texts without a letter are `und` with score 0 and rejected; without any
 labelled row every text is; equal sizes go to the language with most labelled rows, then to the first by name; repeated rows are
@@ -18,14 +20,14 @@ import math
 
 import pyarrow as pa
 import zstandard
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from tilecube.llm.common import held_out, per_batch, table
 from tilecube.llm.samples import smallest_by_hash
 
 PER_LANGUAGE, DICT_BYTES, PIECE_BYTES, LEVEL = 96, 64 << 10, 4096, 6
-SAMPLE_CHARS = 1024
+PIECES, PIECE_CHARS = 8, 128
 MOST_LANGUAGES = 1000
 MIN_MARGIN = 0.005
 UNDECIDED = "und"
@@ -39,14 +41,21 @@ def plain(text: str) -> bytes:
     return b" ".join(text.lower().encode().translate(LETTERS_ONLY).split())
 
 
-def learn(docs: DataFrame, per_language: int = PER_LANGUAGE, dict_bytes: int = DICT_BYTES) -> dict[str, bytes]:
+def spread_pieces(text: Column, pieces: int, piece_chars: int) -> Column:
+    """Pieces of a text at even distances, the first at its start and the last at its end; a shorter text as it is."""
+    far = F.length(text) - piece_chars
+    at = F.transform(F.sequence(F.lit(0), F.lit(pieces - 1)), lambda i: F.substring(text, (F.floor(far * i / max(1, pieces - 1)) + 1).cast("int"), F.lit(piece_chars)))
+    return F.when(F.length(text) <= pieces * piece_chars, text).otherwise(F.concat_ws(" ", at))
+
+
+def learn(docs: DataFrame, per_language: int = PER_LANGUAGE, dict_bytes: int = DICT_BYTES, pieces: int = PIECES, piece_chars: int = PIECE_CHARS, most_languages: int = MOST_LANGUAGES) -> dict[str, bytes]:
     """Dictionaries by language, from documents that aren't held out and have a label and a letter."""
     rows = docs.where(~held_out(F.col("doc_id")) & F.col("lang").isNotNull() & F.col("text").rlike(r"\p{L}"))
-    counts = {r["lang"]: r["n"] for r in rows.groupBy("lang").agg(F.count("*").alias("n")).limit(MOST_LANGUAGES + 1).collect()}
-    if len(counts) > MOST_LANGUAGES:
-        raise ValueError(f"more than {MOST_LANGUAGES} languages; the label column seems wrong")
+    counts = {r["lang"]: r["n"] for r in rows.groupBy("lang").agg(F.count("*").alias("n")).limit(most_languages + 1).collect()}
+    if len(counts) > most_languages:
+        raise ValueError(f"more than {most_languages} languages; the label column seems wrong")
     parts: dict[str, list[bytes]] = {x: [] for x in counts}
-    sample = rows.select("doc_id", "lang", F.substring("text", 1, SAMPLE_CHARS).alias("text"))
+    sample = rows.select("doc_id", "lang", spread_pieces(F.col("text"), pieces, piece_chars).alias("text"))
     for r in smallest_by_hash(sample, "lang", dict.fromkeys(counts, per_language), counts):
         parts[r["lang"]].append(plain(r["text"]))
     return {x: b" ".join(parts[x])[:dict_bytes] for x in sorted(parts, key=lambda x: (-counts[x], x)) if parts[x]}
