@@ -37,6 +37,55 @@ def test_misspelt_quoted_and_prefix():
     assert dict(zip(T.FEATURES, T.features("réeuxment", lex), strict=True))["prefix"] > 0
 
 
+def test_apostrophes_are_no_quotation():
+    lex = T.Lexicon([("idiot", False, 3.0), ("fool", False, 3.0)])
+
+    def of(text):
+        return dict(zip(T.FEATURES, T.features(text, lex), strict=True))
+
+    for abuse in ("you're such an idiot, don't deny it", "you are such an idiot and a fool", "the dogs' idiot isn't theirs", "'tis you, idiot, don't", 'he wrote. the end " of a long line you idiot', 'the "book" is for an idiot like "you"'):
+        assert of(abuse)["quoted"] == 0 and of(abuse)["exact"] > 0, abuse
+    for quote in ("the word 'idiot' is rude", "“what an idiot”, it goes", "«quel idiot»", "as in 'don't be an idiot' there"):
+        assert of(quote)["quoted"] > 0 and of(quote)["exact"] == 0, quote
+
+
+def test_beginnings_and_first_letters_may_be_misspelt():
+    lex = T.Lexicon([("schwach", True, 2.0), ("moronic", False, 3.0)])
+    assert lex.match("schwachkopf") == (0, 0) and lex.match("schwchkopf") == (0, 1) and lex.match("xchwachkopf") == (0, 1)
+    assert lex.match("noronic") == (1, 1) and lex.match("schw") is None and lex.match("blumentopf") is None
+    assert T.Lexicon([("abc", True, 2.0)]).match("xbcdefgh") is None
+
+
+def brute_terms(rows):
+    """Terms by plain counting."""
+    import collections
+    import math
+
+    n, has = collections.Counter(y for y, _ in rows), (collections.Counter(), collections.Counter())
+    for y, t in rows:
+        has[y].update(T.forms_of(t))
+    out = []
+    for f, a in has[1].items():
+        b, m = has[0][f], (a + has[0][f]) / len(rows)
+        z = (a / n[1] - b / n[0]) / math.sqrt(max(m * (1 - m) * (1 / n[1] + 1 / n[0]), 1e-12))
+        odds = math.log((a + 0.5) / (n[1] + 1)) - math.log((b + 0.5) / (n[0] + 1))
+        if a >= T.LEAST_TEXTS and z > T.EVIDENCE and odds >= T.LEAST_ODDS * (0.7 if f[1] else 1):
+            out.append({"form": f[0], "prefix": f[1], "z": z, "odds": odds})
+    return out
+
+
+def test_learning_equals_plain_counting_and_scores_the_query(spark, sf_dir):
+    docs, labels = (spark.read.parquet(f"{sf_dir.replace('0.001', '0.01')}/{t}.parquet") for t in ("documents", "labels"))
+    model = T.learn(docs, labels)
+    toxic = {r.doc_id: r.toxic for r in labels.collect() if zlib.crc32(str(r.doc_id).encode()) % 5}
+    texts = {r.doc_id: r.text or "" for r in docs.select("doc_id", "text").collect()}
+    rows = [(y, texts[i]) for i, y in toxic.items() if i in texts]
+    want = T.chosen_terms(brute_terms(rows))
+    assert {t[:2] for t in model.terms} == {t[:2] for t in want} and model.terms
+    for r in T.op7_toxicity(spark, sf_dir.replace("0.001", "0.01")).collect()[:200]:
+        assert abs(r.score - model.score(texts[r.doc_id])) < 1e-9
+
+
 def test_held_out_accuracy(spark):
     sf = "/root/testdata/sf0.1"
     truth = {r.doc_id: r.toxic for r in spark.read.parquet(f"{sf}/labels.parquet").collect()}

@@ -1,13 +1,15 @@
 """Toxicity: a lexicon trie met with Levenshtein automata, and context windows that tell quotes from abuse.
 
 Learning, from a bounded sample of labelled rows: terms are words, or word beginnings (for languages that inflect or
-compound), that occur clearly more in toxic texts. They form a trie. For a word of a text, the
+compound), that occur clearly more in toxic texts: a test of the two shares decides, with `evidence` standard errors. They form a trie. For a word of a text, the
 Levenshtein automaton (bit-parallel, one mask of states for each number of errors) walks the trie and is left as soon as
 it has no live state; so a misspelled term is found without trying every term. Each hit is weighed
-in a window of neighbouring words: quotation marks and reporting words around it make it a quotation. A
-logistic regression on these counts gives the score.
+by its context: between a pair of quotation marks that aren't far apart, or after a reporting word, it is a quotation. An
+apostrophe inside a word is no such mark. A logistic regression on these counts gives the score.
 
-Bounds: `toxic_rows` and `clean_rows` labelled documents and `most_terms` terms. Scores see whole texts and every row.
+Bounds: `toxic_rows` and `clean_rows` labelled documents, of which an id's smallest text counts. Forms are counted and features worked out in
+tasks; the driver gets ids, the terms that pass the test, words of clean texts that are near a term, and each sampled text's
+features. Scores see whole texts and every row.
 
 Defined results: null and empty texts and texts without hits get the score of no evidence; without labelled
 rows of both classes that is 0 for all; repeated rows are scored each; columns other than id and
@@ -16,29 +18,35 @@ text aren't read for scores, and labels only to learn.
 
 from __future__ import annotations
 
+import bisect
 import math
 import re
-from collections import Counter
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tilecube.llm.common import held_out, per_batch, table
+from tilecube.llm.common import dropped, held_out, per_batch, table, written
 from tilecube.llm.samples import smallest_by_hash
 
-TOXIC_ROWS, CLEAN_ROWS, MOST_TERMS = 1500, 3000, 400
-LEAST_TEXTS, LEAST_SHARE, LEAST_ODDS, LEAST_PREFIX, MOST_PREFIX = 5, 0.02, 2.5, 4, 10
+TOXIC_ROWS, CLEAN_ROWS = 1500, 3000
+LEAST_TEXTS, EVIDENCE, LEAST_ODDS, LEAST_PREFIX, MOST_PREFIX = 5, 6.0, 2.5, 4, 10
 WINDOW = 6
+#: Words of so many letters may have an error in the first one.
+FIRST_LETTER = 6
 WORD = re.compile(r"\w[\w@$*]*")
 #: Words that announce somebody else's words, quotation marks, and signs written for letters.
 REPORTING = frozenset("said says saying quote quoted quotes wrote called calls reported dijo dicho cita dit cité sagte zitat nannte".split())
-MARKS = frozenset("\"'“”„«»‘’")
+QUOTED = re.compile(r"""["“”„][^"“”„\n]{1,200}["“”]|[«»][^«»\n]{1,200}[«»]|(?<!\w)['‘’](?=\w)(?:[^'‘’\n]|(?<=\w)['’](?=\w)){1,200}(?<=[\w.,!?])['’](?!\w)""")
 LEET = str.maketrans("013457@$", "oieastas")
 FEATURES = ("exact", "exact_kinds", "prefix", "prefix_kinds", "fuzzy", "quoted", "window", "density")
 
 
+def errors_allowed(letters: int) -> int:
+    return 0 if letters < 5 else 1 if letters < 9 else 2
+
+
 class Lexicon:
     """Terms in a trie. A node is a dict by character; "" holds (term's number, whether it stands for a beginning)."""
 
@@ -54,13 +62,13 @@ class Lexicon:
     def match(self, word: str) -> tuple[int, int] | None:
         """(term's number, errors) of the nearest term; None if there is none.
 
-        Errors are allowed for words of five letters on (one) and nine on (two) that clean texts don't use,
-        and not in the first letter.
+        Errors are allowed for words of five letters on (one) and nine on (two) that clean texts don't use, in the first
+        letter from FIRST_LETTER letters on; a beginning allows them by its own length.
         """
-        if word in self.common or word[:1] not in self.trie:
-            return None
         n = len(word)
-        most = 0 if n < 5 else 1 if n < 9 else 2
+        if word in self.common or (n < FIRST_LETTER and word[:1] not in self.trie):
+            return None
+        most = errors_allowed(n)
         at: dict[str, int] = {}
         for i, c in enumerate(word):
             at[c] = at.get(c, 0) | 1 << i
@@ -72,14 +80,15 @@ class Lexicon:
             if "" in node:
                 i, prefix = node[""]
                 if prefix:
-                    if live[0] and (best is None or best[1] > 0 or len(self.terms[i][0]) > len(self.terms[best[0]][0])):
-                        best = (i, 0)
+                    e = next((e for e, s in enumerate(live[: errors_allowed(depth) + 1]) if s), None)
+                    if e is not None and (best is None or e < best[1] or (e == best[1] and depth > len(self.terms[best[0]][0]))):
+                        best = (i, e)
                 else:
                     e = next((e for e, s in enumerate(live) if s >> n & 1), None)
                     if e is not None and (best is None or (e, i) < (best[1], best[0])):
                         best = (i, e)
             for c, child in node.items():
-                if c == "" or (depth == 0 and c != word[0]):
+                if c == "" or (depth == 0 and n < FIRST_LETTER and c != word[0]):
                     continue
                 m = at.get(c, 0)
                 states = [(live[0] & m) << 1]
@@ -114,18 +123,18 @@ def features(text: str, lexicon: Lexicon) -> np.ndarray | None:
     hits = [(i, h) for i, h in enumerate(map(lexicon.known.__getitem__, words)) if h]
     if not hits:
         return None
-    spans = list(WORD.finditer(text.lower()))
     low = text.lower()
+    spans = [m.span() for m in WORD.finditer(low)]
+    quotes = [m.span() for m in QUOTED.finditer(low)]
+    opens = [a for a, _ in quotes]
     got = dict.fromkeys(FEATURES, 0.0)
     kinds: dict[str, set] = {"exact": set(), "prefix": set()}
     abuse = []
     for i, (term, errors) in hits:
         _, prefix, weight = lexicon.terms[term]
-        before, after = spans[max(0, i - WINDOW)].start(), spans[min(len(spans) - 1, i + WINDOW)].end()
-        around = set(words[max(0, i - WINDOW) : i])
-        opened = any(c in MARKS for c in low[before : spans[i].start()])
-        closed = any(c in MARKS for c in low[spans[i].end() : after])
-        if (opened and closed) or around & REPORTING:
+        k = bisect.bisect_right(opens, spans[i][0]) - 1
+        inside = k >= 0 and spans[i][1] <= quotes[k][1]
+        if inside or not REPORTING.isdisjoint(words[max(0, i - WINDOW) : i]):
             got["quoted"] += weight
             continue
         name = "fuzzy" if errors else "prefix" if prefix else "exact"
@@ -139,40 +148,54 @@ def features(text: str, lexicon: Lexicon) -> np.ndarray | None:
     return np.log1p(np.array([got[k] for k in FEATURES]))
 
 
-def learn_terms(rows: list[tuple[str, int]], most: int = MOST_TERMS) -> tuple[list[tuple[str, bool, float]], frozenset[str]]:
-    """(term, whether a beginning, weight), and words that clean texts use often."""
-    toxic, clean, sizes = Counter(), Counter(), Counter()
-    for text, y in rows:
-        words = set(WORD.findall(text.lower()))
-        forms = {(w, False) for w in words if 2 < len(w) <= 40}
-        forms |= {(w[:k], True) for w in words for k in range(LEAST_PREFIX, min(len(w), MOST_PREFIX) + 1)}
-        (toxic if y else clean).update(forms)
-        sizes[y] += 1
-    if not sizes[0] or not sizes[1]:
-        return [], frozenset()
-
-    def odds(a: float, b: float) -> float:
-        return math.log((a + 0.5) / (sizes[1] + 1)) - math.log((b + 0.5) / (sizes[0] + 1))
-
-    rated = []
-    for form, a in toxic.items():
-        b = clean[form]
-        if a < max(LEAST_TEXTS, LEAST_SHARE * sizes[1]) or (o := odds(a, b)) < LEAST_ODDS * (0.7 if form[1] else 1):
-            continue
-        # Evidence of the difference of two shares; rare chance terms stay below.
-        p, q, m = a / sizes[1], b / sizes[0], (a + b) / (sizes[0] + sizes[1])
-        z = (p - q) / math.sqrt(m * (1 - m) * (1 / sizes[1] + 1 / sizes[0]))
-        if z > 6:
-            rated.append((z, len(form[0]), form, o))
-    rated.sort(key=lambda x: (-x[0], -x[1], x[2]))
+def forms_of(text: str) -> set[tuple[str, bool]]:
+    """(word or beginning, whether it is a beginning) of a text."""
+    words = set(WORD.findall(text.lower()))
+    return {(w, False) for w in words if 2 < len(w) <= 40} | {(w[:k], True) for w in words for k in range(LEAST_PREFIX, min(len(w), MOST_PREFIX) + 1)}
+
+
+def form_counts(rows: DataFrame) -> DataFrame:
+    """(form, prefix, a, b): in how many toxic and clean texts of (y, text) a form occurs."""
+
+    def fn(batch: pa.RecordBatch) -> pa.RecordBatch:
+        got = [(y, *f) for y, t in zip(*(c.to_pylist() for c in batch.columns), strict=True) for f in forms_of(t or "")]
+        y, form, prefix = zip(*got, strict=True) if got else ((), (), ())
+        return pa.record_batch([pa.array(y, pa.int32()), pa.array(form, pa.string()), pa.array(prefix, pa.bool_())], ["y", "form", "prefix"])
+
+    each = per_batch(rows.select("y", "text"), fn, "y int, form string, prefix boolean")
+    return each.groupBy("form", "prefix").agg(F.sum("y").alias("a"), F.sum(1 - F.col("y")).alias("b"))
+
+
+def rated_forms(counts: DataFrame, toxic: int, clean: int, evidence: float = EVIDENCE) -> DataFrame:
+    """(form, prefix, z, odds) of forms with enough evidence of the difference of two shares; rare chance forms stay below."""
+    a, b = F.col("a"), F.col("b")
+    odds = F.log((a + 0.5) / (toxic + 1)) - F.log((b + 0.5) / (clean + 1))
+    m = (a + b) / F.lit(float(toxic + clean))
+    z = (a / toxic - b / clean) / F.sqrt(F.greatest(m * (1 - m) * (1 / toxic + 1 / clean), F.lit(1e-12)))
+    got = counts.select("form", "prefix", "a", z.alias("z"), odds.alias("odds"))
+    return got.where((F.col("a") >= LEAST_TEXTS) & (F.col("z") > evidence) & (F.col("odds") >= F.when(F.col("prefix"), 0.7 * LEAST_ODDS).otherwise(LEAST_ODDS)))
+
+
+def chosen_terms(rated: list) -> list[tuple[str, bool, float]]:
+    """(term, whether a beginning, weight) without those that say nothing new."""
     kept: list[tuple[str, bool, float]] = []
-    for _, _, (word, prefix), o in rated:
+    for r in sorted(rated, key=lambda r: (-r["z"], -len(r["form"]), r["form"], r["prefix"])):
+        word, prefix = r["form"], r["prefix"]
         # A form that begins with a kept beginning, or is the beginning of a kept form with no better evidence, says nothing new.
-        if len(kept) < most and not any((p and word.startswith(w)) or (prefix and w.startswith(word)) for w, p, _ in kept):
-            kept.append((word, prefix, o))
-    own = {w for w, _, _ in kept}
-    common = frozenset(w for (w, prefix), n in clean.items() if not prefix and n >= 2 and w not in own and not any(p and w.startswith(t) for t, p, _ in kept))
-    return kept, common
+        if not any((p and word.startswith(w)) or (prefix and w.startswith(word)) for w, p, _ in kept):
+            kept.append((word, prefix, r["odds"]))
+    return kept
+
+
+def common_words(counts: DataFrame, terms: list[tuple[str, bool, float]]) -> frozenset[str]:
+    """Words that several clean texts use and that only misspell a term."""
+
+    def fn(batch: pa.RecordBatch) -> pa.RecordBatch:
+        known = Lexicon(terms).known
+        near = [w for w in batch.column(0).to_pylist() if (hit := known[w]) and hit[1] > 0]
+        return pa.record_batch([pa.array(near, pa.string())], ["form"])
+
+    return frozenset(r["form"] for r in per_batch(counts.where("NOT prefix AND b >= 2").select("form"), fn, "form string").collect())
 
 
 def fit(x: np.ndarray, y: np.ndarray, weight: np.ndarray, ridge: float = 0.05, rounds: int = 60) -> np.ndarray:
@@ -208,22 +231,37 @@ class Model:
         return 1 / (1 + math.exp(-max(-30.0, min(30.0, z))))
 
 
-def learn(docs: DataFrame, labels: DataFrame, toxic_rows: int = TOXIC_ROWS, clean_rows: int = CLEAN_ROWS) -> Model:
-    known = labels.where(~held_out(F.col("doc_id")) & F.col("toxic").isin(0, 1)).select("doc_id", F.col("toxic").cast("int").alias("y"))
+def text_features(rows: DataFrame, lexicon: tuple) -> tuple[np.ndarray, np.ndarray]:
+    """Features and classes of the sampled texts (y, text), worked out in tasks."""
+
+    def fn(batch: pa.RecordBatch) -> pa.RecordBatch:
+        lex = Lexicon(*lexicon)
+        x = [features(t or "", lex) for t in batch.column(1).to_pylist()]
+        return pa.record_batch([batch.column(0), pa.array([[0.0] * len(FEATURES) if v is None else v.tolist() for v in x], pa.list_(pa.float64()))], ["y", "x"])
+
+    got = sorted((r["y"], list(r["x"])) for r in per_batch(rows.select("y", "text"), fn, "y int, x array<double>").collect())
+    return np.array([x for _, x in got]).reshape(-1, len(FEATURES)), np.array([y for y, _ in got], float)
+
+
+def learn(docs: DataFrame, labels: DataFrame, toxic_rows: int = TOXIC_ROWS, clean_rows: int = CLEAN_ROWS, evidence: float = EVIDENCE) -> Model:
+    known = labels.where(~held_out(F.col("doc_id")) & F.col("toxic").isin(0, 1)).groupBy("doc_id").agg(F.max("toxic").cast("int").alias("y"))
     counts = {r["y"]: r["n"] for r in known.groupBy("y").agg(F.count("*").alias("n")).collect()}
     if len(counts) < 2:
         return Model()
     picked = smallest_by_hash(known.select("doc_id", "y", F.lit("").alias("text")), "y", {0: clean_rows, 1: toxic_rows}, counts)
     ids = docs.sparkSession.createDataFrame([(r["doc_id"], r["y"]) for r in picked], "doc_id long, y int")
     # Bounded by the two parameters, hence small enough to broadcast.
-    rows = [(r["text"] or "", r["y"]) for r in docs.select("doc_id", "text").join(F.broadcast(ids), "doc_id").orderBy("doc_id", "text").collect()]
-    terms, common = learn_terms(rows)
-    lexicon = Lexicon(terms, common)
-    x = [features(t, lexicon) for t, _ in rows]
-    x = np.array([np.zeros(len(FEATURES)) if v is None else v for v in x])
-    y = np.array([y for _, y in rows], float)
-    if not terms or len(set(y)) < 2:
+    rows = written(docs.select("doc_id", "text").join(F.broadcast(ids), "doc_id").groupBy("doc_id", "y").agg(F.min("text").alias("text")), "labelled")
+    found = {r["y"]: r["n"] for r in rows.groupBy("y").agg(F.count("*").alias("n")).collect()}
+    if len(found) < 2:
+        return Model()
+    forms = written(form_counts(rows), "forms")
+    terms = chosen_terms(rated_forms(forms, found[1], found[0], evidence).collect())
+    if not terms:
         return Model()
+    common = common_words(forms, terms)
+    x, y = text_features(rows, (terms, common))
+    dropped(rows, forms)
     each = {k: counts[k] / max(1, (y == k).sum()) for k in (0, 1)}  # undoes the uneven sampling of the classes
     weight = np.where(y == 1, each[1], each[0])
     return Model(terms, common, fit(x, y, weight / weight.mean()))
