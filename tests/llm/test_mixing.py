@@ -98,3 +98,89 @@ def brute_in_mix(q, k):
 def test_end_of_weights_equals_simulation(spark, q, k):
     share = spark.createDataFrame([(f"s{i:02}", 10 * y, x, sum(q)) for i, (x, y) in enumerate(zip(q, k, strict=True))], "source string, total long, q long, period_slots long")
     assert M.weights_end(share, M.period_table(share), 10) == brute_in_mix(q, k)
+
+
+@pytest.mark.parametrize("weights", [{"a": 0.9996, "b": 0.0004}, {"a": 0.7, "b": 0.2, "c": 0.1}, {"a": 3, "b": 1, "c": 1.5, "d": 0.25}])
+def test_given_weights_hold_exactly_for_ever(spark, weights):
+    from fractions import Fraction
+
+    totals = spark.createDataFrame([(s, 100) for s in weights], "source string, total long")
+    share = M.shares(totals, weights)
+    rows = sorted(M.period_table(share).collect(), key=lambda r: r.slot)
+    w = {s: Fraction(str(x)) / sum(Fraction(str(x)) for x in weights.values()) for s, x in weights.items()}
+    had = collections.Counter()
+    for t in range(len(rows) * max(2, 12_000 // len(rows))):
+        had[rows[t % len(rows)].source] += 1
+        assert all(abs(had[s] - w[s] * (t + 1)) < 1 for s in w)
+
+
+def test_weights_without_a_short_period_are_refused(spark):
+    totals = spark.createDataFrame([("a", 1), ("b", 1)], "source string, total long")
+    with pytest.raises(ValueError):
+        M.shares(totals, {"a": 0.123456789, "b": 1})
+    assert M.shares(totals, {"c": 1}).count() == 0
+    df = spark.createDataFrame([(i, "x", f"s{i}") for i in range(30)], "doc_id long, text string, source string")
+    with pytest.raises(ValueError):
+        M.schedule(df, most_sources=29)
+
+
+def test_many_sources(spark):
+    """5000 sources, one of them with half of all: each within a block of its share at every slot."""
+    n = 5000
+    q = [n] + [1] * n
+    share = spark.createDataFrame([(f"s{i:05}", 100, x, sum(q)) for i, x in enumerate(q)], "source string, total long, q long, period_slots long")
+    rows = sorted(M.period_table(share).collect(), key=lambda r: r.slot)
+    assert [r.slot for r in rows] == list(range(sum(q))) and all(r.release <= r.slot < r.due for r in rows)
+    hot = 0
+    for t, r in enumerate(rows):
+        hot += r.source == "s00000"
+        assert abs(hot - (t + 1) / 2) < 1
+    assert collections.Counter(r.source for r in rows) == collections.Counter({f"s{i:05}": x for i, x in enumerate(q)})
+
+
+def brute_schedule(docs, block_chars, period):
+    """The whole query in a loop: packing, shares, slots and the end of the weights."""
+    import xxhash
+
+    seen, total = collections.defaultdict(list), collections.Counter()
+    for i, text, source in docs:
+        h = 42
+        for x in (i, text):
+            if x is not None:
+                h = xxhash.xxh64_intdigest(str(x).encode(), h)
+        s = source or "(none)"
+        seen[s].append((h >> (64 - M.RANGE_BITS), h - (1 << 64) if h >> 63 else h, str(i), i, max(1, len(text or ""))))
+        total[s] += max(1, len(text or ""))
+    names = sorted(seen)
+    power = [float(total[s]) ** M.POWER for s in names]
+    q = [max(1, int(x / sum(power) * period + 0.5)) for x in power]
+    order, out = brute_period(q), []
+    n = len(order)
+    at = [[t for t, k in enumerate(order) if k == i] for i in range(len(names))]
+    ends = brute_in_mix(q, [-(-total[s] // block_chars) for s in names])
+    for i, s in enumerate(names):
+        upto = 0
+        for _, _, _, doc, chars in sorted(seen[s]):
+            upto += chars
+            b = (upto - 1) // block_chars
+            slot = b // q[i] * n + at[i][b % q[i]]
+            out.append((doc, s, b, slot, b * n // q[i], -(-(b + 1) * n // q[i]), ends is None or slot < ends))
+    return sorted(out)
+
+
+@pytest.mark.parametrize("block_chars,period", [(M.BLOCK_CHARS, M.PERIOD), (3000, 50)])
+def test_query_equals_simulation(spark, sf_dir, block_chars, period):
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text", "source")
+    got = M.schedule(docs, block_chars=block_chars, period=period).select("doc_id", "source", "block", "slot", "release", "due", "in_mix")
+    want = brute_schedule([tuple(r) for r in docs.collect()], block_chars, period)
+    assert sorted(map(tuple, got.collect())) == want
+    if (block_chars, period) == (M.BLOCK_CHARS, M.PERIOD):
+        assert sorted(map(tuple, M.op5_mixing(spark, sf_dir).collect())) == want
+
+
+def test_clashing_names(spark):
+    df = spark.createDataFrame([(i, f"t{i}", "a", 1, 2, 3) for i in range(9)], "doc_id long, text string, source string, out int, at_source int, own_h int")
+    got = M.mixed(df)
+    assert got.columns == df.columns and sorted(map(tuple, got.collect())) == sorted(map(tuple, df.collect()))
+    under = df.toDF("doc_id", "text", "source", "_source", "_k", "_slot")
+    assert sorted(map(tuple, M.mixed(under).collect())) == sorted(map(tuple, df.collect()))

@@ -4,8 +4,13 @@ A source's documents, in a hashed order, are packed into blocks of about `block_
 share q of the Q slots of a period, block j of a source is released at slot floor(jQ/q) and due before
 slot ceil((j+1)Q/q). Of the released blocks the one due first takes a slot, ties going to the source that comes first by
 name. As shares sum to Q every block is on time, and at each slot each source has had its share to within
-less than one block. The schedule repeats with the period, so one period is worked out (its size is a
-parameter) and every block of every source finds its slot by arithmetic and a small join.
+less than one block, for ever. The schedule repeats with the period, so one period is worked out
+and every block of every source finds its slot by arithmetic and a small join.
+
+Given weights are taken exactly: as fractions (0.1 is a tenth) brought to one denominator, which is the period. If that is over `most_slots`
+the weights are refused, never rounded. Weights that follow the sources' sizes are whole parts by definition: the size's power as
+a share of `period` slots, rounded, at least one; `shares` names them. More than `most_sources` sources are taken for an error
+and raised. Both bounds keep the one task that works out a period small: it takes about slots times sources steps.
 
 Every row has a slot. Where a source has no further block its slots stay empty, and with these left out the others go on in
 their own proportions. `in_mix` marks the blocks before the first one, in that order, with which some source is a whole block off
@@ -22,13 +27,16 @@ place; rows with equal ids and texts share a place; no rows give none; further c
 
 from __future__ import annotations
 
+import math
+from fractions import Fraction
+
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from tilecube.llm.common import table, written
+from tilecube.llm.common import table, unused, written
 
 BLOCK_CHARS, PERIOD, RANGE_BITS, POWER = 1 << 16, 1000, 10, 0.75
-MOST_SOURCES = 100_000
+MOST_SOURCES, MOST_SLOTS = 10_000, 100_000
 #: Periods within which, from the first empty slot on, a source is a block off its share (or all have ended).
 TAIL_PERIODS = 6
 NO_SOURCE = "(none)"
@@ -44,21 +52,34 @@ def place_key(bits: int = RANGE_BITS) -> list[Column]:
     return [F.shiftrightunsigned(h, 64 - bits).alias("range"), h.alias("h"), F.col("doc_id").cast("string").alias("tie")]
 
 
-def shares(totals: DataFrame, weights: dict[str, float] | None = None, power: float = POWER, period: int = PERIOD) -> DataFrame:
+def whole_parts(weights: dict[str, float]) -> dict[str, int]:
+    """The smallest whole numbers in the exact proportions of the positive weights."""
+    exact = {s: Fraction(str(x)) for s, x in weights.items()}
+    exact = {s: x for s, x in exact.items() if x > 0}
+    scale = math.lcm(*(x.denominator for x in exact.values()))
+    parts = {s: int(x * scale) for s, x in exact.items()}
+    common = math.gcd(*parts.values())
+    return {s: q // common for s, q in parts.items()}
+
+
+def shares(totals: DataFrame, weights: dict[str, float] | None = None, power: float = POWER, period: int = PERIOD, most_slots: int = MOST_SLOTS) -> DataFrame:
     """(source, total, q, period_slots): whole shares of a period, at least one for each source that has rows.
 
     With given weights, sources that aren't named get none and leave the mix.
     """
+    every = Window.partitionBy()  # a row for each source
     if weights is None:
         w = F.pow(F.col("total").cast("double"), F.lit(float(power)))
-    else:
-        w = F.lit(None).cast("double")
-        for s, x in weights.items():
-            w = F.when(F.col("source") == s, F.lit(float(x))).otherwise(w)
-    every = Window.partitionBy()  # a row for each source
-    rated = totals.withColumn("w", w).where("w > 0").withColumn("part", F.col("w") / F.sum("w").over(every))
-    rated = rated.withColumn("q", F.greatest(F.lit(1), F.round(F.col("part") * period)).cast("long"))
-    return rated.withColumn("period_slots", F.sum("q").over(every)).select("source", "total", "q", "period_slots")
+        rated = totals.withColumn("w", w).where("w > 0").withColumn("part", F.col("w") / F.sum("w").over(every))
+        rated = rated.withColumn("q", F.greatest(F.lit(1), F.round(F.col("part") * period)).cast("long"))
+        return rated.withColumn("period_slots", F.sum("q").over(every)).select("source", "total", "q", "period_slots")
+    here = [r["source"] for r in totals.where(F.col("source").isin(*weights)).select("source").collect()]  # as many as weights at most
+    parts = whole_parts({s: weights[s] for s in here}) if here else {}
+    slots = sum(parts.values())
+    if slots > most_slots:
+        raise ValueError(f"these weights have no common period of at most {most_slots} slots, but one of {slots}; round them")
+    q = totals.sparkSession.createDataFrame(list(parts.items()), "source string, q long")
+    return totals.join(F.broadcast(q), "source").select("source", "total", "q", F.lit(slots).cast("long").alias("period_slots"))
 
 
 def period_table(share: DataFrame) -> DataFrame:
@@ -94,15 +115,15 @@ def weights_end(share: DataFrame, slots: DataFrame, block_chars: int) -> int | N
     return tail.where(f"done >= {behind} OR (block + 1) * period_slots - q * done >= period_slots").agg(F.min("slot")).first()[0]
 
 
-def schedule(docs: DataFrame, weights: dict[str, float] | None = None, power: float = POWER, block_chars: int = BLOCK_CHARS, period: int = PERIOD) -> DataFrame:
+def schedule(docs: DataFrame, weights: dict[str, float] | None = None, power: float = POWER, block_chars: int = BLOCK_CHARS, period: int = PERIOD, most_sources: int = MOST_SOURCES, most_slots: int = MOST_SLOTS) -> DataFrame:
     """(doc_id, source, range, h, tie, block, slot, release, due, in_mix) for each row of a source with a weight."""
     rows = docs.select("doc_id", source_of().alias("source"), *place_key(), F.greatest(F.lit(1), F.coalesce(F.length("text"), F.lit(0))).cast("long").alias("chars"))
     ranges = written(rows.groupBy("source", "range").agg(F.sum("chars").alias("chars")), "ranges")
-    share = written(shares(ranges.groupBy("source").agg(F.sum("chars").alias("total")), weights, power, period), "shares")
+    share = written(shares(ranges.groupBy("source").agg(F.sum("chars").alias("total")), weights, power, period, most_slots), "shares")
     n_sources = share.count()
-    if n_sources > MOST_SOURCES:
-        raise ValueError(f"more than {MOST_SOURCES} sources; the source column seems wrong")
-    # From here on `share` and the period have a bounded number of rows: MOST_SOURCES, and these and `period` together.
+    if n_sources > most_sources:
+        raise ValueError(f"more than {most_sources} sources; the source column seems wrong")
+    # From here on `share` and the period have a bounded number of rows: most_sources, and these and the period together.
     slots = written(period_table(share), "period")
     ends = weights_end(share, slots, block_chars)
     before = F.coalesce(F.sum("chars").over(Window.partitionBy("source").orderBy("range").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
@@ -126,11 +147,13 @@ def mixed(docs: DataFrame, whole: bool | None = None, **options) -> DataFrame:
     if whole is None:
         whole = options.get("weights") is None
     plan = schedule(docs, **options)
-    places = written((plan if whole else plan.where("in_mix")).select(F.col("source").alias("_source"), F.col("h").alias("_h"), F.col("tie").alias("_tie"), F.col("slot").alias("_slot")).distinct(), "places")
-    _, h, tie = place_key()
-    keyed = docs.withColumns({"_k": source_of(), "_kh": h, "_kt": tie})
-    joined = keyed.join(places, (F.col("_k") == F.col("_source")) & (F.col("_kh") == F.col("_h")) & F.col("_kt").eqNullSafe(F.col("_tie")))
-    return joined.orderBy("_slot", "_kh", "_kt").select(*(docs[c] for c in docs.columns))
+    s, h, t, slot, own_s, own_h, own_t = unused(docs, "at_source", "at_h", "at_tie", "at_slot", "own_source", "own_h", "own_tie")
+    kept = plan if whole else plan.where("in_mix")
+    places = written(kept.select(F.col("source").alias(s), F.col("h").alias(h), F.col("tie").alias(t), F.col("slot").alias(slot)).distinct(), "places")
+    _, key_h, key_tie = place_key()
+    keyed = docs.withColumns({own_s: source_of(), own_h: key_h, own_t: key_tie})
+    joined = keyed.join(places, (F.col(own_s) == F.col(s)) & (F.col(own_h) == F.col(h)) & F.col(own_t).eqNullSafe(F.col(t)))
+    return joined.orderBy(slot, own_h, own_t).select(*docs.columns)
 
 
 def op5_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
