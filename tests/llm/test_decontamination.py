@@ -61,3 +61,34 @@ def test_query_equals_sql(spark, sf_dir):
     cols = ", ".join(df.columns)
     want = sorted(con.execute(f"SELECT {cols} FROM ({D.OP2_SQL})").fetchall())
     assert got == want and any(r[-1] for r in got)
+
+
+def test_only_hit_rows_go_and_names_may_clash(spark):
+    items = spark.createDataFrame([(1, "one two three four five six seven eight nine ten")], "item_id long, text string")
+    bad = "x one two three four five six seven eight nine ten y"
+    rows = [(None, bad, 1, 1), (None, "clean", 2, 2), (None, None, 3, 3), (5, bad, 4, 4), (5, "clean too", 5, 5), (6, "", 6, 6)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, bad_id int, _bad int")
+    got = D.clean_only(df, items)
+    assert got.columns == df.columns
+    assert sorted((tuple(r) for r in got.collect()), key=str) == sorted((r for r in rows if r[1] != bad), key=str)
+
+
+@pytest.mark.parametrize("inline", [10**9, 0])
+def test_large_benchmark_both_ways(spark, inline):
+    """A benchmark of a hundred thousand shingles, whose items are partly in the documents."""
+    rng = random.Random(8)
+    word = lambda: f"w{rng.randrange(3000)}"
+    items = [(i, " ".join(word() for _ in range(rng.choice((9, 10, 40, 60))))) for i in range(4000)]
+    docs, want = [], {}
+    for d in range(400):
+        parts, ids = [], set()
+        for _ in range(rng.randrange(4)):
+            i, t = rng.choice(items)
+            parts += [" ".join(word() for _ in range(30)), t]
+            ids.add(i)
+        docs.append((d, " ".join(parts)))
+        want[d] = ids
+    a = spark.createDataFrame(docs, "doc_id long, text string")
+    b = spark.createDataFrame(items, "item_id long, text string")
+    assert D.shingles_of(D.windows_of(b)).select("h").distinct().count() > 80_000
+    assert {r.doc_id: set(map(int, r.item_ids)) for r in D.contamination(a, b, inline=inline).collect()} == want

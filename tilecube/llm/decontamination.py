@@ -7,11 +7,13 @@ windows with a shingle that occurs nowhere are left out, and only the rarest shi
 looked up in the documents. A match gives the one place where the window would start; places before the text or too near its
 end are dropped (the positional and length bounds), and the words there are compared.
 
-Only DataFrame operations. Texts aren't shuffled: candidates are found and compared within the row. The lookup is a
-literal set while the benchmark has at most `inline` shingles; a larger one is joined instead, and gives the same rows.
+Only DataFrame operations, and one pass over the texts. Every place of a text gets its shingles' hashes, which meet the benchmark's shingles in the
+same task, as these are broadcast; only places that match go on, each with the few words that a window over it may
+take. Frequencies, prefixes and comparisons work on these. A benchmark with more than `inline` distinct shingles isn't broadcast: the words of the texts are
+written once, places are dealt by hash to meet the shingles, and those that match fetch their words. Both ways give the same rows.
 
 Defined results: null text has no words; items without an id or a word have no window; rows with equal ids
-are documents of their own; other columns aren't read; an empty table on either side gives no hits.
+are documents of their own; other columns aren't read (`clean_only` hands them on); an empty table on either side gives no hits.
 """
 
 from __future__ import annotations
@@ -19,10 +21,13 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tilecube.llm.common import table, written
+from tilecube.llm.common import dropped, table, unused, written
 
 WINDOW, SHINGLE = 10, 5
-INLINE = 50_000
+#: A shingle takes some 32 bytes of a broadcast, so 64 MB at most.
+INLINE = 2_000_000
+#: Stands for a hash in the one row that each document has besides those of its matches.
+DOCUMENT = 0
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 #: Fixed value: what a word is, once A-Z are lower case.
 WORD = r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
@@ -43,80 +48,86 @@ def windows_of(items: DataFrame, window: int = WINDOW) -> DataFrame:
 
 
 def shingles_of(windows: DataFrame, shingle: int = SHINGLE) -> DataFrame:
-    """(words, first, k, at, h) of each distinct window: every shingle with its first word, size, place and hash."""
+    """(words, k, at, h) of each distinct window: every shingle's size, place and hash."""
     k = F.least(F.lit(shingle), F.size("words"))
     one = windows.select("words").distinct().withColumn("k", k)
-    at = F.posexplode(F.transform(F.sequence(F.lit(1), F.size("words") - F.col("k") + 1), lambda i: F.struct(F.element_at("words", i).alias("first"), F.xxhash64(F.slice("words", i, F.col("k"))).alias("h"))))
-    return one.select("words", "k", at.alias("at", "s")).select("words", "k", "at", "s.first", "s.h")
+    at = F.posexplode(F.transform(F.sequence(F.lit(1), F.size("words") - F.col("k") + 1), lambda i: F.xxhash64(F.slice("words", i, F.col("k")))))
+    return one.select("words", "k", at.alias("at", "h"))
 
 
-def occurring(ws: Column, by_size: dict[int, tuple[set[str], set[int]] | None], left: int, window: int) -> Column:
-    """Structs (pos, h, from, around) of shingle places in a document.
+def place_hashes(ws: Column, sizes: list[int]) -> Column:
+    """One array: DOCUMENT, then for each size in turn the hashes of the shingles from each word on."""
 
-    by_size: for each shingle size the first words and hashes looked for, or None for all places. `around` holds
-    the words that a window over this place may take.
-    """
+    def of_size(k: int) -> Column:
+        every = F.transform(F.sequence(F.lit(0), F.size(ws) - k), lambda i: F.xxhash64(*(F.get(ws, i + j) for j in range(k))))
+        return F.when(F.size(ws) >= k, every).otherwise(F.array().cast("array<bigint>"))
 
-    def places(k: int, sets: tuple[set[str], set[int]] | None) -> Column:
-        def place(w: Column, i: Column) -> Column:
-            h = F.xxhash64(F.slice(ws, i + 1, F.lit(k)))
-            begin = F.greatest(i - left, F.lit(0))
-            found = F.struct(i.alias("pos"), h.alias("h"), begin.alias("from"), F.slice(ws, begin + 1, F.lit(window + left)).alias("around"))
-            wanted = i + k <= F.size(ws)
-            if sets is not None:
-                wanted = w.isin(*sets[0]) & wanted & h.isin(*sets[1])
-            return F.when(wanted, found)
+    return F.concat(F.array(F.lit(DOCUMENT).cast("bigint")), *(of_size(k) for k in sizes))
 
-        return F.filter(F.transform(ws, place), lambda x: x.isNotNull())
 
-    return F.concat(*(places(k, sets) for k, sets in sorted(by_size.items())))
+def place_of(i: Column, n: Column, sizes: list[int]) -> Column:
+    """The word at which the shingle with number i of a text's array starts; -1 for its first entry."""
+    pos, before = F.lit(-1), F.lit(1)
+    for k in sizes:
+        many = F.greatest(n - (k - 1), F.lit(0))
+        pos = F.when((i >= before) & (i < before + many), i - before).otherwise(pos)
+        before = before + many
+    return pos.cast("int")
 
 
-def sets_by_size(rows: list) -> dict[int, tuple[set[str], set[int]]]:
-    out: dict[int, tuple[set[str], set[int]]] = {}
-    for r in rows:
-        firsts, hashes = out.setdefault(r["k"], (set(), set()))
-        firsts.add(r["first"])
-        hashes.add(r["h"])
-    return out
+def found_places(docs: DataFrame, looked_for: DataFrame, sizes: list[int], left: int, window: int, broadcast: bool) -> DataFrame:
+    """(row, doc_id, n_words, pos, h, from, around): a row for each document (pos -1), and one for each place with a shingle looked for.
+
+    `around` holds the words from `from` on that a window over the place may take.
+    """
+    texts = docs.select("doc_id", words(F.col("text")).alias("w"))
+    # The row's number in the same step keeps filters on the array from being worked out a second time below it.
+    spelled = texts.select(F.monotonically_increasing_id().alias("row"), "doc_id", "w", place_hashes(F.col("w"), sizes).alias("hs"))
+    wanted = looked_for.select("h").union(docs.sparkSession.range(1).select(F.lit(DOCUMENT).cast("bigint").alias("h"))).distinct()
+    if broadcast:
+        each = spelled.select("row", "doc_id", "w", F.posexplode("hs").alias("i", "h"))
+        met = each.join(F.broadcast(wanted), "h")
+    else:
+        known = written(spelled, "words")
+        each = known.select("row", F.posexplode("hs").alias("i", "h"))
+        met = each.join(wanted, "h", "left_semi").join(known.select("row", "doc_id", "w"), "row")
+    n = F.size("w")
+    placed = met.select("row", "doc_id", "w", "h", n.alias("n"), place_of(F.col("i"), n, sizes).alias("pos")).where((F.col("pos") < 0) | (F.col("h") != DOCUMENT))
+    first = F.greatest(F.col("pos") - left, F.lit(0))
+    of_place = F.col("pos") >= 0
+    return placed.select(
+        "row", F.when(~of_place, F.col("doc_id")).alias("doc_id"), F.when(~of_place, F.col("n")).cast("long").alias("n_words"), "pos", "h",
+        F.when(of_place, first).alias("from"), F.when(of_place, F.slice("w", first + 1, F.lit(window + left))).alias("around"),
+    )
 
 
 def match_windows(docs: DataFrame, items: DataFrame, window: int = WINDOW, shingle: int = SHINGLE, inline: int = INLINE) -> DataFrame:
     """(row, doc_id, n_words, hits) for each document; hits: structs (start, size, items) of window occurrences, or an empty list."""
     windows = written(windows_of(items, window), "windows")
     shingles = written(shingles_of(windows, shingle), "shingles")
-    looked_for = shingles.select("k", "first", "h").distinct()
-    small = looked_for.limit(inline + 1).count() <= inline
-    sizes = [r["k"] for r in shingles.select("k").distinct().collect()]  # at most `shingle` of them
+    looked_for = written(shingles.select("h").distinct(), "lookup")
+    small = looked_for.count() <= inline
+    sizes = sorted(r["k"] for r in shingles.select("k").distinct().collect())  # at most `shingle` of them
     left = max(window - shingle, 0)
-    texts = docs.select("doc_id", words(F.col("text")).alias("w"))
-    if not sizes:
-        none = F.array().cast("array<struct<start:int,size:int,items:array<string>>>")
-        return texts.select(F.monotonically_increasing_id().alias("row"), "doc_id", F.size("w").cast("long").alias("n_words"), none.alias("hits"))
-    by_size = sets_by_size(looked_for.collect()) if small else dict.fromkeys(sizes)
-    found = texts.select(F.explode(F.array_distinct(F.transform(occurring(F.col("w"), by_size, left, window), lambda x: x["h"]))).alias("h"))
-    if not small:
-        found = found.join(looked_for.select("h").distinct(), "h", "left_semi")
-    frequency = written(found.groupBy("h").agg(F.count("*").alias("df")), "frequency")
+    found = written(found_places(docs, looked_for, sizes, left, window, small), "places")
+    places = found.where("pos >= 0")
+    # A document counts once for each of its shingles, whatever its number of places.
+    frequency = written(places.select("row", "h").distinct().groupBy("h").agg(F.count("*").alias("df")), "frequency")
     # Windows of which every shingle occurs, each with its rarest.
-    rated = shingles.join(frequency, "h", "left").groupBy("words").agg(F.bool_and(F.col("df").isNotNull()).alias("all"), F.min(F.struct("df", "at", "h", "k", "first")).alias("p")).where("all")
+    rated = shingles.join(frequency, "h", "left").groupBy("words").agg(F.bool_and(F.col("df").isNotNull()).alias("all"), F.min(F.struct("df", "at", "h")).alias("p")).where("all")
     whose = windows.groupBy("words").agg(F.collect_set("item_id").alias("items"))
-    prefixes = written(rated.join(whose, "words").select(F.col("p.h").alias("h"), F.col("p.at").alias("at"), F.col("p.k").alias("k"), F.col("p.first").alias("first"), "words", "items"), "prefixes")
-    chosen = prefixes.select("k", "first", "h").distinct()
-    by_size = (sets_by_size(chosen.collect()) or {shingle: ({""}, {0})}) if small else dict.fromkeys(sizes)
-    base = texts.select(F.monotonically_increasing_id().alias("row"), "doc_id", F.size("w").cast("long").alias("n_words"), occurring(F.col("w"), by_size, left, window).alias("places"))
-    each = base.select("row", "doc_id", "n_words", F.explode_outer("places").alias("x"))
-    wanted = prefixes.select(F.col("h").alias("wh"), "at", "words", "items")
-    # Inline, the windows are as few as the literal set; otherwise Spark chooses how to join.
-    pairs = each.join(F.broadcast(wanted) if small else wanted, F.col("x.h") == F.col("wh"), "left")
-    start, size = F.col("x.pos") - F.col("at"), F.size("words")
-    same = (start >= 0) & (start + size <= F.col("n_words")) & (F.slice("x.around", start - F.col("x.from") + 1, size) == F.col("words"))
-    hit = F.when(same, F.struct(start.cast("int").alias("start"), size.cast("int").alias("size"), "items"))
-    return pairs.select("row", "doc_id", "n_words", hit.alias("hit")).groupBy("row", "doc_id", "n_words").agg(F.collect_set("hit").alias("hits"))
+    prefixes = written(rated.join(whose, "words").select(F.col("p.h").alias("h"), F.col("p.at").alias("at"), "words", "items"), "prefixes")
+    dropped(frequency, looked_for, shingles, windows)
+    pairs = places.select("row", "pos", "h", "from", "around").join(prefixes, "h")
+    start, size = F.col("pos") - F.col("at"), F.size("words")
+    same = (start >= 0) & (F.slice("around", F.greatest(start - F.col("from"), F.lit(0)) + 1, size) == F.col("words"))
+    hits = pairs.where(same).select("row", F.struct(start.cast("int").alias("start"), size.cast("int").alias("size"), "items").alias("hit")).groupBy("row").agg(F.collect_set("hit").alias("hits"))
+    none = F.array().cast("array<struct<start:int,size:int,items:array<string>>>")
+    return found.where("pos < 0").select("row", "doc_id", "n_words").join(hits, "row", "left").withColumn("hits", F.coalesce("hits", none))
 
 
 def contamination(docs: DataFrame, items: DataFrame, **options) -> DataFrame:
-    """(doc_id, n_words, n_hit, n_items, item_ids, contaminated) for each row."""
+    """(doc_id, n_words, n_hit, n_items, item_ids, contaminated) for each row; doc_id may be of any type."""
     got = match_windows(docs, items, **options)
     places = F.flatten(F.transform("hits", lambda x: F.sequence(x["start"], x["start"] + x["size"] - 1)))
     ids = F.array_sort(F.array_distinct(F.flatten(F.transform("hits", lambda x: x["items"]))))
@@ -126,9 +137,13 @@ def contamination(docs: DataFrame, items: DataFrame, **options) -> DataFrame:
 
 
 def clean_only(docs: DataFrame, items: DataFrame, **options) -> DataFrame:
-    """The documents without a hit, with all their columns."""
-    bad = contamination(docs, items, **options).where("contaminated").select(F.col("doc_id").alias("_bad")).distinct()
-    return docs.join(bad, docs["doc_id"].eqNullSafe(F.col("_bad")), "left_anti")
+    """The documents without a hit, with all their columns. Of rows with the same id, or none, only those whose own text is hit go."""
+    bad_id, bad_text, own_text = unused(docs, "bad_id", "bad_text", "own_text")
+    text_hash = F.xxhash64("text")
+    keyed = docs.select(F.struct("doc_id", text_hash.alias("t")).alias("doc_id"), "text")
+    bad = contamination(keyed, items, **options).where("contaminated").select(F.col("doc_id.doc_id").alias(bad_id), F.col("doc_id.t").alias(bad_text)).distinct()
+    rows = docs.withColumn(own_text, text_hash)
+    return rows.join(bad, rows["doc_id"].eqNullSafe(F.col(bad_id)) & (F.col(own_text) == F.col(bad_text)), "left_anti").select(*docs.columns)
 
 
 def op2_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
