@@ -144,3 +144,54 @@ def test_requests(spark, small):
     assert [d.state for d in done] == ["done"] and spark.read.parquet(done[0].result_path).first().n_cnt == 8 * 144
     assert service.run_pending(spark, path, ix).count() == 1
     assert service.place(feeds.gazetteer(spark, SF), "world") == Rect(204, 96, 228, 120)
+
+
+def test_a_period_is_spread_over_files(spark):
+    """A year of many tiles: no file, hence no task, holds more than about the set number of values."""
+    arrays = spark.range(400).selectExpr("'d' AS dataset", "make_date(2012, 1 + CAST(id % 4 AS INT), 1 + CAST(id % 7 AS INT)) AS day", "CAST(id div 28 % 6 AS INT) AS h", "CAST(id div 168 AS INT) AS v", "24 AS res", "transform(sequence(0, 575), p -> CAST(p * 7 + id AS BIGINT)) AS vals").dropDuplicates(["day", "h", "v"])
+    path = shared_dir(spark, "ix")
+    ix = index.bulk_load_arrays(arrays, path, dt.date(2013, 1, 1), 24, 4, 64)
+    index.save(index.Index(ix.values.where("level = 'year'"), ix.nodes.where("level = 'year'"), ix.catalog.where("level = 'year'"), 24, 4, 64), f"{path}-cut", file_values=20_000, file_nodes=2000)
+    cut = index.load(spark, f"{path}-cut", 24, 4, 64)
+    for df, most, size in ((cut.values, 20_000, F.sum(F.size("vals"))), (cut.nodes, 2000, F.count("*"))):
+        per_file = [r.n for r in df.groupBy(F.input_file_name().alias("f"), "period").agg(size.alias("n")).collect()]
+        assert len(per_file) > 1 and max(per_file) < 2.5 * most
+    whole = ix.values.where("level = 'year'").select("h", "v", "start", "vals")
+    assert sorted(map(str, whole.collect())) == sorted(map(str, cut.values.select("h", "v", "start", "vals").collect()))
+    assert {r.n for r in ix.values.groupBy("level").agg(F.max(F.col("end") - F.col("start")).alias("n")).collect()} == {64, 16, 1}
+    total = query.aggregate(cut, "d", Rect(0, 0, 100, 100), DateRange(dt.date(2012, 1, 1), dt.date(2012, 12, 31))).first()
+    assert total.n_cnt == arrays.count() * 576 and query.explain(cut, "d", Rect(0, 0, 100, 100), DateRange(dt.date(2012, 1, 1), dt.date(2012, 12, 31)))["partitions"] == 1
+
+
+def test_blocks_are_met_by_number(spark, small):
+    _, _, ix = small
+    df = query.select(ix, "ord", Rect(21 * 12 + 3, 6 * 12 + 3, 21 * 12 + 4, 6 * 12 + 4), DateRange(dt.date(2012, 12, 25), dt.date(2013, 2, 2)))
+    text = df._jdf.queryExecution().executedPlan().toString()
+    join = next(x for x in text.split("\n") if "Join [level" in x)
+    assert "block_id" in join and "NestedLoop" not in text and "Cartesian" not in text
+    got = query.opened(ix, "ord", Rect(21 * 12 + 3, 6 * 12 + 3, 21 * 12 + 4, 6 * 12 + 4), DateRange(dt.date(2012, 12, 25), dt.date(2013, 2, 2))).first()
+    assert got.partitions == 10 and got.values_matching == 40 and got.values_read == 9 * 64 + 31 * 16
+
+
+def test_whole_tiles_pass_without_runs(spark, small):
+    r, _, ix = small
+    box, dates = Rect(21 * 12, 6 * 12, 22 * 12, 7 * 12), DateRange(dt.date(2012, 12, 25), dt.date(2013, 2, 2))
+    df = query.fetch_all(ix, query.plan(ix, "ord", box, dates))
+    assert "block_id" not in next(x for x in df._jdf.queryExecution().executedPlan().toString().split("\n") if "Join" in x)
+    assert query.select(ix, "ord", box, dates).count() == baseline.brute_select(r, "ord", box, dates, 12).count()
+
+
+def test_without_aggregates(spark, small):
+    r, _, _ = small
+    path = shared_dir(spark, "ix")
+    index.save(index.build_daily(r.where("day < DATE'2012-12-24'"), 12, 4, 64, aggregates=False), path)
+    ix = index.load(spark, path, 12, 4, 64, aggregates=False)
+    box, dates = Rect(21 * 12 + 1, 6 * 12 + 2, 21 * 12 + 7, 6 * 12 + 9), DateRange(dt.date(2012, 12, 20), dt.date(2012, 12, 23))
+    assert plain(query.aggregate(ix, "ord", box, dates).first()) == plain(baseline.brute_aggregate(r, "ord", box, dates, 12).first())
+
+
+def test_late_days_mark_periods(spark, small):
+    _, _, ix = small
+    late = spark.createDataFrame([("ord", dt.date(2013, 1, 7), 21, 6), ("ord", dt.date(2013, 2, 2), 21, 6), ("ord", dt.date(2013, 1, 9), 3, 3)], "dataset string, day date, h int, v int")
+    got = {(r.level, str(r.period)) for r in index.mark_dirty(ix.catalog, late).where("dirty").collect()}
+    assert got == {("day", "2013-01-07"), ("month", "2013-01-01"), ("day", "2013-02-02")}

@@ -8,7 +8,7 @@ are left out, and a node with more cells than the capacity is split.
 from __future__ import annotations
 
 from dataclasses import dataclass
-from functools import lru_cache
+from functools import cached_property, lru_cache
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
@@ -80,6 +80,38 @@ class StockTree:
     def depth(self) -> int:
         return int(self.level[-1])
 
+    @cached_property
+    def leaf_rows(self) -> np.ndarray:
+        """Rows of the leaves in the order of their positions."""
+        leaf = np.flatnonzero(self.leaf)
+        return leaf[np.argsort(self.start[leaf], kind="stable")]
+
+    @cached_property
+    def upward(self) -> list[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+        """For each depth from the lowest: its inner nodes, all nodes of the next depth, and where each one's children begin there."""
+        out = []
+        for depth in range(self.depth - 1, -1, -1):
+            inner, kids = np.flatnonzero((self.level == depth) & ~self.leaf), np.flatnonzero(self.level == depth + 1)
+            out.append((inner, kids, np.flatnonzero(np.append(True, np.diff(self.ids[kids] >> 2) != 0))))
+        return out
+
+    def totals(self, z: np.ndarray, valid: np.ndarray) -> dict[str, np.ndarray]:
+        """Sum, minimum, maximum, count and sum of squares of every node, from values in Z-order: leaves first, then depth by depth.
+
+        A row is a tile; a single tile may be given without the outer axis.
+        """
+        n, low, high = len(self.ids), np.iinfo(np.int64).min, np.iinfo(np.int64).max
+        zero = np.where(valid, z, 0)
+        parts = {"n_sum": (np.add, zero), "n_min": (np.minimum, np.where(valid, z, high)), "n_max": (np.maximum, np.where(valid, z, low)), "n_cnt": (np.add, valid.astype(np.int64)), "n_sumsq": (np.add, zero.astype(float) ** 2)}
+        out = {}
+        for name, (f, values) in parts.items():
+            got = np.zeros((*values.shape[:-1], n), values.dtype)
+            got[..., self.leaf_rows] = f.reduceat(values, self.start[self.leaf_rows], axis=-1)
+            for inner, kids, first in self.upward:
+                got[..., inner] = f.reduceat(got[..., kids], first, axis=-1)
+            out[name] = got
+        return out
+
     def at(self, node: np.ndarray) -> np.ndarray:
         """Rows of nodes; ids are sorted within and across levels."""
         return np.searchsorted(self.ids, node)

@@ -22,13 +22,22 @@ def get_spark(app: str = "tilecube", conf: dict[str, str] | None = None) -> Spar
 
 
 def shared_dir(spark: SparkSession, label: str) -> str:
-    """A new name below spark.checkpoint.dir; where that is unset (local tests), below a temporary folder."""
+    """A new name below spark.checkpoint.dir; where that is unset and all runs in one process (local tests), below a temporary folder."""
     base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not base:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
         base = tempfile.mkdtemp(prefix="tilecube-")
         spark.sparkContext.setCheckpointDir(base)
     return f"{base.rstrip('/')}/{label}-{uuid.uuid4().hex}"
 
 
+def written(df: DataFrame, label: str) -> DataFrame:
+    """Cuts lineage: the rows as a Parquet table in the shared folder, read again."""
+    path = shared_dir(df.sparkSession, label)
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
 def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")

@@ -12,7 +12,7 @@ from tilecube.session import shared_dir
 from tilecube.sources import feeds
 
 RES, CAP, BLOCK = 12, 4, 64
-_paths: dict[tuple[str, str, str], str] = {}
+_made: dict[tuple[str, str, str], index.Index] = {}
 SHIP_ASOF = dt.date(2001, 11, 5)
 MAKERS = {"ord": feeds.ord1, "ord4": feeds.ord4, "ship_qty": feeds.ship}
 
@@ -20,10 +20,9 @@ MAKERS = {"ord": feeds.ord1, "ord4": feeds.ord4, "ship_qty": feeds.ship}
 def of(spark: SparkSession, sf_dir: str, dataset: str) -> index.Index:
     """The three-layer index of a feed. The dense feeds' last day is partial, so it is the day of asking."""
     key = (spark.sparkContext.applicationId, sf_dir, dataset)
-    if key not in _paths:
+    if key not in _made:
         readings = MAKERS[dataset](spark, sf_dir)
         asof = SHIP_ASOF if dataset == "ship_qty" else readings.agg(F.max("day")).first()[0]
         path = shared_dir(spark, f"index-{dataset}")
-        index.bulk_load(readings, path, asof, RES, CAP, BLOCK, by=("dataset", "level"))
-        _paths[key] = path
-    return index.load(spark, _paths[key], RES, CAP, BLOCK)
+        _made[key] = index.bulk_load(readings, path, asof, RES, CAP, BLOCK, by=("dataset", "level"))
+    return _made[key]

@@ -251,9 +251,37 @@ def cost_partitions_opened(spark, sf_dir):
 def cost_values_read(spark, sf_dir):
     ix = built.of(spark, sf_dir, "ord")
     p = query.plan(ix, "ord", BOX, CITY)
-    got = query.fetch(ix, p, p.runs)
+    got = query.fetch(ix, p, p.runs).select(F.size("vals").cast("bigint").alias("n"), F.size(F.filter("vals", lambda v: v.isNotNull())).cast("bigint").alias("good"))
     naive = feeds.ord1(spark, sf_dir).where(F.col("day").between(CITY.d0, CITY.d1)).agg(F.count("*").alias("values_read_naive"))
-    return got.agg(F.count("value").alias("values_returned"), F.count("*").alias("values_read_index")).crossJoin(naive)  # one row each
+    return got.agg(F.sum("good").alias("values_returned"), F.sum("n").alias("values_read_index")).crossJoin(naive)  # one row each
+
+
+_OPENED = [("city", "ord", BOX, CITY), ("point", "ord", Rect(GX + 5, GY + 7, GX + 6, GY + 8), CITY), ("quarter", "ord", BOX, DateRange(day("2012-12-25"), day("2013-02-05")))]
+
+
+def _opened_sql(name, box, dates):
+    inside = f"x >= {box.x0 - GX} AND x < {box.x1 - GX} AND y >= {box.y0 - GY} AND y < {box.y1 - GY}"
+    return f"""SELECT '{name}' AS asked, level, period, pos // size AS block, count(*) AS matching FROM lk, (per JOIN sizes USING (level)) AS per WHERE {inside} AND first >= DATE '{dates.d0}' AND last <= DATE '{dates.d1}'
+ AND NOT EXISTS (SELECT 1 FROM per q WHERE q.last > per.last - 1 AND q.first <= per.first AND q.level <> per.level AND q.n > per.n AND q.first >= DATE '{dates.d0}' AND q.last <= DATE '{dates.d1}') GROUP BY ALL"""
+
+
+@workload("cost_blocks_read", f"""WITH {T.ORD1}, {T.lookup(12, 4)}, e AS (SELECT max(day) AS upto FROM ord1), sizes(level, size) AS (VALUES ('day', 64), ('month', 16), ('year', 1)),
+ per AS (SELECT 'day' AS level, day AS period, day AS first, day AS last, 1 AS n FROM (SELECT DISTINCT day FROM ord1)
+  UNION ALL SELECT 'month', CAST(date_trunc('month', day) AS DATE), CAST(date_trunc('month', day) AS DATE), last_day(day), CAST(count(DISTINCT day) AS INTEGER) FROM ord1, e WHERE last_day(day) < upto GROUP BY ALL
+  UNION ALL SELECT 'year', CAST(date_trunc('year', day) AS DATE), CAST(date_trunc('year', day) AS DATE), CAST(date_trunc('year', day) + INTERVAL 1 YEAR - INTERVAL 1 DAY AS DATE), CAST(count(DISTINCT day) AS INTEGER) FROM ord1, e
+   WHERE CAST(date_trunc('year', day) + INTERVAL 1 YEAR - INTERVAL 1 DAY AS DATE) < upto GROUP BY ALL),
+ hit AS ({" UNION ALL ".join(_opened_sql(n, r, t) for n, _, r, t in _OPENED)}),
+ asks(asked) AS (VALUES {", ".join(f"('{n}')" for n, *_ in _OPENED)}),
+ full_hit AS (SELECT asked, h.level, h.period, block, matching * per.n AS matching, least(size, 144 - block * size) * per.n AS read FROM hit h JOIN sizes USING (level) JOIN per ON per.level = h.level AND per.period = h.period)
+ SELECT asked, count(DISTINCT (level, period)) AS partitions, count(block) AS blocks, CAST(coalesce(sum(read), 0) AS BIGINT) AS values_read, CAST(coalesce(sum(matching), 0) AS BIGINT) AS values_matching
+ FROM (SELECT a.asked, f.level, f.period, f.block, f.matching, f.read FROM asks a LEFT JOIN full_hit f USING (asked)) GROUP BY asked""")
+def cost_blocks_read(spark, sf_dir):
+    """What selections open and what of it they use: values are stored in blocks, so more is read than is returned."""
+    out = None
+    for name, dataset, rect, dates in _OPENED:
+        one = query.opened(built.of(spark, sf_dir, dataset), dataset, rect, dates).withColumn("asked", F.lit(name))
+        out = one if out is None else out.unionByName(one)
+    return out
 
 
 @workload("cost_nodes_visited", f"""{_COVER}, f AS (SELECT count(*) FILTER (k = n AND NOT coalesce(up, false)) AS full_nodes, count(*) FILTER (is_leaf AND k > 0 AND k < n) AS part_leaves,
@@ -278,6 +306,6 @@ def portal_cost(spark, sf_dir):
 def merge_associative(spark, sf_dir):
     """Years merged from months equal years merged from days."""
     ix = built.of(spark, sf_dir, "ship_qty")
-    direct = index.merge_values(ix.values.where("level = 'day' AND period < DATE'2001-01-01'"), "year").select("period", "h", "v", "block_id", F.col("vals").alias("direct"))
+    direct = index.merge_values(ix.values.where("level = 'day' AND period < DATE'2001-01-01'"), "year", built.BLOCK).select("period", "h", "v", "block_id", F.col("vals").alias("direct"))
     both = ix.values.where("level = 'year'").join(direct, ["period", "h", "v", "block_id"], "full")
     return both.groupBy("period", "h", "v").agg(F.bool_and(F.coalesce(F.col("vals") == F.col("direct"), F.lit(False))).alias("same"))
