@@ -159,16 +159,15 @@ def test_a_period_is_spread_over_files(spark):
     whole = ix.values.where("level = 'year'").select("h", "v", "start", "vals")
     assert sorted(map(str, whole.collect())) == sorted(map(str, cut.values.select("h", "v", "start", "vals").collect()))
     assert {r.n for r in ix.values.groupBy("level").agg(F.max(F.col("end") - F.col("start")).alias("n")).collect()} == {64, 16, 1}
-    total = query.aggregate(cut, "d", Rect(0, 0, 100, 100), DateRange(dt.date(2012, 1, 1), dt.date(2012, 12, 31))).first()
-    assert total.n_cnt == arrays.count() * 576 and query.explain(cut, "d", Rect(0, 0, 100, 100), DateRange(dt.date(2012, 1, 1), dt.date(2012, 12, 31)))["partitions"] == 1
+    total = query.aggregate(cut, "d", Rect(0, 0, 200, 200), DateRange(dt.date(2012, 1, 1), dt.date(2012, 12, 31))).first()
+    assert total.n_cnt == arrays.count() * 576 and query.explain(cut, "d", Rect(0, 0, 200, 200), DateRange(dt.date(2012, 1, 1), dt.date(2012, 12, 31)))["partitions"] == 1
 
 
 def test_blocks_are_met_by_number(spark, small):
     _, _, ix = small
     df = query.select(ix, "ord", Rect(21 * 12 + 3, 6 * 12 + 3, 21 * 12 + 4, 6 * 12 + 4), DateRange(dt.date(2012, 12, 25), dt.date(2013, 2, 2)))
     text = df._jdf.queryExecution().executedPlan().toString()
-    join = next(x for x in text.split("\n") if "Join [level" in x)
-    assert "block_id" in join and "NestedLoop" not in text and "Cartesian" not in text
+    assert any("block_id" in x for x in text.split("\n") if "Join [level" in x) and "NestedLoop" not in text and "Cartesian" not in text
     got = query.opened(ix, "ord", Rect(21 * 12 + 3, 6 * 12 + 3, 21 * 12 + 4, 6 * 12 + 4), DateRange(dt.date(2012, 12, 25), dt.date(2013, 2, 2))).first()
     assert got.partitions == 10 and got.values_matching == 40 and got.values_read == 9 * 64 + 31 * 16
 

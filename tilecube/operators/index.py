@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tilecube.model import LEVELS, TILE_KEY
+from tilecube.model import ARRAYS, LEVELS, TILE_KEY
 from tilecube.plans import stock
 from tilecube.plans.covers import period_end
 from tilecube.session import written
@@ -303,6 +303,25 @@ def rebuild(spark: SparkSession, path: str, days: list[dt.date], asof: dt.date,
         below = level
 
 
+def day_arrays(index: Index, dataset: str, d0: dt.date, d1: dt.date, tiles: list[tuple[int, int]] | None = None) -> DataFrame:
+    """Tiles of some days in array form, put together from the day layer's blocks: what pictures are drawn from."""
+    rows = index.values.where((F.col("dataset") == dataset) & (F.col("level") == "day") & F.col("period").between(F.lit(d0), F.lit(d1)))
+    if tiles is not None:
+        spark = index.spark
+        rows = rows.join(F.broadcast(spark.createDataFrame(sorted(set(tiles)), "h int, v int")), ["h", "v"], "left_semi")  # 648 rows at most
+    whole = rows.groupBy("dataset", F.col("period").alias("day"), "h", "v", "res").agg(F.array_sort(F.collect_list(F.struct("start", "vals"))).alias("b"))
+    joined = whole.select(*TILE_KEY, "res", F.flatten(F.transform("b", lambda e: e["vals"])).alias("vals"))
+    capacity = index.capacity
+
+    def run(batches):
+        for b in batches:
+            for i, res in enumerate(b.column("res").to_pylist()):
+                vals = b.column("vals")[i].values.take(pa.array(stock.get(res, capacity).lookup))
+                yield pa.record_batch([*(b.column(c).slice(i, 1) for c in (*TILE_KEY, "res")), pa.ListArray.from_arrays(pa.array([0, len(vals)], pa.int32()), vals)], [*TILE_KEY, "res", "vals"])
+
+    return joined.mapInArrow(run, ARRAYS)
+
+
 def tile_catalog(index: Index) -> DataFrame:
     """The tiles of the grid that have an index at all."""
     return index.catalog.select("dataset", "h", "v").distinct()

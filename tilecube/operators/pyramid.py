@@ -8,11 +8,14 @@ nothing is copied, and the result equals replication.
 
 from __future__ import annotations
 
+import datetime as dt
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from tilecube.model import Rect
-from tilecube.operators import images
+from tilecube.operators import images, query
+from tilecube.operators.index import Index
 
 KEY = ["i", "tx", "ty", "px", "py"]
 
@@ -38,8 +41,11 @@ def reading_hash(level: Column) -> Column:
     return F.pmod(F.xxhash64("dataset", "day", "h", "v", "x", "y", level), F.lit(1 << 31))
 
 
-def place(cells: DataFrame, res: int, rect: Rect, levels: int, tile_px: int, keep: list[float] | None = None, hashed=reading_hash) -> DataFrame:
-    """(i, tx, ty, px, py, value): a copy of each reading for each level that keeps it. The filter comes before any shuffle."""
+def place(cells: DataFrame, res: int, rect: Rect, levels: int, tile_px: int, keep: list[float] | None = None, hashed=reading_hash, footprint: bool = False) -> DataFrame:
+    """(i, tx, ty, px, py, value): a copy of each reading for each level that keeps it. The filter comes before any shuffle.
+
+    With `footprint` a reading has its ground size: it goes to every pixel that it overlaps, and so to every image at whose border it lies.
+    """
     s = side(rect)
     gx, gy = F.col("h") * res + F.col("x") - rect.x0, F.col("v") * res + F.col("y") - rect.y0
     rows = cells.where(F.col("value").isNotNull()).withColumn("gx", gx).withColumn("gy", gy).where(f"gx >= 0 AND gx < {rect.x1 - rect.x0} AND gy >= 0 AND gy < {rect.y1 - rect.y0}")
@@ -48,8 +54,9 @@ def place(cells: DataFrame, res: int, rect: Rect, levels: int, tile_px: int, kee
         limit = F.element_at(F.array(*(F.lit(int(r * (1 << 31))) .cast("bigint") for r in keep)), F.col("i") + 1)
         rows = rows.where(hashed(F.col("i")) < limit)
     for g, t, p in (("gx", "tx", "px"), ("gy", "ty", "py")):
-        whole = F.expr(f"CAST(({g} * CAST({tile_px} * shiftleft(1, i) AS BIGINT)) div {s} AS INT)")
-        rows = rows.withColumn(p, whole).withColumn(t, F.expr(f"CAST({p} div {tile_px} AS INT)")).withColumn(p, F.col(p) % tile_px)
+        size = f"CAST({tile_px} * shiftleft(1, i) AS BIGINT)"
+        first, last = (F.expr(f"CAST({e} div {s} AS INT)") for e in (f"({g} * {size})", f"(({g} + 1) * {size} - 1)"))
+        rows = rows.withColumn(p, F.explode(F.sequence(first, F.greatest(first, last))) if footprint else first).withColumn(t, F.expr(f"CAST({p} div {tile_px} AS INT)")).withColumn(p, F.col(p) % tile_px)
     return rows
 
 
@@ -71,15 +78,22 @@ def rollup(cells: DataFrame, res: int, rect: Rect, levels: int, tile_px: int) ->
     return out
 
 
-def build(cells: DataFrame, res: int, rect: Rect, levels: int, tile_px: int = 256, method: str = "adaptive", alpha0: float = 1.0, points: int | None = None) -> DataFrame:
+def build(cells: DataFrame, res: int, rect: Rect, levels: int, tile_px: int = 256, method: str = "adaptive", alpha0: float = 1.0, points: int | None = None, footprint: bool = False) -> DataFrame:
     if method == "rollup":
+        if footprint:
+            raise ValueError("sums of four pixels can't tell what straddles them")
         return rollup(cells, res, rect, levels, tile_px)
     keep = None
     if method == "adaptive":
         keep = rates(estimate_points(rect) if points is None else points, levels, tile_px, alpha0)
     elif method != "replicate":
         raise ValueError("method must be replicate, adaptive or rollup")
-    return plot(place(cells, res, rect, levels, tile_px, keep))
+    return plot(place(cells, res, rect, levels, tile_px, keep, footprint=footprint))
+
+
+def build_day(index: Index, dataset: str, day: dt.date, rect: Rect, levels: int, tile_px: int = 256, method: str = "adaptive", alpha0: float = 1.0, footprint: bool = False) -> DataFrame:
+    """The pyramid of one day: a selection through the index, partition, plot."""
+    return build(query.snapshot(index, dataset, rect, day), index.res, rect, levels, tile_px, method, alpha0, footprint=footprint)
 
 
 def write(pyramid: DataFrame, vmin: float, vmax: float, tile_px: int) -> DataFrame:
