@@ -115,11 +115,25 @@ def test_source_pushes_ranges(spark, small):
     assert df.where("gx < 0").count() == 0
 
 
+def test_source_deals_tiles_to_tasks(spark, monkeypatch):
+    ix = built.of(spark, SF, "ord4")
+    path = shared_dir(spark, "ix")
+    index.save(ix, path)
+    datasource.register(spark)
+    df = spark.read.format("tilecube").options(path=path, dataset="ord4", res=12, capacity=4).load()
+    reader = datasource.TilecubeReader({"path": path, "dataset": "ord4", "res": "12", "capacity": "4"})
+    monkeypatch.setattr(datasource, "TILES", 2)
+    parts = reader.partitions()
+    assert all(len(p.tiles) <= 2 for p in parts) and len(parts) > 1.5 * len({(p.level, p.period) for p in parts})
+    assert df.count() == feeds.ord4(spark, SF).count()
+
+
 def test_sql_functions(spark):
     register(spark)
     assert spark.sql("SELECT count(*) FROM quad_cover(12, 4, 2, 3, 9, 11) WHERE kind = 'node'").first()[0] == 6
     assert spark.sql("SELECT n_sum, n_cnt FROM tile_nodes(array(1L, 2L, NULL, 4L), 2, 4)").first() == (7, 3)
     assert spark.sql("SELECT tile_fill(array(1D, NULL, NULL, 4D), 2)").first()[0] == [1.0, 2.5, 2.5, 4.0]
+    assert spark.sql("SELECT tile_fill_land(array(1D, NULL, NULL, 4D), 2, array(false, true, false, false))").first()[0] == [1.0, None, 2.5, 4.0]
     assert spark.sql("SELECT tile_zorder(array(0L, 1L, 2L, 3L), 2)").first()[0] == [0, 1, 2, 3]
 
 

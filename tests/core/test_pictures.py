@@ -2,11 +2,12 @@ import datetime as dt
 import xml.etree.ElementTree as ET
 
 import numpy as np
+import pytest
 from pyspark.sql import functions as F
 
 from tilecube.model import Rect
-from tilecube.operators import images, pyramid, render, service
-from tilecube.sources import feeds
+from tilecube.operators import images, pyramid, recover, render, service
+from tilecube.sources import archive, feeds
 from tilecube.workloads.pictures import ORD4_PLANE, PART_PLANE, SHIP_PLANE
 
 SF = "/root/testdata/sf0.01"
@@ -66,3 +67,82 @@ def test_degenerate(spark):
     assert render.pixels(none, 48, PART_PLANE, 8, 8).count() == 0
     assert pyramid.rates(0, 2) == [1.0, 1.0] and pyramid.viewport(1, 0, 0, 600, 600, 256) == [(1, 0, 0), (1, 0, 1), (1, 1, 0), (1, 1, 1)]
     assert pyramid.estimate_points(Rect(0, 0, 3, 4), days=2, share=0.5) == 12
+
+
+def drawn(df):
+    return sorted((r.px, r.py, float(r.vsum), r.vcnt) for r in df.collect())
+
+
+def test_arrays_and_readings_draw_alike(spark):
+    cells = feeds.ord4(spark, SF).where("day = DATE'2013-12-29'")
+    arrays = archive.to_arrays(cells, 12).cache()
+    for rect in (ORD4_PLANE, Rect(17 * 12 + 3, 8 * 12 + 5, 18 * 12 + 9, 9 * 12 + 2), Rect(17 * 12, 8 * 12, 17 * 12 + 1, 8 * 12 + 1)):
+        for w, h in ((5, 7), (24, 24), (50, 31), (1, 90)):
+            for footprint in (True, False):
+                want = drawn(render.pixels(cells, 12, rect, w, h, footprint=footprint))
+                assert drawn(render.draw(arrays, 12, rect, w, h, footprint=footprint)) == want, (rect, w, h, footprint)
+    globe = render.Globe(-11.0, 9.0, -12.0, 13.0)
+    one = drawn(render.draw(arrays, 12, globe, 25, 40, footprint=False))
+    assert one == drawn(render.pixels_globe(cells, 12, globe, 25, 40)) and one
+    wide = render.draw(arrays, 12, globe, 250, 200)
+    assert wide.count() > 20 * len(one) and {(r.px, r.py) for r in wide.collect()} <= {(x, y) for x in range(250) for y in range(200)}
+
+
+def test_only_tiles_of_the_area_are_read(spark, tmp_path):
+    archive.write(archive.to_arrays(feeds.ord4(spark, SF), 12), str(tmp_path))
+    a = archive.read(spark, str(tmp_path))
+    plan = render.draw(a.where("day = DATE'2013-12-29'"), 12, Rect(17 * 12, 8 * 12, 17 * 12 + 4, 8 * 12 + 4), 4, 4)._jdf.queryExecution().executedPlan().toString()
+    assert "PushedFilters: [IsNotNull(h), IsNotNull(v), GreaterThanOrEqual(h,17), LessThanOrEqual(h,17)" in plan.replace("\n", " ")
+    assert render.tiles_of(render.Globe(-5, 5, -5, 5), 12) == [(h, v) for h in (17, 18) for v in (8, 9)]
+    assert render.in_area(a, Rect(0, 0, 12, 12), 12).count() == 0
+
+
+def test_heat_map_sources(spark):
+    from tilecube.workloads import built
+
+    day, cells = dt.date(2013, 12, 29), feeds.ord4(spark, SF)
+    want = sorted(map(str, render.heatmap(cells, 12, day, ORD4_PLANE, 9, 9, 0, 5e7).collect()))
+    assert sorted(map(str, render.heatmap(archive.to_arrays(cells, 12), 12, day, ORD4_PLANE, 9, 9, 0, 5e7).collect())) == want
+    ix = built.of(spark, SF, "ord4")
+    assert sorted(map(str, render.heatmap(ix, 12, day, ORD4_PLANE, 9, 9, 0, 5e7, dataset="ord4").collect())) == want
+    some = archive.to_arrays(cells.where("x <> 3 AND y <> 4"), 12)
+    mask = recover.pack_mask(cells.where("day = DATE'2013-12-29'").selectExpr("h", "v", "x", "y", "x = 0 AS water"), 12)
+    got = {(r.px, r.py) for r in render.heatmap(some, 12, day, ORD4_PLANE, 24, 24, 0, 5e7, recover=True, mask=mask).collect()}
+    assert got == {(x, y) for x in range(24) for y in range(24) if x % 12}
+    with pytest.raises(ValueError):
+        render.heatmap(cells, 12, day, ORD4_PLANE, 9, 9, 0, 5e7, recover=True)
+
+
+def test_pictures_of_strips(spark, monkeypatch):
+    rng = np.random.default_rng(5)
+    a = rng.integers(0, 256, (37, 11, 4)).astype(np.uint8)
+    assert (images.png_decode(images.png_of_strips([images.strip(a[i : i + 5]) for i in range(0, 37, 5)], 11, 37)) == a).all()
+    rows = [(x, y, *map(int, a[y, x, :3]), 255) for x in range(11) for y in range(37) if y % 9]
+    df = spark.createDataFrame(rows, "px int, py int, r int, g int, b int, a int")
+    monkeypatch.setattr(render, "STRIP_PIXELS", 44)
+    got = images.png_decode(render.encode(df, 11, 37))
+    a[..., 3] = 255
+    a[::9] = 0
+    assert (got == a).all()
+    assert (images.png_decode(render.encode(df.limit(0), 11, 37)) == 0).all()
+
+
+def test_stored_images_or_drawn(spark):
+    from tilecube.workloads import built
+
+    ix, day = built.of(spark, SF, "ord4"), dt.date(2013, 12, 29)
+    store = pyramid.write(pyramid.build_day(ix, "ord4", day, ORD4_PLANE, 3, 8, "replicate"), 0, 5e7, 8).cache()
+    for i, x, y in ((0, 0, 0), (2, 1, 2), (1, 1, 0)):
+        made = service.tile_or_draw(store.limit(0), ix, "ord4", day, ORD4_PLANE, i, x, y, 8, 0, 5e7)
+        assert (images.png_decode(made) == images.png_decode(service.tile(store, i, x, y))).all()
+    for kind, magic in (("heatmap", 0), ("video", 3)):
+        r = service.answered(ix, kind, "ord4", ORD4_PLANE, service.date_range("2013-12-29", "2013-12-31")).first()
+        assert bytes(r.png).startswith(images.SIGNATURE) and bytes(r.png).count(b"fcTL") == magic
+    low, high = render.stretch(feeds.ord4(spark, SF))
+    assert low < high
+
+
+def test_images_as_files(spark, tmp_path):
+    (tmp_path / "a.png").write_bytes(images.png(np.zeros((2, 3, 4), np.uint8)))
+    r = spark.read.format("binaryFile").load(str(tmp_path)).first()
+    assert images.png_decode(bytes(r.content)).shape == (2, 3, 4)

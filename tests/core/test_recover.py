@@ -60,3 +60,65 @@ def test_worked_location(spark, mode, lon):
 
 def test_date_line_is_split():
     assert len(geometry.rect_to_grid(-5, 5, 170, -170, 12)) == 2
+
+
+def plain_fill(v, excluded, passes=2):
+    """Cell by cell."""
+    out = v.copy()
+    out[excluded] = np.nan
+    for _ in range(passes):
+        new = out.copy()
+        for y, x in zip(*np.nonzero(np.isnan(out) & ~excluded), strict=True):
+            est = []
+            for line, k in ((out[y], x), (out[:, x], y)):
+                ok = np.flatnonzero(~np.isnan(line))
+                a, b = ok[ok < k], ok[ok > k]
+                if len(a) and len(b):
+                    est.append((line[a[-1]] * (b[0] - k) + line[b[0]] * (k - a[-1])) / (b[0] - a[-1]))
+                elif len(a) or len(b):
+                    est.append(line[a[-1] if len(a) else b[0]])
+            if est:
+                new[y, x] = np.mean(est)
+        out = new
+    return out
+
+
+def test_excluded_cells_neither_give_nor_get():
+    rng = np.random.default_rng(4)
+    for _ in range(150):
+        n = rng.integers(2, 12)
+        v = rng.integers(0, 99, (n, n)).astype(float)
+        v[rng.random((n, n)) < rng.random()] = np.nan
+        ex = rng.random((n, n)) < rng.random() / 2
+        assert np.allclose(recover.fill_tile(v, ex), plain_fill(v, ex), equal_nan=True)
+        most = recover.fill_tile(v, ex, None)
+        assert np.isnan(most[ex]).all() and np.allclose(most, recover.fill_tile(v, ex, 30), equal_nan=True)
+
+
+def test_masks_and_the_earth(spark):
+    cells = spark.range(4 * 144).selectExpr("CAST(17 + id div 144 % 2 AS INT) AS h", "CAST(8 + id div 288 AS INT) AS v", "CAST(id % 12 AS INT) AS x", "CAST(id % 144 div 12 AS INT) AS y", "id % 5 = 0 AND id < 288 AS water")
+    got = {(r.h, r.v): recover.excluded_cells(r.h, r.v, 12, bytes(r.mask), False) for r in recover.pack_mask(cells, 12).collect()}
+    want = {}
+    for r in cells.where("water").collect():
+        want.setdefault((r.h, r.v), np.zeros((12, 12), bool))[r.y, r.x] = True
+    assert set(got) == set(want) and all((got[k] == want[k]).all() for k in want)
+    pole = spark.range(144).selectExpr("14 AS h", "0 AS v", "CAST(id % 12 AS INT) AS x", "CAST(id div 12 AS INT) AS y")
+    lon = geometry.cell_to_lonlat(*(F.col(c) for c in ("h", "v", "x", "y")), 12)[1]
+    for h, v in ((14, 0), (14, 1), (15, 0), (15, 1), (0, 8), (35, 17)):
+        out = {(r.x, r.y) for r in pole.withColumn("h", F.lit(h)).withColumn("v", F.lit(v)).where(geometry.is_outside(lon)).collect()}
+        own = recover.outside_earth(h, v, 12)
+        assert {(int(x), int(y)) for y, x in zip(*np.nonzero(own), strict=True)} == out if own is not None else not out
+
+
+def test_labels_of_swaths_and_water(spark, sf_dir):
+    from tilecube.operators import quality
+
+    cells = feeds.masked(feeds.ord1s(spark, sf_dir)).where("day = DATE'2012-12-21'")
+    water = cells.select("h", "v", "x", "y", "water")
+    got = quality.label_swaths(quality.classify_missing(quality.with_water(cells.drop("water"), water), 12, F.col("water")), 12).collect()
+    assert {(r.x, r.y) for r in got if r.cause == "water"} == {(r.x, r.y) for r in water.where("water").collect()}
+    valid = {(r.x, r.y) for r in got if r.cause == "valid"}
+    for r in got:
+        empty = not any((x, r.y) in valid for x in range(12)) or not any((r.x, y) in valid for y in range(12))
+        assert r.swath == (r.cause == "recoverable" and empty)
+    assert any(r.swath for r in got)

@@ -37,8 +37,13 @@ def is_outside(lon: Column) -> Column:
 
 
 def tile_extent(h: int, v: int) -> dict[str, float]:
-    """A tile's sinusoidal extent, in tiles, and its latitudes."""
-    return {"x0": h, "x1": h + 1, "y0": v, "y1": v + 1, "lat0": (GRID_ROWS / 2 - v - 1) * 10, "lat1": (GRID_ROWS / 2 - v) * 10}
+    """A tile's sinusoidal extent, in tiles, its latitudes, and the longitudes it reaches inside the earth."""
+    lat0, lat1 = (GRID_ROWS / 2 - v - 1) * 10, (GRID_ROWS / 2 - v) * 10
+    widths = [math.cos(math.radians(a)) for a in (lat0, lat1)]
+    lon = lambda x, wide: (x - GRID_COLUMNS / 2) * 10 / wide
+    lon0 = max(-180.0, lon(h, min(widths))) if h < GRID_COLUMNS / 2 else lon(h, max(widths))
+    lon1 = lon(h + 1, max(widths)) if h + 1 < GRID_COLUMNS / 2 else min(180.0, lon(h + 1, min(widths)))
+    return {"x0": h, "x1": h + 1, "y0": v, "y1": v + 1, "lat0": lat0, "lat1": lat1, "lon0": lon0, "lon1": lon1}
 
 
 def rect_to_grid(lat0: float, lat1: float, lon0: float, lon1: float, res: int) -> list[Rect]:

@@ -6,6 +6,7 @@ from collections.abc import Callable
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -26,18 +27,29 @@ def cell_of(res: int, capacity: int) -> Callable[[Column], Column]:
     return f
 
 
+def _filled(v, r, excluded=None):
+    out = fill_tile(np.array(v, float).reshape(r, r), None if excluded is None else np.array(excluded, bool).reshape(r, r)).ravel()
+    return pa.array(out, from_pandas=True).to_pylist()
+
+
 @F.pandas_udf(T.ArrayType(T.DoubleType()))
 def tile_fill(vals: pd.Series, res: pd.Series) -> pd.Series:
-    def one(v, r):
-        out = fill_tile(np.array(v, float).reshape(r, r)).ravel()
-        return [None if np.isnan(e) else float(e) for e in out]
+    return pd.Series([None if v is None else _filled(v, r) for v, r in zip(vals, res, strict=True)])
 
-    return pd.Series([None if v is None else one(v, r) for v, r in zip(vals, res, strict=True)])
+
+@F.pandas_udf(T.ArrayType(T.DoubleType()))
+def tile_fill_land(vals: pd.Series, res: pd.Series, excluded: pd.Series) -> pd.Series:
+    """The same where an array of booleans tells the cells that neither give nor get."""
+    return pd.Series([None if v is None else _filled(v, r, e) for v, r, e in zip(vals, res, excluded, strict=True)])
 
 
 @F.pandas_udf(T.ArrayType(T.LongType()))
 def tile_zorder(vals: pd.Series, res: pd.Series) -> pd.Series:
-    return pd.Series([None if v is None else [v[i] for i in stock.get(int(r)).order] for v, r in zip(vals, res, strict=True)])
+    def one(v, r):
+        order = stock.get(int(r)).order
+        return pa.array(v, pa.int64(), from_pandas=True).take(pa.array(order)).to_pylist()
+
+    return pd.Series([None if v is None else one(v, r) for v, r in zip(vals, res, strict=True)])
 
 
 @F.pandas_udf(T.BinaryType())
@@ -68,15 +80,14 @@ class QuadCover:
 class TileNodes:
     def eval(self, vals: list, res: int, capacity: int):
         t = stock.get(res, capacity)
-        v = [vals[i] for i in t.order]
-        for n, a, b in zip(t.ids, t.start, t.end, strict=True):
-            got = [e for e in v[a:b] if e is not None]
-            if got:
-                yield int(n), sum(got), min(got), max(got), len(got)
+        v = pa.array(vals, pa.int64()).take(pa.array(t.order))
+        got = t.totals(v.fill_null(0).to_numpy(zero_copy_only=False), v.is_valid().to_numpy(zero_copy_only=False))
+        some = np.flatnonzero(got["n_cnt"])
+        yield from zip(t.ids[some].tolist(), *(got[k][some].tolist() for k in ("n_sum", "n_min", "n_max", "n_cnt")), strict=True)
 
 
 def register(spark: SparkSession) -> None:
-    for f in (tile_fill, tile_zorder, png_encode):
+    for f in (tile_fill, tile_fill_land, tile_zorder, png_encode):
         spark.udf.register(f.__name__, f)
     spark.udtf.register("quad_cover", F.udtf(QuadCover, returnType="kind string, node_id bigint, start bigint, end bigint"))
     spark.udtf.register("tile_nodes", F.udtf(TileNodes, returnType="node_id bigint, n_sum bigint, n_min bigint, n_max bigint, n_cnt bigint"))

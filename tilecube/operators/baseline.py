@@ -35,10 +35,11 @@ def grid_select(arrays: DataFrame, dataset: str, rect: Rect, dates: DateRange, r
     return brute_select(to_cells(arrays.where(where)), dataset, rect, dates, res)
 
 
-def portal_cost(arrays: DataFrame, dataset: str, h: int, v: int, dates: DateRange) -> DataFrame:
-    """Files and values a download portal hands out for one cell's series, and values that answer it."""
+def portal_cost(arrays: DataFrame, dataset: str, h: int, v: int, dates: DateRange, x: int = 0, y: int = 0) -> DataFrame:
+    """Files and values a download portal hands out for one cell's series, and the valid values that answer it."""
     files = arrays.where((F.col("dataset") == dataset) & (F.col("h") == h) & (F.col("v") == v) & F.col("day").between(F.lit(dates.d0), F.lit(dates.d1)))
-    return files.agg(F.count("*").alias("files"), F.coalesce(F.sum(F.col("res").cast("bigint") * F.col("res")), F.lit(0)).alias("values_downloaded"), F.count("*").alias("values_answered"))
+    answer = F.element_at("vals", (F.col("res") * y + x + 1).cast("int"))
+    return files.agg(F.count("*").alias("files"), F.coalesce(F.sum(F.col("res").cast("bigint") * F.col("res")), F.lit(0)).alias("values_downloaded"), F.count(answer).alias("values_answered"))
 
 
 def select_then_aggregate(index: Index, dataset: str, rect: Rect, dates: DateRange) -> DataFrame:

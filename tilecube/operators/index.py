@@ -59,6 +59,7 @@ class Index:
     res: int
     capacity: int
     block_cells: int
+    path: str | None = None
     known: dict[str, Summary] = field(default_factory=dict, repr=False, compare=False)
 
     @property
@@ -251,7 +252,7 @@ def put(df: DataFrame, path: str, order: list[str], by: tuple[str, ...]) -> None
 
 def load(spark: SparkSession, path: str, res: int, capacity: int, block_cells: int = BLOCK_CELLS, aggregates: bool = True) -> Index:
     read = lambda name, schema: spark.read.schema(schema).parquet(f"{path}/{name}")
-    return Index(read("values", VALUES), read("nodes", NODES) if aggregates else None, read("catalog", CATALOG), res, capacity, block_cells)
+    return Index(read("values", VALUES), read("nodes", NODES) if aggregates else None, read("catalog", CATALOG), res, capacity, block_cells, path)
 
 
 def bulk_load(readings: DataFrame, path: str, asof: dt.date, res: int, capacity: int = stock.CAPACITY, block_cells: int = BLOCK_CELLS, levels=("month", "year"), by: tuple[str, ...] = PARTITIONS) -> Index:

@@ -8,6 +8,7 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from tilecube.model import LEVELS
 from tilecube.operators.index import Index
 from tilecube.plans import stock
 
@@ -26,29 +27,26 @@ def tile_build(res: int, capacity: int = stock.CAPACITY, shared: bool = True) ->
     t = time.perf_counter()
     if not shared:
         tree = stock.StockTree(res, capacity)
-    z = values[tree.order]
-    leaf = np.flatnonzero(tree.leaf)
-    leaf = leaf[np.argsort(tree.start[leaf], kind="stable")]
-    n = len(tree.ids)
-    out = {k: np.zeros(n, np.int64) for k in ("sum", "min", "max", "cnt")}
-    for k, f in (("sum", np.add), ("min", np.minimum), ("max", np.maximum)):
-        out[k][leaf] = f.reduceat(z, tree.start[leaf])
-    out["cnt"][leaf] = tree.end[leaf] - tree.start[leaf]
-    for level in range(int(tree.level.max()) - 1, -1, -1):  # a node's children lie together, one level down
-        inner = np.flatnonzero((tree.level == level) & ~tree.leaf)
-        kids = np.flatnonzero(tree.level == level + 1)
-        first = np.flatnonzero(np.append(True, np.diff(tree.ids[kids] >> 2) != 0))
-        for k, f in (("sum", np.add), ("min", np.minimum), ("max", np.maximum), ("cnt", np.add)):
-            out[k][inner] = f.reduceat(out[k][kids], first)
-    assert out["sum"][0] == values.sum() and out["cnt"][0] == res * res
+    out = tree.totals(values[tree.order], np.ones(res * res, bool))
+    assert out["n_sum"][0] == values.sum() and out["n_cnt"][0] == res * res
     return time.perf_counter() - t
 
 
-def storage(spark: SparkSession, path: str) -> dict[str, int]:
-    """Bytes below a path of the shared store."""
-    p = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+def bytes_of(spark: SparkSession, folder: str) -> int:
+    """Bytes of all files below a folder of the shared store; 0 if it isn't there."""
+    p = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(folder)
     files = p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
-    return {name: files.getContentSummary(spark.sparkContext._jvm.org.apache.hadoop.fs.Path(f"{path}/{name}")).getLength() for name in ("values", "nodes", "catalog")}
+    return files.getContentSummary(p).getLength() if files.exists(p) else 0
+
+
+def storage(spark: SparkSession, path: str) -> dict[str, int]:
+    """Bytes of an index's tables."""
+    return {name: bytes_of(spark, f"{path}/{name}") for name in ("values", "nodes", "catalog")}
+
+
+def storage_by_level(spark: SparkSession, path: str, dataset: str) -> list[tuple[str, str, int]]:
+    """(level, table, bytes): what each layer takes, and so what a merge reads and writes."""
+    return [(lv, t, bytes_of(spark, f"{path}/{t}/dataset={dataset}/level={lv}")) for lv in LEVELS for t in ("values", "nodes")]
 
 
 def layers(index: Index) -> DataFrame:

@@ -157,7 +157,7 @@ def draw_globe(v: np.ndarray, h: int, row: int, box: Globe, width: int, height:
         k = np.arange(len(cell)) - np.repeat(np.cumsum(n) - n, n)
         px, py, val = px[cell] + k % nx[cell], py[cell] + k // nx[cell], val[cell]
     flat, back = np.unique(py * width + px, return_inverse=True)
-    return (flat % width).astype(np.int32), (flat // width).astype(np.int32), np.bincount(back, val, len(flat)), np.bincount(back, minlength=len(flat))
+    return (flat % width).astype(np.int32), (flat // width).astype(np.int32), np.bincount(back, val, len(flat)).astype(float), np.bincount(back, minlength=len(flat))
 
 
 def draw(arrays: DataFrame, res: int, area: Rect | Globe, width: int, height: int, recover: bool = False, mask: DataFrame | None = None, max_passes: int | None = 2, footprint: bool = True) -> DataFrame:

@@ -8,8 +8,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from tilecube.model import DateRange, Rect
-from tilecube.operators import pyramid, query
-from tilecube.operators.index import Index
+from tilecube.operators import images, pyramid, query, render
+from tilecube.operators.index import Index, day_arrays
 
 REQUESTS = "req_id string, kind string, dataset string, x0 int, y0 int, x1 int, y1 int, d0 date, d1 date, contact string, state string, result_path string"
 
@@ -42,6 +42,20 @@ def tile(store: DataFrame, level: int, tx: int, ty: int) -> bytes | None:
     return r and bytes(r[0])
 
 
+def tile_or_draw(store: DataFrame, index: Index, dataset: str, day: dt.date, rect: Rect, level: int, tx: int, ty: int, tile_px: int, vmin: float, vmax: float) -> bytes:
+    """A stored image, or the same image made from the index where none is stored."""
+    got = tile(store, level, tx, ty)
+    if got is not None:
+        return got
+    side, n = pyramid.side(rect), tile_px << level
+    cell = lambda p: -(-p * side // n)  # the first cell whose pixel is p or later
+    x0, y0, x1, y1 = (cell(e) for e in (tx * tile_px, ty * tile_px, (tx + 1) * tile_px, (ty + 1) * tile_px))
+    part = Rect(rect.x0 + x0, rect.y0 + y0, min(rect.x0 + x1, rect.x1), min(rect.y0 + y1, rect.y1))
+    cells = query.snapshot(index, dataset, part, day)
+    here = pyramid.place(cells, index.res, rect, level + 1, tile_px).where((F.col("i") == level) & (F.col("tx") == tx) & (F.col("ty") == ty))
+    return render.encode(render.coloured(pyramid.plot(here), vmin, vmax), tile_px, tile_px)
+
+
 def visible_tiles(store: DataFrame, level: int, window: tuple[int, int, int, int], tile_px: int) -> DataFrame:
     """(i, tx, ty, present) of the images that a window shows."""
     spark = store.sparkSession
@@ -56,6 +70,28 @@ def submit(spark: SparkSession, path: str, req_id: str, kind: str, dataset: str,
     spark.createDataFrame([row], REQUESTS).write.mode("append").parquet(f"{path}/in")
 
 
+#: Pixels of the longer side of requested pictures.
+PICTURE = 512
+
+
+def answered(index: Index, kind: str, dataset: str, rect: Rect, dates: DateRange) -> DataFrame:
+    """What a request asks for: select, aggregate, heatmap (first day) or video; pictures are rows (name, png)."""
+    if kind in ("select", "aggregate"):
+        return (query.select if kind == "select" else query.aggregate)(index, dataset, rect, dates)
+    if kind not in ("heatmap", "video"):
+        raise ValueError("kind must be select, aggregate, heatmap or video")
+    wide, tall = max(1, rect.x1 - rect.x0), max(1, rect.y1 - rect.y0)
+    w, h = (max(1, e * PICTURE // max(wide, tall)) for e in (wide, tall))
+    arrays = day_arrays(index, dataset, dates.d0, dates.d0 if kind == "heatmap" else dates.d1, render.tiles_of(rect, index.res))
+    low, high = query.aggregate(index, dataset, rect, dates).select("n_min", "n_max").first()
+    px = render.coloured(render.draw(arrays, index.res, rect, w, h), low or 0, high or 0, ("day",))
+    if kind == "heatmap":
+        return index.spark.createDataFrame([(f"{dataset}-{dates.d0}.png", bytearray(render.encode(px, w, h)))], "name string, png binary")
+    made = {r["day"]: bytes(r["png"]) for r in render.frames(px, w, h).collect()}  # packed frames
+    movie = images.apng([made[d] for d in sorted(made)]) if made else b""
+    return index.spark.createDataFrame([(f"{dataset}-{dates.d0}-{dates.d1}.png", bytearray(movie))], "name string, png binary")
+
+
 def run_pending(spark: SparkSession, path: str, index: Index) -> DataFrame:
     """Works off requests without a result; the results table names where each answer lies (what a mail would link to)."""
     todo = spark.read.schema(REQUESTS).parquet(f"{path}/in")
@@ -66,8 +102,7 @@ def run_pending(spark: SparkSession, path: str, index: Index) -> DataFrame:
         if "PATH_NOT_FOUND" not in str(e):
             raise
     for r in todo.select(*[c.split()[0] for c in REQUESTS.split(", ")]).collect():  # requests of people, few
-        run = query.select if r["kind"] == "select" else query.aggregate
         out = f"{path}/results/{r['req_id']}"
-        run(index, r["dataset"], Rect(r["x0"], r["y0"], r["x1"], r["y1"]), DateRange(r["d0"], r["d1"])).write.mode("overwrite").parquet(out)
+        answered(index, r["kind"], r["dataset"], Rect(r["x0"], r["y0"], r["x1"], r["y1"]), DateRange(r["d0"], r["d1"])).write.mode("overwrite").parquet(out)
         spark.createDataFrame([(*r[:-2], "done", out)], REQUESTS).write.mode("append").parquet(f"{path}/done")
     return spark.read.schema(REQUESTS).parquet(f"{path}/done")

@@ -1,7 +1,7 @@
 """spark.read.format("tilecube"): an index as a table of readings, with pushed ranges.
 
 Options: path, dataset, res, capacity, block_cells. Comparisons on day, gx and gy (global cells) are pushed down: days become a cover of
-periods, gx and gy a cover of tiles and positions, and a task reads one period's blocks. Filters stay with Spark as well, so the
+periods, gx and gy a cover of tiles and positions, and a task reads the blocks of some tiles of one period. Filters stay with Spark as well, so the
 cover only has to be wide enough. Needs spark.sql.python.filterPushdown.enabled=true; the store must be one that pyarrow reads.
 """
 
@@ -20,6 +20,8 @@ from tilecube.plans import stock
 from tilecube.plans.covers import spatial_filter, temporal_cover
 
 SCHEMA = "dataset string, day date, gx int, gy int, h int, v int, x int, y int, value bigint"
+#: Tiles of a period that a task reads.
+TILES = 16
 WIDEST = {"day": (dt.date(1, 1, 1), dt.date(9999, 12, 31)), "gx": (0, 1 << 30), "gy": (0, 1 << 30)}
 
 
@@ -27,6 +29,7 @@ WIDEST = {"day": (dt.date(1, 1, 1), dt.date(9999, 12, 31)), "gx": (0, 1 << 30),
 class Part(InputPartition):
     level: str
     period: dt.date
+    tiles: tuple[tuple[int, int], ...] = ()
 
 
 class TilecubeReader(DataSourceReader):
@@ -61,19 +64,25 @@ class TilecubeReader(DataSourceReader):
     def partitions(self):
         import pyarrow.dataset as ds
 
-        got = self._table("catalog", ["level", "period"], ds.field("dataset") == self.dataset)
-        have = set(zip(got["level"].to_pylist(), got["period"].to_pylist(), strict=True))
-        d0, d1 = self.bounds["day"]
-        cover = temporal_cover(have, DateRange(d0, d1)) if d0 <= d1 else []
-        return [Part(*p) for p in cover] or [Part("none", dt.date(1970, 1, 1))]
+        got = self._table("catalog", ["level", "period", "h", "v"], ds.field("dataset") == self.dataset)
+        (x0, x1), (y0, y1), (d0, d1) = (self.bounds[k] for k in ("gx", "gy", "day"))
+        tiles: dict[tuple, list] = {}
+        for lv, p, h, v in zip(*(got[c].to_pylist() for c in ("level", "period", "h", "v")), strict=True):
+            inside = x0 < (h + 1) * self.res and x1 >= h * self.res and y0 < (v + 1) * self.res and y1 >= v * self.res
+            tiles.setdefault((lv, p), []).extend([(h, v)] * inside)
+        cover = temporal_cover(set(tiles), DateRange(d0, d1)) if d0 <= d1 and x0 <= x1 and y0 <= y1 else []
+        parts = [Part(lv, p, tuple(sorted(tiles[lv, p])[k : k + TILES])) for lv, p in cover for k in range(0, len(tiles[lv, p]), TILES)]
+        return parts or [Part("none", dt.date(1970, 1, 1))]
 
     def read(self, partition: Part):
         import pyarrow.dataset as ds
 
         (x0, x1), (y0, y1) = self.bounds["gx"], self.bounds["gy"]
+        if not partition.tiles:
+            return
         here = (ds.field("dataset") == self.dataset) & (ds.field("level") == partition.level) & (ds.field("period") == partition.period)
         cat = self._table("catalog", ["h", "v", "days"], here)
-        days = {(h, v): d for h, v, d in zip(*(cat[c].to_pylist() for c in ("h", "v", "days")), strict=True)}
+        days = {(h, v): d for h, v, d in zip(*(cat[c].to_pylist() for c in ("h", "v", "days")), strict=True) if (h, v) in partition.tiles}
         if x0 > x1 or y0 > y1 or not days:
             return
         tree = stock.get(self.res, self.capacity)

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from tilecube.operators import index
 from tilecube.session import shared_dir
-from tilecube.sources import feeds
+from tilecube.sources import archive, feeds
 
 RES, CAP, BLOCK = 12, 4, 64
 _made: dict[tuple[str, str, str], index.Index] = {}
@@ -17,6 +17,19 @@ SHIP_ASOF = dt.date(2001, 11, 5)
 MAKERS = {"ord": feeds.ord1, "ord4": feeds.ord4, "ship_qty": feeds.ship}
 
 
+_archives: dict[tuple[str, str], str] = {}
+
+
+def archive_of(spark: SparkSession, sf_dir: str) -> str:
+    """The dense feed as an archive with a file for each day, written once for each session and input."""
+    key = (spark.sparkContext.applicationId, sf_dir)
+    if key not in _archives:
+        path = shared_dir(spark, "archive-ord")
+        archive.write(archive.to_arrays(feeds.ord1(spark, sf_dir), RES).repartition("day"), path)
+        _archives[key] = path
+    return _archives[key]
+
+
 def of(spark: SparkSession, sf_dir: str, dataset: str) -> index.Index:
     """The three-layer index of a feed. The dense feeds' last day is partial, so it is the day of asking."""
     key = (spark.sparkContext.applicationId, sf_dir, dataset)

@@ -2,12 +2,16 @@
 
 from __future__ import annotations
 
+import datetime as dt
+
 from pyspark.sql import functions as F
 
+from tilecube.functions import geometry
 from tilecube.model import Rect
-from tilecube.operators import pyramid, render, service
+from tilecube.operators import pyramid, recover, render, service
 from tilecube.registry import workload
 from tilecube.sources import archive, feeds
+from tilecube.workloads import built
 from tilecube.workloads import twins as T
 
 RES = 12
@@ -71,6 +75,53 @@ def heatmap_recovered(spark, sf_dir):
     return px.select("px", "py", F.round(F.col("vsum") / F.col("vcnt"), 6).alias("value"))
 
 
+@workload("heatmap_drawn", f"WITH {T.ORD4} SELECT day, px, py, CAST(vsum AS DOUBLE) AS vsum, vcnt FROM ({_pix('ord4', *_P7, 'day')})")
+def heatmap_drawn(spark, sf_dir):
+    """All days' pictures from tiles in array form, each tile drawn in one step."""
+    return render.draw(archive.to_arrays(feeds.ord4(spark, sf_dir), RES), RES, ORD4_PLANE, 7, 7, footprint=False)
+
+
+AREA = Rect(17 * RES + 5, 8 * RES, 18 * RES, 10 * RES - 3)
+
+
+@workload("heatmap_area", f"""WITH {T.ORD4}, c AS (SELECT day, h * 12 + x - 209 AS gx, v * 12 + y - 96 AS gy, value FROM ord4 WHERE h * 12 + x BETWEEN 209 AND 215 AND v * 12 + y BETWEEN 96 AND 116),
+ p AS (SELECT day, (gx * 3) // 7 AS px, unnest(generate_series((gy * 40) // 21, greatest((gy * 40) // 21, ((gy + 1) * 40 - 1) // 21))) AS py, value FROM c)
+ SELECT day, CAST(px AS INTEGER) AS px, CAST(py AS INTEGER) AS py, CAST(sum(value) AS DOUBLE) AS vsum, count(*) AS vcnt FROM p GROUP BY ALL""")
+def heatmap_area(spark, sf_dir):
+    """Part of the plane, scaled down across and up along: two of four tiles are read, and readings cover several pixels."""
+    return render.draw(archive.to_arrays(feeds.ord4(spark, sf_dir), RES), RES, AREA, 3, 40)
+
+
+DEGREES = render.Globe(-7.0, 8.0, -9.0, 11.0)
+_LL = """ll AS (SELECT *, (9 - (v + y / 12.0::DOUBLE)) * 10 AS lat, (h + x / 12.0::DOUBLE - 18) * 10 / cos(radians((9 - (v + y / 12.0::DOUBLE)) * 10)) AS lon FROM {src}),
+ deg AS (SELECT *, CAST(floor(round((lon + 9) * (20 / 20.0::DOUBLE), 9)) AS INTEGER) AS px, CAST(floor(round((8 - lat) * (30 / 15.0::DOUBLE), 9)) AS INTEGER) AS py FROM ll WHERE lon >= -9 AND lon < 11 AND lat > -7 AND lat <= 8)"""
+_DEG = f"{_LL.format(src='ord4')} SELECT day, px, py, CAST(sum(value) AS DOUBLE) AS vsum, count(*) AS vcnt FROM deg GROUP BY ALL"
+
+
+@workload("heatmap_lonlat", f"WITH {T.ORD4}, {_DEG}")
+def heatmap_lonlat(spark, sf_dir):
+    """On a plane of longitude and latitude."""
+    return render.draw(archive.to_arrays(feeds.ord4(spark, sf_dir), RES), RES, DEGREES, 20, 30, footprint=False)
+
+
+@workload("heatmap_lonlat_cells", f"WITH {T.ORD4}, {_DEG}")
+def heatmap_lonlat_cells(spark, sf_dir):
+    """The same from readings, as column expressions alone."""
+    got = render.pixels_globe(feeds.ord4(spark, sf_dir), RES, DEGREES, 20, 30, ("day",))
+    return got.withColumn("vsum", F.col("vsum").cast("double"))
+
+
+@workload("heatmap_recovered_land", f"WITH {T.RECOVERED} SELECT day, x AS px, y AS py, round(val, 6) AS value FROM p2 WHERE day < (SELECT max(day) FROM ord1s)")
+def heatmap_recovered_land(spark, sf_dir):
+    """Recovery while reading with water left out as source and as target, for all whole days."""
+    cells = feeds.masked(feeds.ord1s(spark, sf_dir))
+    last = cells.agg(F.max("day")).first()[0]
+    mask = recover.pack_mask(cells.select("h", "v", "x", "y", "water").distinct(), RES)
+    whole = cells.where(F.col("day") < F.lit(last)).select(*feeds.COLUMNS)
+    px = render.draw(archive.to_arrays(whole, RES), RES, Rect(21 * RES, 6 * RES, 22 * RES, 7 * RES), RES, RES, recover=True, mask=mask)
+    return px.select("day", "px", "py", F.round(F.col("vsum") / F.col("vcnt"), 6).alias("value"))
+
+
 _P16 = "((h * 12 + x - 204) * 16) // 24", "((v * 12 + y - 96) * 16) // 24"
 
 
@@ -93,6 +144,34 @@ for _name, _method in (("pyramid_replicate", "replicate"), ("pyramid_rollup", "r
     workload(_name, f"WITH {T.PART} {_PP}")(lambda s, d, m=_method: pyramid.build(feeds.part(s, d), 48, PART_PLANE, 3, 16, m))
 
 
+_FW = "(16 * (1 << i))"
+
+
+@workload("pyramid_footprint", f"""WITH {T.PART}, c AS (SELECT i, h * 48 + x - 480 AS gx, v * 48 + y - 336 AS gy, value FROM part1, range(3) l(i)),
+ a AS (SELECT i, unnest(generate_series((gx * {_FW}) // 144, ((gx + 1) * {_FW} - 1) // 144)) AS px, gy, value FROM c),
+ p AS (SELECT i, px, unnest(generate_series((gy * {_FW}) // 144, ((gy + 1) * {_FW} - 1) // 144)) AS py, value FROM a)
+ SELECT CAST(i AS INTEGER) AS i, CAST(px // 16 AS INTEGER) AS tx, CAST(py // 16 AS INTEGER) AS ty, CAST(px % 16 AS INTEGER) AS px, CAST(py % 16 AS INTEGER) AS py, CAST(sum(value) AS BIGINT) AS vsum, count(*) AS vcnt FROM p GROUP BY ALL""")
+def pyramid_footprint(spark, sf_dir):
+    """Readings of their ground size go to all images that they overlap."""
+    return pyramid.build(feeds.part(spark, sf_dir), 48, PART_PLANE, 3, 16, "replicate", footprint=True)
+
+
+@workload("pyramid_of_day", f"WITH {T.ORD4} {_pyr('ord4', 'h * 12 + x - 204', 'v * 12 + y - 96', 24, 2, 8, DAY0.replace('28', '29'))}")
+def pyramid_of_day(spark, sf_dir):
+    """The selection step goes through the index."""
+    return pyramid.build_day(built.of(spark, sf_dir, "ord4"), "ord4", dt.date(2013, 12, 29), ORD4_PLANE, 2, 8, "replicate")
+
+
+@workload("tile_extents", """SELECT CAST(h AS INTEGER) AS h, CAST(v AS INTEGER) AS v, (9.0::DOUBLE - v - 1) * 10 AS lat0, (9.0::DOUBLE - v) * 10 AS lat1,
+ round(CASE WHEN h < 18 THEN greatest(-180.0::DOUBLE, (h - 18.0::DOUBLE) * 10 / cos(radians(CASE WHEN v < 9 THEN (9.0::DOUBLE - v) * 10 ELSE (v - 8.0::DOUBLE) * 10 END))) ELSE (h - 18.0::DOUBLE) * 10 / cos(radians(CASE WHEN v < 9 THEN (8.0::DOUBLE - v) * 10 ELSE (v - 9.0::DOUBLE) * 10 END)) END, 6) AS lon0,
+ round(CASE WHEN h < 17 THEN (h - 17.0::DOUBLE) * 10 / cos(radians(CASE WHEN v < 9 THEN (8.0::DOUBLE - v) * 10 ELSE (v - 9.0::DOUBLE) * 10 END)) ELSE least(180.0::DOUBLE, (h - 17.0::DOUBLE) * 10 / cos(radians(CASE WHEN v < 9 THEN (9.0::DOUBLE - v) * 10 ELSE (v - 8.0::DOUBLE) * 10 END))) END, 6) AS lon1
+ FROM range(36) a(h), range(18) b(v)""")
+def tile_extents(spark, sf_dir):
+    """The grid's tiles with the latitudes and longitudes that they span, inside the earth."""
+    rows = [(h, v, geometry.tile_extent(h, v)) for h in range(36) for v in range(18)]
+    return spark.createDataFrame([(h, v, e["lat0"], e["lat1"], round(e["lon0"], 6), round(e["lon1"], 6)) for h, v, e in rows], "h int, v int, lat0 double, lat1 double, lon0 double, lon1 double")
+
+
 _RATE = "least(1.0::DOUBLE, a * least(1.0::DOUBLE, 65536 / (p / (1 << i)::DOUBLE / (1 << i)::DOUBLE)))"
 
 

@@ -7,10 +7,12 @@ import functools
 
 from pyspark.sql import functions as F
 
+from tilecube.functions import zorder
 from tilecube.model import DateRange, Rect, day
-from tilecube.operators import baseline, index, query, service
+from tilecube.operators import baseline, index, metrics, query, service
 from tilecube.plans import covers, stock
 from tilecube.registry import workload
+from tilecube.session import shared_dir
 from tilecube.sources import archive, feeds
 from tilecube.workloads import built
 from tilecube.workloads import twins as T
@@ -170,9 +172,14 @@ def _series(make):
     return run
 
 
+def _days(n):
+    return _span(n).d0, _span(n).d1
+
+
 _POINT = f"WITH {T.ORD1} SELECT days_asked, day, value FROM ord1, {_SPAN} WHERE x = 5 AND y = 7 AND {_IN_SPAN}"
 workload("point_series", _POINT)(_series(lambda s, d, n: query.point_series(built.of(s, d, "ord"), "ord", GX + 5, GY + 7, _span(n))))
 workload("daily_only_select", _POINT)(_series(lambda s, d, n: query.point_series(built.of(s, d, "ord"), "ord", GX + 5, GY + 7, _span(n), ("day",))))
+workload("naive_files", _POINT)(_series(lambda s, d, n: baseline.naive_select(archive.read(s, built.archive_of(s, d), "ord", *_days(n)), "ord", GX + 5, GY + 7, _span(n), RES)))
 workload("naive_select", _POINT)(_series(lambda s, d, n: baseline.naive_select(archive.to_arrays(feeds.ord1(s, d), RES), "ord", GX + 5, GY + 7, _span(n), RES)))
 
 
@@ -196,6 +203,67 @@ workload("select_then_aggregate", _AGG)(_cases(lambda s, d, n, r, t: baseline.se
 workload("brute_aggregate", _AGG)(_cases(lambda s, d, n, r, t: baseline.brute_aggregate(built.MAKERS[n](s, d), n, r, t, RES)))
 
 
+YEAR = DateRange(day("2013-01-01"), day("2013-12-31"))
+
+
+@workload("point_year", f"WITH {T.ORD1} SELECT day, value FROM ord1 WHERE x = 5 AND y = 7 AND year(day) = 2013")
+def point_year(spark, sf_dir):
+    """A cell's values of a whole year: one partition where that year is over."""
+    return query.point_series(built.of(spark, sf_dir, "ord"), "ord", GX + 5, GY + 7, YEAR)
+
+
+AREAS = (("city", Rect(GX + 5, GY + 7, GX + 6, GY + 8)), ("country", Rect(GX + 3, GY + 2, GX + 6, GY + 5)), ("continent", Rect(GX, GY, GX + 5, GY + 12)), ("world", Rect(GX, GY, GX + 12, GY + 12)))
+
+
+@workload("aggregate_grid", f"""WITH {T.ORD1}, a(area, x0, y0, x1, y1) AS (VALUES {", ".join(f"('{n}', {r.x0 - GX}, {r.y0 - GY}, {r.x1 - GX}, {r.y1 - GY})" for n, r in AREAS)})
+ SELECT days_asked, area, {T.TOTALS} FROM ord1, a, {_SPAN} WHERE x >= x0 AND x < x1 AND y >= y0 AND y < y1 AND {_IN_SPAN} GROUP BY days_asked, area""")
+def aggregate_grid(spark, sf_dir):
+    """Four areas by four intervals; an interval's areas are one job."""
+    ix, out = built.of(spark, sf_dir, "ord"), None
+    for n in SPANS:
+        df = query.aggregate_many(ix, "ord", list(AREAS), _span(n), "string").withColumnRenamed("query_id", "area").select(F.lit(n).alias("days_asked"), "*")
+        out = df if out is None else out.unionByName(df)
+    return out
+
+
+@workload("cost_index_bytes")
+def cost_index_bytes(spark, sf_dir):
+    """Bytes of each layer's values and nodes, and of the day layer's nodes if each had its range and box beside it. Files' sizes aren't in SQL's reach."""
+    ix = built.of(spark, sf_dir, "ship_qty")
+    rows = metrics.storage_by_level(spark, ix.path, "ship_qty")
+    full = shared_dir(spark, "full-tree")
+    baseline.storage_full_tree(index.Index(ix.values, ix.nodes.where("level = 'day'"), ix.catalog, RES, CAP, built.BLOCK)).write.parquet(full)
+    return spark.createDataFrame([*rows, ("day", "nodes_full_tree", metrics.bytes_of(spark, full))], "level string, part string, bytes bigint")
+
+
+@workload("cost_merge")
+def cost_merge(spark, sf_dir):
+    """Bytes that merging a layer reads and writes, values and nodes together."""
+    size = {}
+    for lv, _, n in metrics.storage_by_level(spark, built.of(spark, sf_dir, "ship_qty").path, "ship_qty"):
+        size[lv] = size.get(lv, 0) + n
+    return spark.createDataFrame([("month", size["day"], size["month"]), ("year", size["month"], size["year"])], "level string, bytes_read bigint, bytes_written bigint")
+
+
+@workload("full_tree_nodes", f"""WITH {T.SHIP}, {T.nodes(12, 4, 4)} SELECT n.level, count(*) AS n_nodes, CAST(sum("end" - start) AS BIGINT) AS cells, CAST(sum((x1 - x0) * (y1 - y0)) AS BIGINT) AS box_cells FROM
+ (SELECT DISTINCT day, h, v, node_id FROM ship JOIN np USING (x, y) WHERE node_id IN (SELECT node_id FROM nodes)) r JOIN (SELECT *, bx0 AS x0, by0 AS y0, bx1 AS x1, by1 AS y1 FROM nodes) n USING (node_id) GROUP BY n.level""")
+def full_tree_nodes(spark, sf_dir):
+    """The day layer with each node's range and box stored beside its sums, as it would be without a shared tree."""
+    ix = built.of(spark, sf_dir, "ship_qty")
+    full = baseline.storage_full_tree(index.Index(ix.values, ix.nodes.where("level = 'day'"), ix.catalog, RES, CAP, built.BLOCK))
+    level = zorder.level_of(F.col("node_id"))
+    box = (F.col("x1") - F.col("x0")) * (F.col("y1") - F.col("y0"))
+    return full.groupBy(level.alias("level")).agg(F.count("*").alias("n_nodes"), F.sum(F.col("end") - F.col("start")).alias("cells"), F.sum(box).cast("bigint").alias("box_cells"))
+
+
+@workload("index_arrays", f"WITH {T.ORD4} SELECT day, h, v, x, y, value FROM ord4")
+def index_arrays(spark, sf_dir):
+    """Tiles put together again from the index's blocks."""
+    ix = built.of(spark, sf_dir, "ord4")
+    back = index.day_arrays(ix, "ord4", dt.date(2013, 1, 1), dt.date(2030, 1, 1))
+    return archive.to_cells(back).where("value IS NOT NULL").select("day", "h", "v", "x", "y", "value")
+
+
 def _no_nodes(s, d, n, r, t):
     ix = built.of(s, d, n)
     return query.aggregate(index.Index(ix.values, None, ix.catalog, RES, CAP, built.BLOCK), n, r, t)

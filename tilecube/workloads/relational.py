@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
+from tilecube.model import DatasetSpec
+from tilecube.operators import index
 from tilecube.plans import stock
 from tilecube.registry import workload
 from tilecube.session import read_table
@@ -47,6 +49,15 @@ q("join_semi", "SELECT c_custkey FROM customer WHERE c_custkey IN (SELECT o_cust
 q("join_anti", "SELECT c_custkey FROM customer WHERE c_custkey NOT IN (SELECT o_custkey FROM orders)")(
     lambda s, d: read_table(s, d, "customer").join(O(s, d), F.col("c_custkey") == F.col("o_custkey"), "left_anti").select("c_custkey")
 )
+q("join_shuffled_hash", "SELECT o_orderstatus, l_linestatus, count(*) AS n FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY ALL")(
+    lambda s, d: L(s, d).join(O(s, d).hint("shuffle_hash"), F.col("o_orderkey") == F.col("l_orderkey")).groupBy("o_orderstatus", "l_linestatus").agg(F.count("*").alias("n"))
+)
+q("join_broadcast_hint", "SELECT n_name, count(*) AS n FROM supplier JOIN nation ON s_nationkey = n_nationkey GROUP BY n_name")(
+    lambda s, d: read_table(s, d, "supplier").join(F.broadcast(read_table(s, d, "nation")), F.col("s_nationkey") == F.col("n_nationkey")).groupBy("n_name").agg(F.count("*").alias("n"))
+)
+q("join_anti_large", "SELECT c_custkey FROM customer WHERE c_custkey NOT IN (SELECT o_custkey FROM orders WHERE o_totalprice > 400000)")(
+    lambda s, d: read_table(s, d, "customer").join(O(s, d).where("o_totalprice > 400000"), F.col("c_custkey") == F.col("o_custkey"), "left_anti").select("c_custkey")
+)
 q("join_cross", "SELECT r_name, n_name FROM region, nation")(lambda s, d: read_table(s, d, "region").select("r_name").crossJoin(read_table(s, d, "nation").select("n_name")))
 
 
@@ -119,6 +130,12 @@ _B = lambda s, d: _day(s, d, "2012-12-21", "value % 3 <> 0", "value").select("x"
 q("set_union", f"WITH {T.ORD1} {_CA} UNION {_CB}")(lambda s, d: _A(s, d).unionByName(_B(s, d)).distinct())
 q("set_intersect", f"WITH {T.ORD1} {_CA} INTERSECT {_CB}")(lambda s, d: _A(s, d).intersect(_B(s, d)))
 q("set_except", f"WITH {T.ORD1} {_CA} EXCEPT {_CB}")(lambda s, d: _A(s, d).subtract(_B(s, d)))
+_PA, _PB = "SELECT h, v, x FROM ship WHERE y < 6", "SELECT h, v, x FROM ship WHERE y > 3 AND value > 25"
+_SA = lambda s, d: feeds.ship(s, d).where("y < 6").select("h", "v", "x")
+_SB = lambda s, d: feeds.ship(s, d).where("y > 3 AND value > 25").select("h", "v", "x")
+q("set_intersect_all", f"WITH {T.SHIP} {_PA} INTERSECT ALL {_PB}")(lambda s, d: _SA(s, d).intersectAll(_SB(s, d)))
+q("set_except_all", f"WITH {T.SHIP} {_PA} EXCEPT ALL {_PB}")(lambda s, d: _SA(s, d).exceptAll(_SB(s, d)))
+q("set_union_all", f"WITH {T.SHIP} SELECT h, v, x, count(*) AS n FROM ({_PA} UNION ALL {_PB}) GROUP BY ALL")(lambda s, d: _SA(s, d).unionByName(_SB(s, d)).groupBy("h", "v", "x").agg(F.count("*").alias("n")))
 q("string_funcs", "SELECT s_suppkey, upper(s_name) AS up, substring(s_name, 1, 4) AS head, regexp_extract(s_name, '([0-9]+)', 1) AS digits, CAST(length(s_name) AS INTEGER) AS n FROM supplier")(
     lambda s, d: read_table(s, d, "supplier").select("s_suppkey", F.upper("s_name").alias("up"), F.substring("s_name", 1, 4).alias("head"), F.regexp_extract("s_name", "([0-9]+)", 1).alias("digits"), F.length("s_name").alias("n"))
 )
@@ -158,6 +175,11 @@ workload("node_map_lookup_whole")(lambda s, d: node_map_lookup(s, d, "true"))
 q("json_props", "SELECT event_id, CAST(json_extract_string(props, '$.k') AS INTEGER) AS k FROM events")(lambda s, d: read_table(s, d, "events").select("event_id", F.from_json("props", "k int")["k"].alias("k")))
 
 
+q("json_write", "SELECT event_id, '{\"user\":' || user_id || ',\"kind\":\"' || event_type || '\"}' AS js FROM events")(
+    lambda s, d: read_table(s, d, "events").select("event_id", F.to_json(F.struct(F.col("user_id").alias("user"), F.col("event_type").alias("kind"))).alias("js"))
+)
+
+
 def _events(s, d):
     return ingest.as_readings(read_table(s, d, "events"))
 
@@ -172,3 +194,36 @@ q("stream_late_rows", f"""WITH {T.EVT_RAW}, s AS (SELECT *, max(ts) OVER (PARTIT
  SELECT dataset, count(*) AS n_late FROM s WHERE seen > date_trunc('day', ts) + INTERVAL 2 DAY GROUP BY dataset""")(
     lambda s, d: ingest.late_rows(_events(s, d)).groupBy("dataset").agg(F.count("*").alias("n_late"))
 )
+
+
+def _shuffled(s, d):
+    """Events that arrive in another order than they happened: an arithmetic rearrangement of event_id."""
+    return _events(s, d).withColumn("event_id", (F.col("event_id") * 7919) % 100_003)
+
+
+_ARRIVES = f"{T.EVT_RAW}, arr AS (SELECT * REPLACE ((event_id * 7919) % 100003 AS event_id) FROM evr)"
+_SEEN = "s AS (SELECT *, max(ts) OVER (PARTITION BY dataset ORDER BY event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS seen FROM arr)"
+q("stream_late_rows_shuffled", f"WITH {_ARRIVES}, {_SEEN} SELECT dataset, count(*) AS n_late FROM s WHERE seen > date_trunc('day', ts) + INTERVAL 2 DAY GROUP BY dataset")(
+    lambda s, d: ingest.late_rows(_shuffled(s, d)).groupBy("dataset").agg(F.count("*").alias("n_late"))
+)
+
+
+@workload("stream_dirty_periods", f"""WITH {_ARRIVES}, {_SEEN}, late AS (SELECT DISTINCT dataset, day, h, v FROM s WHERE seen > date_trunc('day', ts) + INTERVAL 2 DAY),
+ c AS (SELECT DISTINCT dataset, 'day' AS level, day AS period FROM evr UNION SELECT dataset, 'month', CAST(date_trunc('month', day) AS DATE) FROM evr)
+ SELECT dataset, level, period, EXISTS (SELECT 1 FROM late WHERE late.dataset = c.dataset AND c.period = CASE WHEN c.level = 'day' THEN late.day ELSE CAST(date_trunc('month', late.day) AS DATE) END) AS dirty FROM c""")
+def stream_dirty_periods(spark, sf_dir):
+    """Which periods of the catalog late rows make stale, until they are merged again."""
+    cells = ingest.daily_cells(_events(spark, sf_dir))
+    days = index.catalog_of(cells, 12)
+    late = ingest.late_rows(_shuffled(spark, sf_dir)).withColumn("day", F.to_date("ts")).select("dataset", "day", "h", "v")
+    return index.mark_dirty(days.unionByName(index.merge_catalog(days, "month")), late).select("dataset", "level", "period", "dirty")
+
+
+SPECS = (DatasetSpec("click", 12, vmin=2000, vmax=30000), DatasetSpec("view", 12, vmin=0, vmax=25000), DatasetSpec("purchase", 12, fill=0))
+_SPEC_ROWS = ", ".join(f"('{p.name}', {p.vmin if p.vmin is not None else 'NULL'}, {p.vmax if p.vmax is not None else 'NULL'}, {p.fill if p.fill is not None else 'NULL'})" for p in SPECS)
+
+
+@workload("stream_static_join", f"""WITH {T.EVT_RAW}, p(name, vmin, vmax, fill) AS (VALUES {_SPEC_ROWS}) SELECT event_id, dataset, CASE WHEN value = fill OR value < vmin OR value > vmax THEN NULL ELSE value END AS value FROM evr JOIN p ON name = dataset""")
+def stream_static_join(spark, sf_dir):
+    """Readings meet the table of datasets; the function is the same for a stream."""
+    return ingest.in_domain(_events(spark, sf_dir), SPECS).select("event_id", "dataset", "value")
