@@ -78,3 +78,59 @@ def test_sets_equal_plain_sets():
     got = S.shingle_sets(texts)
     assert [len(g) for g in got] == [len(shingles(t)) for t in texts]
     assert (got[0] == got[1]).all()
+
+
+def test_what_meets_grows_with_the_members(spark):
+    """A great tree with a few left over: rows in groups grow as the members do, and every pair with one of the few meets."""
+    from pyspark.sql import functions as F
+
+    total = {}
+    for n in (10_000, 100_000):
+        rows = spark.range(n).selectExpr("0 AS cluster", "id AS rep", "id < 7 AS few", "7L AS n_few", f"{n - 7}L AS n_many")
+        got = N.chunk_pairs(rows, "rep", 64)
+        total[n] = got.count()
+        assert got.groupBy("lo", "hi").count().agg(F.max("count")).first()[0] < 64 + 64 * 2
+        assert got.where("few").select("rep", "lo", "hi").distinct().groupBy("rep").count().agg(F.min("count")).first()[0] >= (n - 7) // 64
+    assert total[100_000] < 11 * total[10_000]
+
+
+def test_pairs_of_the_few_meet(spark):
+    rows = [(0, i, i % 3 == 0, 34, 66) for i in range(100)]
+    df = spark.createDataFrame(rows, "cluster int, rep long, few boolean, n_few long, n_many long")
+    met, groups = set(), {}
+    for r in N.chunk_pairs(df, "rep", 8).collect():
+        groups.setdefault((r.lo, r.hi), set()).add(r.rep)
+    for g in groups.values():
+        met |= {(a, b) for a in g for b in g if a < b}
+    assert all((a, b) in met for a in range(100) for b in range(a + 1, 100) if a % 3 == 0 or b % 3 == 0)
+
+
+def test_chains_and_left_overs_equal_brute_force(spark, monkeypatch):
+    """Groups in which the root isn't linked with all: chains of small steps, and texts near but not near enough."""
+    monkeypatch.setattr(N, "BUCKET_CHUNK", 6)
+    monkeypatch.setattr(N, "CLUSTER_CHUNK", 5)
+    rng = random.Random(12)
+    rows = []
+    for g in range(6):
+        w = [f"g{g}w{i}" for i in range(70)]
+        for i in range(25):
+            rows.append((100 * g + i, " ".join(w)))
+            w = list(w)
+            w[rng.randrange(70)] = f"n{rng.randrange(10**6)}"
+    for i in range(60):
+        w = [f"base{k}" for k in range(40)]
+        for k in rng.sample(range(40), rng.choice((1, 2, 3, 4))):
+            w[k] = f"m{rng.randrange(10**6)}"
+        rows.append((5000 + i, " ".join(w)))
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    got = sorted(map(tuple, N.near_dedup(df).select("doc_id", "n_shingles", "component_id", "kept").collect()), key=str)
+    assert got == brute(rows)
+
+
+def test_repeated_rows_and_names(spark):
+    t = "one two three four five six seven eight"
+    rows = [(1, t, 1, 1), (1, t, 1, 1), (1, "quite another text of some words", 2, 2), (None, t, 3, 3), (None, t, 3, 3), (2, t + " nine", 4, 4), (3, None, 5, 5)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, gone_id int, _gone int")
+    got = sorted(map(tuple, N.representatives(df).collect()), key=str)
+    assert N.representatives(df).columns == df.columns
+    assert got == sorted([rows[0], rows[2], rows[3], rows[4], rows[6]], key=str)  # "nine" makes four shingles of five: linked

@@ -2,12 +2,15 @@
 
 1. Each text becomes a set of word-shingle hashes, and the set a sketch. Texts with equal sets are one class.
 2. Bands of registers are bucketed. Members of a bucket are compared by their registers alone: pairs whose most likely
-   similarity is within five standard errors of the threshold, or above it, connect a cluster.
-3. The texts of each cluster meet once, and links are confirmed on the full sets. Only a spanning forest of the
-   confirmed links is passed on, and the components of these forests are the result.
+   similarity is within five standard errors of the threshold, or above it, connect a cluster. In a large bucket all are first compared
+   with its smallest member; only those unlike it are compared with all.
+3. The pairs named in step 2, each a member and the smallest of its tree, are confirmed on the full sets. That joins nearly all of a cluster
+   into one tree. Where others are left over, these meet all of their cluster, and links are confirmed on the full sets as well. The components
+   of all confirmed links are the result.
 
-Nothing is capped. A bucket or cluster larger than a chunk is cut by hash into chunks, and each pair of chunks is
-a group of its own, so that all pairs meet somewhere while no task holds more than two chunks.
+Nothing is capped. A bucket or cluster larger than a chunk is cut by hash into chunks of a fixed size, and each pair of chunks that may hold
+a new link is a group of its own; chunks of the one great tree don't meet each other, so what is moved grows with the members, times the
+chunks of those that are left over.
 
 With 32 bands of 5 registers a link of similarity 0.8 shares no bucket with probability 3e-6, one of 0.9 with 1e-12.
 
@@ -21,11 +24,11 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from tilecube.llm import sketches as S
-from tilecube.llm.common import per_batch, table, text_groups, written
+from tilecube.llm.common import per_batch, table, text_groups, unused, written
 from tilecube.llm.components import components
 
 PERCENT = 80
@@ -48,14 +51,22 @@ def sketched(docs: DataFrame, shingle: int = S.SHINGLE) -> DataFrame:
     return per_batch(docs.select("doc_id", "text"), fn, "doc_id long, n_shingles long, digest binary, regs binary")
 
 
-def chunk_pairs(rows: DataFrame, key: str, node: str, size: str, chunk: int) -> DataFrame:
-    """Adds (lo, hi): a row goes once to each pair of chunks that has its own; one group if all fit in a chunk."""
-    wide = F.greatest(F.lit(float(chunk)), F.sqrt(size))
-    m = F.when(F.col(size) <= chunk, F.lit(1)).otherwise(F.ceil(F.col(size) / wide)).cast("int")
-    own = F.pmod(F.xxhash64(node), m).cast("int")
-    other = F.explode(F.sequence(F.lit(0), m - 1))
-    got = rows.withColumn("_own", own).withColumn("_other", other)
-    return got.withColumn("lo", F.least("_own", "_other")).withColumn("hi", F.greatest("_own", "_other")).drop("_own", "_other")
+def chunk_pairs(rows: DataFrame, node: str, chunk: int) -> DataFrame:
+    """Adds (lo, hi), the groups in which rows meet: all in one if they fit in a chunk; else each chunk of the few with each other one.
+
+    Rows say whether they are among the `few` that may be linked with any, or the many that are one tree already; `n_few` and
+    `n_many` count both in the row's bucket or cluster. Chunks of the many aren't brought together.
+    """
+    m_few, m_many = (F.ceil(F.col(c) / chunk).cast("int") for c in ("n_few", "n_many"))
+    whole = F.col("n_few") + F.col("n_many") <= chunk
+    own = F.pmod(F.xxhash64(node), F.greatest(F.lit(1), F.when(F.col("few"), m_few).otherwise(m_many))).cast("int")
+    pair = lambda a, b: F.struct(F.least(a, b).cast("int").alias("lo"), F.greatest(a, b).cast("int").alias("hi"))
+    upto = lambda m: F.when(m > 0, F.sequence(F.lit(0), m - 1)).otherwise(F.array().cast("array<int>"))
+    with_few = F.transform(upto(m_few), lambda o: pair(own, o))
+    with_many = F.transform(upto(m_many), lambda o: pair(own, m_few + o))
+    of_many = F.transform(upto(m_few), lambda o: pair(o, m_few + own))
+    groups = F.when(whole, F.array(pair(F.lit(0), F.lit(0)))).when(F.col("few"), F.concat(with_few, with_many)).otherwise(of_many)
+    return rows.withColumn("at", F.explode(groups)).withColumn("lo", F.col("at.lo")).withColumn("hi", F.col("at.hi")).drop("at")
 
 
 def by_group(batches: Iterator[pa.RecordBatch], keys: list[str]) -> Iterator[pa.Table]:
@@ -155,24 +166,42 @@ def confirmed(sets: list[np.ndarray], percent: int) -> np.ndarray:
     return np.argwhere(np.triu(ok, 1))
 
 
+def _regs(column) -> np.ndarray:
+    return np.frombuffer(b"".join(column.to_pylist()), np.uint16).reshape(-1, S.REGISTERS)
+
+
+def few_edges(regs: np.ndarray, sizes: np.ndarray, few: np.ndarray, least: float) -> list[tuple[int, int]]:
+    """Likely pairs of the few: all among themselves, and with the many, which are one tree, the first."""
+    out, enough = [], int(S.REGISTERS * max(0.0, least - 0.05))
+    for i in np.flatnonzero(few):
+        j = np.flatnonzero((regs == regs[i]).sum(axis=1) >= enough)
+        j = j[(j > i) | ~few[j]]
+        if len(j):
+            j = j[S.similarity(np.broadcast_to(regs[i], (len(j), S.REGISTERS)), regs[j], np.full(len(j), sizes[i]), sizes[j]) >= least]
+            out += [(int(i), int(k)) for k in [*j[few[j]], *j[~few[j]][:1]]]
+    return out
+
+
+def _edges(pairs: list[tuple]) -> pa.RecordBatch:
+    a, b = zip(*pairs, strict=True)
+    return pa.record_batch([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
+
+
 def clusters(classes: DataFrame, percent: int = PERCENT) -> DataFrame:
-    """Edges (a, b) that connect classes which may be linked, from buckets of register bands."""
+    """Edges (a, b), b a smallest member as a rule, that connect classes which may be linked, from buckets of register bands."""
     width = 2 * S.BAND_SIZE
     band = F.explode(F.transform(F.sequence(F.lit(0), F.lit(S.BANDS - 1)), lambda i: F.xxhash64(F.substring("regs", i * width + 1, F.lit(width)), i)))
     rows = classes.select("rep", band.alias("bucket"))
-    sizes = written(rows.groupBy("bucket").agg(F.count("*").alias("members")).where("members > 1"), "buckets")
-    members = rows.join(sizes, "bucket")
-    members = members.join(classes.select("rep", "n_shingles", "regs"), "rep")
-    groups = chunk_pairs(members, "bucket", "rep", "members", BUCKET_CHUNK).select("bucket", "lo", "hi", "rep", "n_shingles", "regs")
-    keys = ["bucket", "lo", "hi"]
+    sizes = written(rows.groupBy("bucket").agg(F.count("*").alias("members"), F.min("rep").alias("root")).where("members > 1"), "buckets")
     least = percent / 100 - MARGIN
+    sketch = classes.select("rep", "n_shingles", "regs")
 
-    def run(batches):
-        for t in by_group(batches, keys):
+    def small(batches):
+        for t in by_group(batches, ["bucket"]):
             rep = t.column("rep").to_numpy()
             n = t.column("n_shingles").to_numpy().astype(float)
-            regs = np.frombuffer(b"".join(t.column("regs").to_pylist()), np.uint16).reshape(-1, S.REGISTERS)
-            at = group_bounds(t, keys)
+            regs = _regs(t.column("regs"))
+            at = group_bounds(t, ["bucket"])
             got = []
             first = at[:-1][np.diff(at) == 2]  # most buckets have two members: all at once
             if len(first):
@@ -182,44 +211,108 @@ def clusters(classes: DataFrame, percent: int = PERCENT) -> DataFrame:
                 if z - a > 2:
                     got += [(rep[a + x], rep[a + y]) for x, y in bucket_trees(regs[a:z], n[a:z], least)]
             if got:
-                a, b = zip(*got, strict=True)
-                yield pa.record_batch([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
+                yield _edges(got)
 
     # Sorted by rep as well: a tree's root is its smallest member, so a group's many buckets name the same few roots.
-    return groups.repartition(*keys).sortWithinPartitions(*keys, "rep").mapInArrow(run, "a long, b long").distinct()
+    fits = rows.join(sizes.where(F.col("members") <= BUCKET_CHUNK).select("bucket"), "bucket").join(sketch, "rep").select("bucket", "rep", "n_shingles", "regs")
+    edges = fits.repartition("bucket").sortWithinPartitions("bucket", "rep").mapInArrow(small, "a long, b long")
+    large = sizes.where(F.col("members") > BUCKET_CHUNK)
+    return (edges if large.isEmpty() else edges.unionByName(large_buckets(rows, sketch, large, least))).distinct()
+
+
+def large_buckets(rows: DataFrame, sketch: DataFrame, large: DataFrame, least: float) -> DataFrame:
+    """The same for buckets of more than a chunk: all with the root, and those unlike it with all."""
+    root = large.select("bucket", "root").join(sketch.select(F.col("rep").alias("root"), F.col("n_shingles").alias("root_n"), F.col("regs").alias("root_regs")), "root")
+    members = rows.join(root, "bucket").where("rep <> root").join(sketch, "rep")
+
+    def with_root(batches):
+        for b in batches:
+            if b.num_rows:
+                n, m = (b.column(c).to_numpy().astype(float) for c in ("n_shingles", "root_n"))
+                est = S.similarity(_regs(b.column("regs")), _regs(b.column("root_regs")), n, m)
+                yield pa.record_batch([b.column("bucket"), b.column("rep"), b.column("root"), pa.array(est < least)], ["bucket", "rep", "root", "few"])
+
+    star = written(members.select("bucket", "rep", "root", "n_shingles", "root_n", "regs", "root_regs").mapInArrow(with_root, "bucket long, rep long, root long, few boolean"), "stars")
+    counts = star.groupBy("bucket").agg(F.sum(F.col("few").cast("int")).alias("n_few"), (F.count("*") + 1 - F.sum(F.col("few").cast("int"))).alias("n_many")).where("n_few > 0")
+    every = star.select("bucket", "rep", "few").unionByName(large.select("bucket", F.col("root").alias("rep"), F.lit(False).alias("few")))
+    groups = chunk_pairs(every.join(counts, "bucket"), "rep", BUCKET_CHUNK).join(sketch, "rep").select("bucket", "lo", "hi", "rep", "few", "n_shingles", "regs")
+    keys = ["bucket", "lo", "hi"]
 
+    def run(batches):
+        for t in by_group(batches, keys):
+            rep, few, n, regs = t.column("rep").to_numpy(), np.asarray(t.column("few").to_numpy()).astype(bool), t.column("n_shingles").to_numpy().astype(float), _regs(t.column("regs"))
+            at = group_bounds(t, keys)
+            got = [(rep[a + x], rep[a + y]) for a, z in zip(at[:-1], at[1:], strict=True) for x, y in few_edges(regs[a:z], n[a:z], few[a:z], least)]
+            if got:
+                yield _edges(got)
+
+    left_over = groups.repartition(*keys).sortWithinPartitions(*keys, "rep").mapInArrow(run, "a long, b long")
+    return star.where("NOT few").select(F.col("rep").alias("a"), F.col("root").alias("b")).unionByName(left_over)
+
+
+def _groups_of_texts(t: pa.Table, keys: list[str], shingle: int) -> Iterator[tuple[int, int, list[np.ndarray]]]:
+    """(first row, end, sets) of whole groups, shingled about a chunk of text at a time."""
+    at = group_bounds(t, keys).tolist()
+    bounds, chars, lo = list(zip(at[:-1], at[1:], strict=True)), t.column("text").to_pylist(), 0
+    while lo < len(bounds):
+        hi, size = lo, 0
+        while hi < len(bounds) and (hi == lo or size < 1 << 21):
+            size += sum(len(x or "") for x in chars[bounds[hi][0] : bounds[hi][1]])
+            hi += 1
+        base = bounds[lo][0]
+        sets = S.shingle_sets(chars[base : bounds[hi - 1][1]], shingle)
+        for x, z in bounds[lo:hi]:
+            yield x, z, sets[x - base : z - base]
+        lo = hi
+
+
+def confirmed_edges(docs: DataFrame, edges: DataFrame, percent: int = PERCENT, shingle: int = S.SHINGLE) -> DataFrame:
+    """Those of the edges (a, b) that are links. A root's members are dealt into chunks, to each of which the root's text goes."""
+    texts = docs.where("doc_id is not null").select(F.col("doc_id").alias("rep"), "text")
+    roots = edges.groupBy("b").agg(F.ceil(F.count("*") / CLUSTER_CHUNK).cast("int").alias("m"))
+    dealt = edges.join(roots, "b").select("b", F.pmod(F.xxhash64("a"), F.col("m")).cast("int").alias("salt"), F.col("a").alias("rep"), F.lit(1).alias("place"))
+    heads = roots.select("b", F.explode(F.sequence(F.lit(0), F.col("m") - 1)).alias("salt"), F.col("b").alias("rep"), F.lit(0).alias("place"))
+    keys = ["b", "salt"]
+
+    def run(batches):
+        for t in by_group(batches, keys):
+            rep, place, got = t.column("rep").to_numpy(), t.column("place").to_numpy(), []
+            for x, z, sets in _groups_of_texts(t, keys, shingle):
+                n = int((place[x:z] == 0).sum())  # more than one where an id has several texts
+                got += [(rep[x + i], rep[x]) for i in range(n, z - x) if any(S.linked(sets[k], sets[i], percent) for k in range(n))]
+            if got:
+                yield _edges(got)
+
+    rows = dealt.unionByName(heads).join(texts, "rep").select(*keys, "rep", "place", "text")
+    return rows.repartition(*keys).sortWithinPartitions(*keys, "place", "rep").mapInArrow(run, "a long, b long").where("a <> b").distinct()
 
-def confirmed_links(docs: DataFrame, of_cluster: DataFrame, percent: int = PERCENT, shingle: int = S.SHINGLE) -> DataFrame:
-    """Links (a, b), a spanning forest of all confirmed ones in each group of a cluster's texts; of_cluster: (rep, cluster, members)."""
+
+def remaining_links(docs: DataFrame, cluster: DataFrame, tree: DataFrame, percent: int = PERCENT, shingle: int = S.SHINGLE) -> DataFrame:
+    """Links (a, b) between different confirmed trees of a cluster, as a spanning forest for each group.
+
+    cluster and tree: (node, label). The greatest tree of a cluster are its many; all others are the few, which meet everybody.
+    """
+    own = cluster.withColumnRenamed("label", "cluster").join(tree.withColumnRenamed("label", "tree"), "node", "left").withColumn("tree", F.coalesce("tree", "node"))
+    trees = own.groupBy("cluster", "tree").agg(F.count("*").alias("n"))
+    most = trees.groupBy("cluster").agg(F.max(F.struct("n", (-F.col("tree")).alias("t"))).alias("top"), F.sum("n").alias("all"), F.count("*").alias("trees")).where("trees > 1")
+    most = written(most.select("cluster", (-F.col("top.t")).alias("top"), F.col("top.n").alias("n_many"), (F.col("all") - F.col("top.n")).alias("n_few")), "left-over")
+    rows = own.join(most, "cluster").select("cluster", "tree", F.col("node").alias("rep"), (F.col("tree") != F.col("top")).alias("few"), "n_few", "n_many")
     texts = docs.where("doc_id is not null").select(F.col("doc_id").alias("rep"), "text")
-    rows = chunk_pairs(of_cluster.join(texts, "rep"), "cluster", "rep", "members", CLUSTER_CHUNK)
     keys = ["cluster", "lo", "hi"]
 
     def run(batches):
         for t in by_group(batches, keys):
-            rep = t.column("rep").to_numpy()
-            at = group_bounds(t, keys)
-            bounds = list(zip(at[:-1].tolist(), at[1:].tolist(), strict=True))
-            chars = t.column("text").to_pylist()
-            a, b, lo = [], [], 0
-            while lo < len(bounds):  # whole groups of about a chunk of text at a time
-                hi, size = lo, 0
-                while hi < len(bounds) and (hi == lo or size < 1 << 21):
-                    size += sum(len(x or "") for x in chars[bounds[hi][0] : bounds[hi][1]])
-                    hi += 1
-                base = bounds[lo][0]
-                sets = S.shingle_sets(chars[base : bounds[hi - 1][1]], shingle)
-                for x, z in bounds[lo:hi]:
-                    if z - x > 1:
-                        for i, r in forest(z - x, confirmed(sets[x - base : z - base], percent)):
-                            a.append(rep[x + i])
-                            b.append(rep[x + r])
-                lo = hi
-            if a:
-                yield pa.record_batch([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
-
-    picked = rows.select(*keys, "rep", "text").repartition(*keys).sortWithinPartitions(*keys, "rep")
-    return picked.mapInArrow(run, "a long, b long").where("a <> b").distinct()
+            rep, trees, got = t.column("rep").to_numpy(), t.column("tree").to_numpy(), []
+            for x, z, sets in _groups_of_texts(t, keys, shingle):
+                label = trees[x:z]
+                if z - x > 1 and (label != label[0]).any():
+                    pairs = confirmed(sets, percent)
+                    got += [(rep[x + i], rep[x + r]) for i, r in forest(z - x, pairs[label[pairs[:, 0]] != label[pairs[:, 1]]])]
+            if got:
+                yield _edges(got)
+
+    picked = chunk_pairs(rows, "rep", CLUSTER_CHUNK).join(texts, "rep").select(*keys, "rep", "tree", "text")
+    return picked.repartition(*keys).sortWithinPartitions(*keys, "rep").mapInArrow(run, "a long, b long").where("a <> b").distinct()
 
 
 def near_dedup(docs: DataFrame, percent: int = PERCENT, shingle: int = S.SHINGLE) -> DataFrame:
@@ -228,10 +321,11 @@ def near_dedup(docs: DataFrame, percent: int = PERCENT, shingle: int = S.SHINGLE
     sets = every.where("digest is not null and doc_id is not null")
     # Equal digests have equal registers; any of them will do.
     classes = written(sets.groupBy("digest").agg(F.min("doc_id").alias("rep"), F.max("n_shingles").alias("n_shingles"), F.max("regs").alias("regs"), F.count("*").alias("copies")), "classes")
-    cluster = components(written(clusters(classes, percent), "candidates"))
-    size = written(cluster.groupBy("label").agg(F.count("*").alias("members")), "sizes")
-    of_cluster = cluster.join(size, "label").select(F.col("node").alias("rep"), F.col("label").alias("cluster"), "members")
-    found = components(written(confirmed_links(docs, of_cluster, percent, shingle), "links"))
+    candidates = written(clusters(classes, percent), "candidates")
+    links = written(confirmed_edges(docs, candidates, percent, shingle), "links")
+    tree = components(links)
+    more = written(remaining_links(docs, components(candidates), tree, percent, shingle), "links")
+    found = tree if more.isEmpty() else components(links.unionByName(more))
     label = classes.where("copies > 1").select("digest", "rep").unionByName(classes.join(found, F.col("rep") == F.col("node"), "left_semi").select("digest", "rep")).distinct()
     label = written(label.join(found, F.col("rep") == F.col("node"), "left").select("digest", F.col("rep").alias("class_id"), F.coalesce("label", "rep").alias("component_id")), "components")
     return every.join(label, "digest", "left").select(
@@ -241,9 +335,18 @@ def near_dedup(docs: DataFrame, percent: int = PERCENT, shingle: int = S.SHINGLE
 
 
 def representatives(docs: DataFrame, percent: int = PERCENT, shingle: int = 5) -> DataFrame:
-    """One document of each group, with all columns. Stages on word shingles take five words."""
-    gone = near_dedup(docs, percent, shingle).where(~F.col("kept")).select(F.col("doc_id").alias("_gone"))
-    return docs.join(gone, docs["doc_id"] == F.col("_gone"), "left_anti")
+    """One document of each group, with all columns; of rows with the same id and text one stays. Stages on word shingles take five words."""
+    gone_id, own_text, copies, copy = unused(docs, "gone_id", "own_text", "copies", "copy")
+    gone = near_dedup(docs, percent, shingle).where(~F.col("kept")).select(F.col("doc_id").alias(gone_id)).distinct()
+    rows = docs.join(gone, docs["doc_id"] == F.col(gone_id), "left_anti").withColumn(own_text, F.xxhash64("text"))
+    again = rows.where(F.col("doc_id").isNotNull()).groupBy("doc_id", own_text).agg(F.count("*").alias(copies)).where(F.col(copies) > 1).drop(copies)
+    again = written(again, "repeats")
+    if again.isEmpty():
+        return rows.select(*docs.columns)
+    key = ["doc_id", own_text]
+    once = rows.join(again, (rows["doc_id"] == again["doc_id"]) & (rows[own_text] == again[own_text]), "left_anti")
+    several = rows.join(again, key, "left_semi").withColumn(copy, F.row_number().over(Window.partitionBy(*key).orderBy(*key))).where(F.col(copy) == 1)
+    return once.select(*docs.columns).unionByName(several.select(*docs.columns))
 
 
 def op8_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
