@@ -17,7 +17,7 @@ TABLE_COLUMNS = {
     "labels": ("doc_id", "quality", "toxic"),
 }
 #: Texts are cut into groups of about so many characters, which bounds what one numpy step holds.
-CHUNK_CHARS = 1 << 20
+CHUNK_CHARS = 1 << 19
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
