@@ -33,6 +33,8 @@ from tilecube.llm.components import components
 
 PERCENT = 80
 BUCKET_CHUNK, CLUSTER_CHUNK = 1024, 64
+#: Ids that may be broadcast: some 24 bytes each, so about 100 MB.
+BROADCAST_IDS = 4_000_000
 MARGIN = 5 * (0.8 * 0.2 / S.REGISTERS) ** 0.5
 
 
@@ -266,6 +268,13 @@ def _groups_of_texts(t: pa.Table, keys: list[str], shingle: int) -> Iterator[tup
         lo = hi
 
 
+def texts_of(docs: DataFrame, cluster: DataFrame) -> DataFrame:
+    """(doc_id, text) of the members of clusters. Up to BROADCAST_IDS of their ids go to the texts; beyond that both are shuffled."""
+    ids = cluster.select(F.col("node").alias("doc_id"))
+    few = ids.count() <= BROADCAST_IDS
+    return docs.select("doc_id", "text").join(F.broadcast(ids) if few else ids, "doc_id", "left_semi")
+
+
 def confirmed_edges(docs: DataFrame, edges: DataFrame, percent: int = PERCENT, shingle: int = S.SHINGLE) -> DataFrame:
     """Those of the edges (a, b) that are links. A root's members are dealt into chunks, to each of which the root's text goes."""
     texts = docs.where("doc_id is not null").select(F.col("doc_id").alias("rep"), "text")
@@ -322,9 +331,11 @@ def near_dedup(docs: DataFrame, percent: int = PERCENT, shingle: int = S.SHINGLE
     # Equal digests have equal registers; any of them will do.
     classes = written(sets.groupBy("digest").agg(F.min("doc_id").alias("rep"), F.max("n_shingles").alias("n_shingles"), F.max("regs").alias("regs"), F.count("*").alias("copies")), "classes")
     candidates = written(clusters(classes, percent), "candidates")
-    links = written(confirmed_edges(docs, candidates, percent, shingle), "links")
+    cluster = components(candidates)
+    texts = written(texts_of(docs, cluster), "texts")
+    links = written(confirmed_edges(texts, candidates, percent, shingle), "links")
     tree = components(links)
-    more = written(remaining_links(docs, components(candidates), tree, percent, shingle), "links")
+    more = written(remaining_links(texts, cluster, tree, percent, shingle), "links")
     found = tree if more.isEmpty() else components(links.unionByName(more))
     label = classes.where("copies > 1").select("digest", "rep").unionByName(classes.join(found, F.col("rep") == F.col("node"), "left_semi").select("digest", "rep")).distinct()
     label = written(label.join(found, F.col("rep") == F.col("node"), "left").select("digest", F.col("rep").alias("class_id"), F.coalesce("label", "rep").alias("component_id")), "components")
