@@ -145,16 +145,20 @@ def distinct_spans(cp: np.ndarray, starts: np.ndarray, stops: np.ndarray) -> tup
 
 
 class TokenCache:
-    """Values of pre-tokens seen in this process; emptied when it holds `bound` of them."""
+    """Values of pre-tokens seen in this process, about `bound` at most: when the newer half is full the older one, whose
+    tokens weren't asked for since, is given up."""
 
     def __init__(self, make: Callable[[list[str]], list], bound: int = 1 << 20):
-        self.make, self.bound, self.known = make, bound, {}
+        self.make, self.bound, self.known, self.older = make, bound, {}, {}
 
     def get(self, tokens: list[str]) -> list:
-        known = self.known
-        if len(known) + len(tokens) > self.bound:
-            known.clear()
+        if len(self.known) > self.bound // 2:
+            self.known, self.older = {}, self.known
+        known, older = self.known, self.older
         new = [t for t in tokens if t not in known]
+        if new and older:
+            known.update((t, older[t]) for t in new if t in older)
+            new = [t for t in new if t not in older]
         if new:
             known.update(zip(new, self.make(new), strict=True))
         return [known[t] for t in tokens]

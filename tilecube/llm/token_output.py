@@ -32,7 +32,7 @@ from tilecube.llm.pretokens import TokenCache, added_pattern, read_spec, tokens_
 END_ID = 2
 OWN_COLUMNS = ("doc_id", "file_no", "file_start", "n_tokens", "ids")
 #: Pre-tokens whose ids a process keeps.
-CACHED = 1 << 18
+CACHED = 1 << 19
 ROW_GROUP_BYTES, PAGE_BYTES, PAGE_ROWS = 32 << 20, 256 << 10, 1000
 _encoders: dict[str, LibraryEncoder] = {}
 
