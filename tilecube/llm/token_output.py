@@ -32,7 +32,9 @@ from tilecube.llm.pretokens import TokenCache, added_pattern, read_spec, tokens_
 END_ID = 2
 OWN_COLUMNS = ("doc_id", "file_no", "file_start", "n_tokens", "ids")
 #: Pre-tokens whose ids a process keeps.
-CACHED = 1 << 19
+CACHED = 1 << 20
+#: Characters of the texts that are encoded at once.
+GROUP_CHARS = 1 << 19
 ROW_GROUP_BYTES, PAGE_BYTES, PAGE_ROWS = 32 << 20, 256 << 10, 1000
 _encoders: dict[str, LibraryEncoder] = {}
 
@@ -124,7 +126,7 @@ def write_tokens(
         no, start = TaskContext.get().partitionId(), 0
         for b in batches:
             texts = [t or "" for t in b.column(b.num_columns - 1).to_pylist()]
-            for lo, hi in text_groups(texts):
+            for lo, hi in text_groups(texts, GROUP_CHARS):
                 ids, n = encoder(tokenizer).encode(texts[lo:hi], end_id)
                 ends = np.cumsum(n)
                 lists = pa.ListArray.from_arrays(pa.array(np.append(0, ends).astype(np.int32)), pa.array(ids))
