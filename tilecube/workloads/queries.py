@@ -321,7 +321,8 @@ def cost_values_read(spark, sf_dir):
     p = query.plan(ix, "ord", BOX, CITY)
     got = query.fetch(ix, p, p.runs).select(F.size("vals").cast("bigint").alias("n"), F.size(F.filter("vals", lambda v: v.isNotNull())).cast("bigint").alias("good"))
     naive = feeds.ord1(spark, sf_dir).where(F.col("day").between(CITY.d0, CITY.d1)).agg(F.count("*").alias("values_read_naive"))
-    return got.agg(F.sum("good").alias("values_returned"), F.sum("n").alias("values_read_index")).crossJoin(naive)  # one row each
+    total = lambda c: F.coalesce(F.sum(c), F.lit(0)).cast("bigint")
+    return got.agg(total("good").alias("values_returned"), total("n").alias("values_read_index")).crossJoin(naive)  # one row each
 
 
 _OPENED = [("city", "ord", BOX, CITY), ("point", "ord", Rect(GX + 5, GY + 7, GX + 6, GY + 8), CITY), ("quarter", "ord", BOX, DateRange(day("2012-12-25"), day("2013-02-05")))]
@@ -341,7 +342,7 @@ def _opened_sql(name, box, dates):
  hit AS ({" UNION ALL ".join(_opened_sql(n, r, t) for n, _, r, t in _OPENED)}),
  asks(asked) AS (VALUES {", ".join(f"('{n}')" for n, *_ in _OPENED)}),
  full_hit AS (SELECT asked, h.level, h.period, block, matching * per.n AS matching, least(size, 144 - block * size) * per.n AS read FROM hit h JOIN sizes USING (level) JOIN per ON per.level = h.level AND per.period = h.period)
- SELECT asked, count(DISTINCT (level, period)) AS partitions, count(block) AS blocks, CAST(coalesce(sum(read), 0) AS BIGINT) AS values_read, CAST(coalesce(sum(matching), 0) AS BIGINT) AS values_matching
+ SELECT asked, count(DISTINCT level || ' ' || period) AS partitions, count(block) AS blocks, CAST(coalesce(sum(read), 0) AS BIGINT) AS values_read, CAST(coalesce(sum(matching), 0) AS BIGINT) AS values_matching
  FROM (SELECT a.asked, f.level, f.period, f.block, f.matching, f.read FROM asks a LEFT JOIN full_hit f USING (asked)) GROUP BY asked""")
 def cost_blocks_read(spark, sf_dir):
     """What selections open and what of it they use: values are stored in blocks, so more is read than is returned."""
