@@ -86,6 +86,40 @@ def test_learning_equals_plain_counting_and_scores_the_query(spark, sf_dir):
         assert abs(r.score - model.score(texts[r.doc_id])) < 1e-9
 
 
+def test_copies_are_one_piece_of_evidence(spark):
+    import random
+
+    rng = random.Random(11)
+
+    def prose(n):
+        return ["".join(rng.choice("bdfglmnprstaeiou") for _ in range(rng.randrange(5, 12))) for _ in range(n)]
+
+    texts, toxic = [], []
+    one = prose(120)
+    for _ in range(150):  # copies with an own word at the end, and one word changed
+        words = one[:]
+        words[rng.randrange(120)] = "changed"
+        texts.append(" ".join([*words, "grobian", *prose(1)]))
+        toxic.append(1)
+    for _ in range(150):
+        words = prose(60)
+        words[rng.randrange(60)] = "grobian"
+        texts.append(" ".join(words))
+        toxic.append(1)
+    for _ in range(300):
+        texts.append(" ".join(prose(60)))
+        toxic.append(0)
+    docs = spark.createDataFrame([(i, t) for i, t in enumerate(texts)], "doc_id long, text string")
+    labels = spark.createDataFrame([(i, 1, y) for i, y in enumerate(toxic)], "doc_id long, quality int, toxic int")
+    model = T.learn(docs, labels)
+    assert [t[:2] for t in model.terms] == [("grobian", False)]
+    rows = docs.select("doc_id", T.F.lit(1).alias("y"), "text")
+    kept = {r.doc_id for r in T.without_copies(rows.where("doc_id < 300")).collect()}
+    assert len(kept & set(range(150))) == 1 and set(range(150, 300)) <= kept
+    blank = spark.createDataFrame([(1, 1, None), (2, 1, ""), (3, 1, "a b"), (4, 1, "a b"), (5, 0, "a b")], "doc_id long, y int, text string")
+    assert {r.doc_id for r in T.without_copies(blank).collect()} == {1, 2, 3, 5} and T.without_copies(blank.limit(0)).count() == 0
+
+
 def test_held_out_accuracy(spark):
     sf = "/root/testdata/sf0.1"
     truth = {r.doc_id: r.toxic for r in spark.read.parquet(f"{sf}/labels.parquet").collect()}

@@ -1,7 +1,8 @@
 """Toxicity: a lexicon trie met with Levenshtein automata, and context windows that tell quotes from abuse.
 
 Learning, from a bounded sample of labelled rows: terms are words, or word beginnings (for languages that inflect or
-compound), that occur clearly more in toxic texts: a test of the two shares decides, with `evidence` standard errors. They form a trie. For a word of a text, the
+compound), that occur clearly more in toxic texts: a test of the two shares decides, with `evidence` standard errors. Copies of
+one text aren't independent evidence, so one of them is learned from. The terms form a trie. For a word of a text, the
 Levenshtein automaton (bit-parallel, one mask of states for each number of errors) walks the trie and is left as soon as
 it has no live state; so a misspelled term is found without trying every term. Each hit is weighed
 by its context: between a pair of quotation marks that aren't far apart, or after a reporting word, it is a quotation. An
@@ -24,15 +25,17 @@ import re
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from tilecube.llm.common import dropped, held_out, per_batch, table, written
+from tilecube.llm.common import dropped, held_out, per_batch, table, text_groups, written
 from tilecube.llm.samples import smallest_by_hash
+from tilecube.llm.sketches import BAND_SIZE, BANDS, mix, registers, shingle_sets
 
 TOXIC_ROWS, CLEAN_ROWS = 1500, 3000
 LEAST_TEXTS, EVIDENCE, LEAST_ODDS, LEAST_PREFIX, MOST_PREFIX = 5, 6.0, 2.5, 4, 10
 WINDOW = 6
+COPY_SHINGLE = 5
 #: Words of so many letters may have an error in the first one.
 FIRST_LETTER = 6
 WORD = re.compile(r"\w[\w@$*]*")
@@ -154,6 +157,35 @@ def forms_of(text: str) -> set[tuple[str, bool]]:
     return {(w, False) for w in words if 2 < len(w) <= 40} | {(w[:k], True) for w in words for k in range(LEAST_PREFIX, min(len(w), MOST_PREFIX) + 1)}
 
 
+def copy_keys(texts: list[str]) -> list[list[int]]:
+    """For each text a key for each band of its registers of word shingles; none without words."""
+    bands = np.arange(BANDS, dtype=np.uint64) << np.uint64(48)
+    out = []
+    for a, b in text_groups(texts):
+        for s in shingle_sets(texts[a:b], COPY_SHINGLE):
+            keys = np.zeros(0, np.uint64)
+            if len(s):
+                r = registers(s).reshape(BANDS, BAND_SIZE).astype(np.uint64)
+                keys = mix(bands)
+                for j in range(BAND_SIZE):
+                    keys = mix(keys ^ r[:, j])
+            out.append(keys.view(np.int64).tolist())
+    return out
+
+
+def without_copies(rows: DataFrame) -> DataFrame:
+    """Rows (doc_id, y, text) but those that share a band with a smaller id of their class, as texts with a similarity of 0.8 do."""
+
+    def fn(batch: pa.RecordBatch) -> pa.RecordBatch:
+        keys = copy_keys([t or "" for t in batch.column(2).to_pylist()])
+        return pa.record_batch([batch.column(0), batch.column(1), pa.array(keys, pa.list_(pa.int64()))], ["doc_id", "y", "keys"])
+
+    keys = per_batch(rows.select("doc_id", "y", "text"), fn, "doc_id long, y int, keys array<long>").select("doc_id", "y", F.explode("keys").alias("key"))
+    first = F.min("doc_id").over(Window.partitionBy("y", "key"))
+    copies = keys.select("doc_id", (F.col("doc_id") > first).alias("later")).where("later").select("doc_id").distinct()
+    return rows.join(F.broadcast(copies), "doc_id", "left_anti")
+
+
 def form_counts(rows: DataFrame) -> DataFrame:
     """(form, prefix, a, b): in how many toxic and clean texts of (y, text) a form occurs."""
 
@@ -251,7 +283,8 @@ def learn(docs: DataFrame, labels: DataFrame, toxic_rows: int = TOXIC_ROWS, clea
     picked = smallest_by_hash(known.select("doc_id", "y", F.lit("").alias("text")), "y", {0: clean_rows, 1: toxic_rows}, counts)
     ids = docs.sparkSession.createDataFrame([(r["doc_id"], r["y"]) for r in picked], "doc_id long, y int")
     # Bounded by the two parameters, hence small enough to broadcast.
-    rows = written(docs.select("doc_id", "text").join(F.broadcast(ids), "doc_id").groupBy("doc_id", "y").agg(F.min("text").alias("text")), "labelled")
+    sampled = written(docs.select("doc_id", "text").join(F.broadcast(ids), "doc_id").groupBy("doc_id", "y").agg(F.min("text").alias("text")), "sampled")
+    rows = written(without_copies(sampled), "labelled")
     found = {r["y"]: r["n"] for r in rows.groupBy("y").agg(F.count("*").alias("n")).collect()}
     if len(found) < 2:
         return Model()
@@ -261,7 +294,7 @@ def learn(docs: DataFrame, labels: DataFrame, toxic_rows: int = TOXIC_ROWS, clea
         return Model()
     common = common_words(forms, terms)
     x, y = text_features(rows, (terms, common))
-    dropped(rows, forms)
+    dropped(sampled, rows, forms)
     each = {k: counts[k] / max(1, (y == k).sum()) for k in (0, 1)}  # undoes the uneven sampling of the classes
     weight = np.where(y == 1, each[1], each[0])
     return Model(terms, common, fit(x, y, weight / weight.mean()))
