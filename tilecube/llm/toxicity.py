@@ -50,18 +50,44 @@ def errors_allowed(letters: int) -> int:
     return 0 if letters < 5 else 1 if letters < 9 else 2
 
 
+def letters_of(word: str) -> int:
+    """A set of letters as bits; letters that share a bit make it smaller, so what is missing is never overrated."""
+    bits = 0
+    for c in word:
+        bits |= 1 << (ord(c) & 63)
+    return bits
+
+
 class Lexicon:
-    """Terms in a trie. A node is a dict by character; "" holds (term's number, whether it stands for a beginning)."""
+    """Terms in a trie: a node is (its term's number and whether it stands for a beginning, or None, and its branches).
+
+    A branch is (character, letters that all terms below it have, node). An error adds one new letter at most, so a branch
+    of which a word lacks more letters than it may have errors isn't entered.
+    """
 
     def __init__(self, terms: list[tuple[str, bool, float]], common: frozenset[str] = frozenset()):
-        self.terms, self.common, self.trie = terms, common, {}
+        self.terms, self.common = terms, common
+        grown: dict = {}
         for i, (word, prefix, _) in enumerate(terms):
-            node = self.trie
+            node = grown
             for c in word:
                 node = node.setdefault(c, {})
             node[""] = (i, prefix)
+        self.trie = self._node(grown)[0]
+        self.starts = frozenset(c for c, _, _ in self.trie[1])
         self.known = _Known(self)
 
+    def _node(self, grown: dict) -> tuple[tuple, int]:
+        term, shared, branches = grown.get(""), -1, []
+        if term is not None:
+            shared = letters_of(self.terms[term[0]][0])
+        for c, below in grown.items():
+            if c != "":
+                node, letters = self._node(below)
+                branches.append((c, letters, node))
+                shared &= letters
+        return (term, branches), shared
+
     def match(self, word: str) -> tuple[int, int] | None:
         """(term's number, errors) of the nearest term; None if there is none.
 
@@ -69,19 +95,23 @@ class Lexicon:
         letter from FIRST_LETTER letters on; a beginning allows them by its own length.
         """
         n = len(word)
-        if word in self.common or (n < FIRST_LETTER and word[:1] not in self.trie):
+        if word in self.common or (n < FIRST_LETTER and word[:1] not in self.starts):
             return None
         most = errors_allowed(n)
+        lacked = ~letters_of(word)
+        first = [x for x in self.trie[1] if (x[1] & lacked).bit_count() <= most and (n >= FIRST_LETTER or x[0] == word[0])]
+        if not first:
+            return None
         at: dict[str, int] = {}
         for i, c in enumerate(word):
             at[c] = at.get(c, 0) | 1 << i
         best: tuple[int, int] | None = None
         start = [(1 << (e + 1)) - 1 for e in range(most + 1)]  # with e errors, e letters of the word may be left out
-        stack = [(self.trie, start, 0)]
+        stack = [(None, first, start, 0)]
         while stack:
-            node, live, depth = stack.pop()
-            if "" in node:
-                i, prefix = node[""]
+            term, branches, live, depth = stack.pop()
+            if term is not None:
+                i, prefix = term
                 if prefix:
                     e = next((e for e, s in enumerate(live[: errors_allowed(depth) + 1]) if s), None)
                     if e is not None and (best is None or e < best[1] or (e == best[1] and depth > len(self.terms[best[0]][0]))):
@@ -90,15 +120,15 @@ class Lexicon:
                     e = next((e for e, s in enumerate(live) if s >> n & 1), None)
                     if e is not None and (best is None or (e, i) < (best[1], best[0])):
                         best = (i, e)
-            for c, child in node.items():
-                if c == "" or (depth == 0 and n < FIRST_LETTER and c != word[0]):
+            for c, letters, (below, further) in branches:
+                if (letters & lacked).bit_count() > most:
                     continue
                 m = at.get(c, 0)
                 states = [(live[0] & m) << 1]
                 for e in range(1, most + 1):
                     states.append((live[e] & m) << 1 | live[e - 1] | live[e - 1] << 1 | states[e - 1] << 1)
                 if any(states):
-                    stack.append((child, states, depth + 1))
+                    stack.append((below, further, states, depth + 1))
         return best
 
 
