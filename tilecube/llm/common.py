@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
@@ -76,6 +77,26 @@ def held_out(doc_id: Column) -> Column:
     return F.coalesce(F.crc32(doc_id.cast("string")) % 5 == 0, F.lit(True))
 
 
+def given_back() -> None:
+    """Returns freed memory to the system: Python workers outlive their task, and the next stage's needs would come on top."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # other C libraries have none
+    if trim:
+        trim(0)
+
+
+def freeing(run: Callable) -> Callable:
+    """A function of a partition's batches that gives memory back when it ends."""
+
+    def whole(batches):
+        try:
+            yield from run(batches)
+        finally:
+            given_back()
+
+    return whole
+
+
 def per_batch(df: DataFrame, fn: Callable[[pa.RecordBatch], pa.RecordBatch], schema) -> DataFrame:
     """mapInArrow with a function of one batch; empty batches are skipped."""
 
@@ -84,7 +105,7 @@ def per_batch(df: DataFrame, fn: Callable[[pa.RecordBatch], pa.RecordBatch], sch
             if b.num_rows:
                 yield fn(b)
 
-    return df.mapInArrow(run, schema)
+    return df.mapInArrow(freeing(run), schema)
 
 
 def text_groups(texts: list[str], limit: int = CHUNK_CHARS) -> Iterator[tuple[int, int]]:

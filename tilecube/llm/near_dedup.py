@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from tilecube.llm import sketches as S
-from tilecube.llm.common import per_batch, table, text_groups, unused, written
+from tilecube.llm.common import freeing, per_batch, table, text_groups, unused, written
 from tilecube.llm.components import components
 
 PERCENT = 80
@@ -217,7 +217,7 @@ def clusters(classes: DataFrame, percent: int = PERCENT) -> DataFrame:
 
     # Sorted by rep as well: a tree's root is its smallest member, so a group's many buckets name the same few roots.
     fits = rows.join(sizes.where(F.col("members") <= BUCKET_CHUNK).select("bucket"), "bucket").join(sketch, "rep").select("bucket", "rep", "n_shingles", "regs")
-    edges = fits.repartition("bucket").sortWithinPartitions("bucket", "rep").mapInArrow(small, "a long, b long")
+    edges = fits.repartition("bucket").sortWithinPartitions("bucket", "rep").mapInArrow(freeing(small), "a long, b long")
     large = sizes.where(F.col("members") > BUCKET_CHUNK)
     return (edges if large.isEmpty() else edges.unionByName(large_buckets(rows, sketch, large, least))).distinct()
 
@@ -234,7 +234,7 @@ def large_buckets(rows: DataFrame, sketch: DataFrame, large: DataFrame, least: f
                 est = S.similarity(_regs(b.column("regs")), _regs(b.column("root_regs")), n, m)
                 yield pa.record_batch([b.column("bucket"), b.column("rep"), b.column("root"), pa.array(est < least)], ["bucket", "rep", "root", "few"])
 
-    star = written(members.select("bucket", "rep", "root", "n_shingles", "root_n", "regs", "root_regs").mapInArrow(with_root, "bucket long, rep long, root long, few boolean"), "stars")
+    star = written(members.select("bucket", "rep", "root", "n_shingles", "root_n", "regs", "root_regs").mapInArrow(freeing(with_root), "bucket long, rep long, root long, few boolean"), "stars")
     counts = star.groupBy("bucket").agg(F.sum(F.col("few").cast("int")).alias("n_few"), (F.count("*") + 1 - F.sum(F.col("few").cast("int"))).alias("n_many")).where("n_few > 0")
     every = star.select("bucket", "rep", "few").unionByName(large.select("bucket", F.col("root").alias("rep"), F.lit(False).alias("few")))
     groups = chunk_pairs(every.join(counts, "bucket"), "rep", BUCKET_CHUNK).join(sketch, "rep").select("bucket", "lo", "hi", "rep", "few", "n_shingles", "regs")
@@ -248,7 +248,7 @@ def large_buckets(rows: DataFrame, sketch: DataFrame, large: DataFrame, least: f
             if got:
                 yield _edges(got)
 
-    left_over = groups.repartition(*keys).sortWithinPartitions(*keys, "rep").mapInArrow(run, "a long, b long")
+    left_over = groups.repartition(*keys).sortWithinPartitions(*keys, "rep").mapInArrow(freeing(run), "a long, b long")
     return star.where("NOT few").select(F.col("rep").alias("a"), F.col("root").alias("b")).unionByName(left_over)
 
 
@@ -293,7 +293,7 @@ def confirmed_edges(docs: DataFrame, edges: DataFrame, percent: int = PERCENT, s
                 yield _edges(got)
 
     rows = dealt.unionByName(heads).join(texts, "rep").select(*keys, "rep", "place", "text")
-    return rows.repartition(*keys).sortWithinPartitions(*keys, "place", "rep").mapInArrow(run, "a long, b long").where("a <> b").distinct()
+    return rows.repartition(*keys).sortWithinPartitions(*keys, "place", "rep").mapInArrow(freeing(run), "a long, b long").where("a <> b").distinct()
 
 
 def remaining_links(docs: DataFrame, cluster: DataFrame, tree: DataFrame, percent: int = PERCENT, shingle: int = S.SHINGLE) -> DataFrame:
@@ -321,7 +321,7 @@ def remaining_links(docs: DataFrame, cluster: DataFrame, tree: DataFrame, percen
                 yield _edges(got)
 
     picked = chunk_pairs(rows, "rep", CLUSTER_CHUNK).join(texts, "rep").select(*keys, "rep", "tree", "text")
-    return picked.repartition(*keys).sortWithinPartitions(*keys, "rep").mapInArrow(run, "a long, b long").where("a <> b").distinct()
+    return picked.repartition(*keys).sortWithinPartitions(*keys, "rep").mapInArrow(freeing(run), "a long, b long").where("a <> b").distinct()
 
 
 def near_dedup(docs: DataFrame, percent: int = PERCENT, shingle: int = S.SHINGLE) -> DataFrame:

@@ -105,13 +105,13 @@ _powers: dict[int, tuple[np.ndarray, np.ndarray]] = {}
 
 
 def powers_of(multiplier: int, n: int) -> tuple[np.ndarray, np.ndarray]:
-    """At least n powers of an odd number and of its inverse, modulo 2^64; kept for the next call."""
+    """At least n powers of an odd number and of its inverse, modulo 2^64; kept for the next call unless they are very many."""
     got = _powers.get(multiplier)
     if got is None or len(got[0]) < n:
         size = max(n, 1 << 16) * 5 // 4
         both = (multiplier | 1, pow(multiplier | 1, -1, 1 << 64))
         got = tuple(np.cumprod(np.full(size, x, np.uint64)) for x in both)
-        if size < 1 << 22:
+        if size <= 1 << 21:
             _powers[multiplier] = got
     return got
 

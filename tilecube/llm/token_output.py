@@ -26,7 +26,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from tilecube.llm.common import per_batch, shared_dir, table, text_groups
+from tilecube.llm.common import freeing, per_batch, shared_dir, table, text_groups
 from tilecube.llm.pretokens import TokenCache, added_pattern, read_spec, tokens_of
 
 END_ID = 2
@@ -135,7 +135,7 @@ def write_tokens(
                 start += int(ends[-1])
 
     fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema.fields[:-1])
-    made = rows.mapInArrow(run, f"{fields}, file_no int, file_start long, n_tokens long, ids array<int>")
+    made = rows.mapInArrow(freeing(run), f"{fields}, file_no int, file_start long, n_tokens long, ids array<int>")
     options = {"parquet.block.size": row_group_bytes, "parquet.page.size": page_bytes, "parquet.page.row.count.limit": page_rows}
     options |= {"parquet.enable.dictionary": str(encoding == "dictionary").lower()}
     if encoding == "delta":
