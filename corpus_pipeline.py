@@ -2,9 +2,10 @@
 
 Language ID drops documents whose language is rejected; near-dedup keeps one document of each group; decontamination drops
 documents that hold a window of a benchmark item; mixing puts all documents into the order in which
-the target weights hold as long as each source lasts; token output writes the ids and returns what the files say of each document.
+the target weights hold as long as each source lasts; token output writes the ids in that order and returns what the files say of each document.
 
-Every stage's result is written to the shared folder and read again as the next one's documents.
+Every stage's result is written to the shared folder and read again as the next one's documents. The order of the mix is that of the
+rows in the written files, from which token output takes it.
 """
 
 from __future__ import annotations
@@ -12,7 +13,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from tilecube.llm import decontamination, language_id, mixing, near_dedup, token_output
-from tilecube.llm.common import shared_dir, table, written
+from tilecube.llm.common import shared_dir, table, written, written_order
 
 TOKENIZER = "byte_bpe_50k.json"
 
@@ -33,17 +34,21 @@ def keep_clean_of_benchmarks(spark: SparkSession, docs: DataFrame, sf_dir: str)
 
 
 def keep_the_mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Every row stays, null sources as one source, repeated rows beside each other; an empty table gives one."""
+    """Every row stays, null sources as one source, repeated rows beside each other; an empty table gives one. Rows are in the order of their slots."""
     return mixing.mixed(docs)
 
 
 def write_token_files(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One row for each row: null and empty texts have the end id alone, a null id comes first, equal ids each keep a place; an empty table gives no rows."""
+    """The files are in the order of the given table's rows, of which `mix_start` is the place in the stream of ids; `start` is the place by ascending id.
+
+    One row for each row: null and empty texts have the end id alone, for `start` a null id comes first, equal ids each keep a place; an empty
+    table gives no rows. The table must be read from files, as the order is theirs.
+    """
     from tilecube import _tokenizer_assets
 
     path = shared_dir(spark, "tokens")
-    token_output.write_tokens(docs, path, _tokenizer_assets.path(TOKENIZER), keep=("lang", "source"))
-    return token_output.token_digests(spark, path, keep=("lang", "source"))
+    token_output.write_tokens(docs, path, _tokenizer_assets.path(TOKENIZER), keep=("lang", "source"), order=written_order())
+    return token_output.starts_by_id(token_output.token_digests(spark, path, keep=("lang", "source")), "mix_start")
 
 
 STAGES = [

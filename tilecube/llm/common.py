@@ -52,6 +52,16 @@ def written(df: DataFrame, label: str) -> DataFrame:
     return out
 
 
+def written_order() -> list[Column]:
+    """Sorts a table that was read from files into the order in which a sorted one was written: part numbers, names, places in the file.
+
+    Spark numbers parts with five digits or more, so that from 100,000 on names alone don't sort. A table that isn't read from
+    files has no such columns, which is an error.
+    """
+    name = F.col("_metadata.file_name")
+    return [F.regexp_extract(name, r"^part-(\d+)", 1).try_cast("long"), name, F.col("_metadata.row_index")]
+
+
 def dropped(*tables: DataFrame) -> None:
     """Deletes tables that `written` made and that nothing reads any more."""
     for df in tables:

@@ -1,6 +1,6 @@
 """Token-ID output: lists of token ids in Parquet files, in ascending id order, with selective reads.
 
-Documents are range-partitioned and sorted by id; each partition becomes one file. A row holds
+Documents are range-partitioned and sorted by id, or in another order that is asked for; each partition becomes one file. A row holds
 its file's number, the ids of that file before it, its own number of ids and the ids. The
 ids go to dictionary-encoded pages (a vocabulary has few distinct values; delta encoding can be asked
 for), rows go to row groups of a set size, and pages hold a bounded number of rows, so that the
@@ -10,7 +10,7 @@ stream is its file's base, a sum over the sizes alone, plus its place in the fil
 Texts are split into pre-tokens, and the tokenizers library encodes each distinct one of them once; what it
 returns is kept in a bounded cache. With a tokenizer that isn't plain byte-level BPE the library gets the whole texts.
 
-Defined results: null text is empty (the end id alone); a null id sorts first; rows with equal ids
+Defined results: null text is empty (the end id alone); in the order of ids a null id sorts first, and rows with equal ids
 are ordered by a hash of their text and each keep a place; further columns aren't read unless they are kept, and a kept column
 can't have the name of one of the file's own; a table without rows gives files without rows.
 """
@@ -23,10 +23,10 @@ import zlib
 import numpy as np
 import pyarrow as pa
 from pyspark import TaskContext
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from tilecube.llm.common import freeing, per_batch, shared_dir, table, text_groups
+from tilecube.llm.common import freeing, per_batch, shared_dir, table, text_groups, unused, written
 from tilecube.llm.pretokens import TokenCache, added_pattern, read_spec, tokens_of
 
 END_ID = 2
@@ -115,12 +115,15 @@ def encoder(path: str) -> LibraryEncoder:
 def write_tokens(
     docs: DataFrame, path: str, tokenizer: str, end_id: int = END_ID, keep: tuple[str, ...] = (), encoding: str = "dictionary",
     row_group_bytes: int = ROW_GROUP_BYTES, page_bytes: int = PAGE_BYTES, page_rows: int = PAGE_ROWS,
+    order: list[Column] | None = None,
 ) -> None:
-    """Writes (doc_id, *keep, file_no, file_start, n_tokens, ids) to `path`, which any Spark file system may hold."""
+    """Writes (doc_id, *keep, file_no, file_start, n_tokens, ids) to `path`, which any Spark file system may hold, in the order of ids or in that given."""
     if {k.lower() for k in keep} & set(OWN_COLUMNS):
         raise ValueError(f"a kept column can't be named like one of {', '.join(OWN_COLUMNS)}")
-    order = ["doc_id", F.xxhash64("text")]
-    rows = docs.select("doc_id", *keep, F.col("text")).repartitionByRange(*order).sortWithinPartitions(*order)
+    keys = [F.col("doc_id"), F.xxhash64("text")] if order is None else order
+    at = unused(docs, *(f"at_{i}" for i in range(len(keys))))
+    keyed = docs.select("doc_id", *keep, "text", *(k.alias(x) for k, x in zip(keys, at, strict=True)))
+    rows = keyed.repartitionByRange(*at).sortWithinPartitions(*at).select("doc_id", *keep, "text")
 
     def run(batches):
         no, start = TaskContext.get().partitionId(), 0
@@ -176,6 +179,21 @@ def token_digests(spark: SparkSession, path: str, keep: tuple[str, ...] = ()) ->
     return got.join(base, "file_no").select("doc_id", *keep, (F.col("base") + F.col("file_start")).alias("start"), "n_tokens", "ids_crc32")
 
 
+def starts_by_id(digests: DataFrame, place: str) -> DataFrame:
+    """(doc_id, *keep, start, `place`, n_tokens, ids_crc32) of digests of files in another order: `start`, which is a place in the files, is
+    named `place`, and `start` is the ids of all documents before it by id. Equal ids follow each other as in the files."""
+    rows = digests.withColumnRenamed("start", place)
+    r, base, n = unused(rows, "id_range", "id_base", "id_total")
+    ranged = written(rows.repartitionByRange("doc_id", place).withColumn(r, F.spark_partition_id()), "by_id")
+    totals = ranged.groupBy(r).agg(F.sum("n_tokens").alias(n))
+    # One row for each range, so the one window without a key stays small.
+    bases = totals.select(r, (F.sum(n).over(Window.orderBy(r)) - F.col(n)).alias(base))
+    before = F.sum("n_tokens").over(Window.partitionBy(r).orderBy("doc_id", place)) - F.col("n_tokens")
+    got = ranged.withColumn("start", before).join(F.broadcast(bases), r).withColumn("start", F.col(base) + F.col("start"))
+    at = rows.columns.index(place)
+    return got.select(*rows.columns[:at], "start", *rows.columns[at:])
+
+
 def op3_token_output(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tilecube import _tokenizer_assets
 
