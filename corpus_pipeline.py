@@ -16,6 +16,8 @@ from tilecube.llm import decontamination, language_id, mixing, near_dedup, token
 from tilecube.llm.common import shared_dir, table, written, written_order
 
 TOKENIZER = "byte_bpe_50k.json"
+#: Half of what token output keeps where it runs alone: here the executors still have memory of the stages before it.
+CACHED = token_output.CACHED // 2
 
 
 def keep_known_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -47,7 +49,7 @@ def write_token_files(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
     from tilecube import _tokenizer_assets
 
     path = shared_dir(spark, "tokens")
-    token_output.write_tokens(docs, path, _tokenizer_assets.path(TOKENIZER), keep=("lang", "source"), order=written_order())
+    token_output.write_tokens(docs, path, _tokenizer_assets.path(TOKENIZER), keep=("lang", "source"), order=written_order(), cached=CACHED)
     return token_output.starts_by_id(token_output.token_digests(spark, path, keep=("lang", "source")), "mix_start")
 
 

@@ -4,12 +4,14 @@ import zlib
 
 import numpy as np
 from tilecube import _tokenizer_assets
+import pyarrow as pa
 import pyarrow.parquet as pq
 import pytest
 from tokenizers import Tokenizer
 
 from tests.llm.test_tokens import CASES, PATH, rand_text
 from tilecube.llm.common import shared_dir
+from tilecube.llm import token_output as T
 from tilecube.llm.token_output import LibraryEncoder, op3_token_output, read_tokens, token_digests, token_places, write_tokens
 
 
@@ -81,3 +83,20 @@ def test_pages_are_read_selectively(spark):
             read += p.metrics().apply("numOutputRows").value()
         nodes += [p.children().apply(i) for i in range(p.children().size())]
     assert 1 <= read <= 2000
+
+
+def test_memory_is_bounded_within_a_partition(monkeypatch):
+    """Of a large batch only a group's texts are taken out at once, freed memory goes back between groups, and few pre-tokens may be kept."""
+    texts = [" ".join(f"w{i}x{k}" for k in range(40)) for i in range(300)] + [None, "", "end"]
+    seen, trims = [], []
+    library = T.encoder(PATH, 500)
+    monkeypatch.setattr(T, "GROUP_BYTES", 2000)
+    monkeypatch.setattr(T, "given_back", lambda: trims.append(len(seen)))
+    encode = library.encode
+    monkeypatch.setattr(library, "encode", lambda some, end: seen.append(sum(map(len, some))) or encode(some, end))
+    made = pa.Table.from_batches(T.token_batches([pa.record_batch([pa.array(range(len(texts))), pa.array(texts)], ["doc_id", "text"])], library, 2, 7)).to_pylist()
+    lib = Tokenizer.from_file(PATH)
+    assert [r["ids"] for r in made] == [lib.encode(t or "", add_special_tokens=False).ids + [2] for t in texts]
+    assert [r["file_start"] for r in made] == np.cumsum([0, *(len(r["ids"]) for r in made)])[:-1].tolist() and {r["file_no"] for r in made} == {7}
+    assert max(seen) <= 2000 and sum(seen) == sum(len(t or "") for t in texts) and len(trims) == len(seen) // T.GROUPS_KEPT > 1
+    assert len(library.cache.known) + len(library.cache.older) < 3000 < len({w for t in texts for w in (t or "").split()})

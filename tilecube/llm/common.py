@@ -5,7 +5,7 @@ from __future__ import annotations
 import ctypes
 import tempfile
 import uuid
-from collections.abc import Callable, Iterator
+from collections.abc import Callable, Iterable, Iterator
 
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -120,11 +120,17 @@ def per_batch(df: DataFrame, fn: Callable[[pa.RecordBatch], pa.RecordBatch], sch
 
 def text_groups(texts: list[str], limit: int = CHUNK_CHARS) -> Iterator[tuple[int, int]]:
     """(first, end) of groups of texts with about `limit` characters; a longer text is a group of its own."""
-    first = chars = 0
-    for i, t in enumerate(texts):
-        if chars and chars + len(t) > limit:
+    return size_groups(map(len, texts), limit)
+
+
+def size_groups(sizes: Iterable[int], limit: int) -> Iterator[tuple[int, int]]:
+    """(first, end) of groups with sums of about `limit`; a larger size is a group of its own."""
+    first = total = end = 0
+    for i, n in enumerate(sizes):
+        if total and total + n > limit:
             yield first, i
-            first, chars = i, 0
-        chars += len(t)
-    if first < len(texts):
-        yield first, len(texts)
+            first, total = i, 0
+        total += n
+        end = i + 1
+    if first < end:
+        yield first, end

@@ -19,22 +19,24 @@ from __future__ import annotations
 
 import os
 import zlib
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from tilecube.llm.common import freeing, per_batch, shared_dir, table, text_groups, unused, written
+from tilecube.llm.common import freeing, given_back, per_batch, shared_dir, size_groups, table, unused, written
 from tilecube.llm.pretokens import TokenCache, added_pattern, read_spec, tokens_of
 
 END_ID = 2
 OWN_COLUMNS = ("doc_id", "file_no", "file_start", "n_tokens", "ids")
-#: Pre-tokens whose ids a process keeps.
+#: Pre-tokens whose ids a process keeps, at some 190 bytes each.
 CACHED = 1 << 20
-#: Characters of the texts that are encoded at once.
-GROUP_CHARS = 1 << 19
+#: Bytes of the texts that are encoded at once, and after how many such groups freed memory is given back.
+GROUP_BYTES, GROUPS_KEPT = 1 << 19, 4
 ROW_GROUP_BYTES, PAGE_BYTES, PAGE_ROWS = 32 << 20, 256 << 10, 1000
 _encoders: dict[str, LibraryEncoder] = {}
 
@@ -105,19 +107,44 @@ class LibraryEncoder:
         return out, lengths
 
 
-def encoder(path: str) -> LibraryEncoder:
-    """One encoder for a file in each process."""
+def encoder(path: str, cached: int = CACHED) -> LibraryEncoder:
+    """One encoder for a file in each process, which from now on keeps the ids of about `cached` pre-tokens."""
     if path not in _encoders:
         _encoders[path] = LibraryEncoder(path)
+    _encoders[path].cache.bound = cached
     return _encoders[path]
 
 
+def token_batches(batches: Iterable[pa.RecordBatch], library: LibraryEncoder, end_id: int, file_no: int) -> Iterator[pa.RecordBatch]:
+    """The rows of a file from those of its partition, whose last column is the text.
+
+    Only a group's texts are Python strings at a time, and what numpy and the library have freed between long-lived
+    ids goes back to the system every few groups, not when the partition ends.
+    """
+    start = groups = 0
+    for b in batches:
+        column = b.column(b.num_columns - 1)
+        for lo, hi in size_groups(pc.binary_length(column).fill_null(0).to_pylist(), GROUP_BYTES):
+            ids, n = library.encode([t or "" for t in column.slice(lo, hi - lo).to_pylist()], end_id)
+            ends = np.cumsum(n)
+            lists = pa.ListArray.from_arrays(pa.array(np.append(0, ends).astype(np.int32)), pa.array(ids))
+            own = [b.column(i).slice(lo, hi - lo) for i in range(b.num_columns - 1)]
+            yield pa.record_batch([*own, pa.array(np.full(hi - lo, file_no, np.int32)), pa.array(start + ends - n), pa.array(n), lists], [*b.schema.names[:-1], "file_no", "file_start", "n_tokens", "ids"])
+            start += int(ends[-1])
+            groups += 1
+            if groups % GROUPS_KEPT == 0:
+                given_back()
+
+
 def write_tokens(
     docs: DataFrame, path: str, tokenizer: str, end_id: int = END_ID, keep: tuple[str, ...] = (), encoding: str = "dictionary",
     row_group_bytes: int = ROW_GROUP_BYTES, page_bytes: int = PAGE_BYTES, page_rows: int = PAGE_ROWS,
-    order: list[Column] | None = None,
+    order: list[Column] | None = None, cached: int = CACHED,
 ) -> None:
-    """Writes (doc_id, *keep, file_no, file_start, n_tokens, ids) to `path`, which any Spark file system may hold, in the order of ids or in that given."""
+    """Writes (doc_id, *keep, file_no, file_start, n_tokens, ids) to `path`, which any Spark file system may hold, in the order of ids or in that given.
+
+    A process keeps the ids of about `cached` pre-tokens; fewer take less memory and more time.
+    """
     if {k.lower() for k in keep} & set(OWN_COLUMNS):
         raise ValueError(f"a kept column can't be named like one of {', '.join(OWN_COLUMNS)}")
     keys = [F.col("doc_id"), F.xxhash64("text")] if order is None else order
@@ -126,16 +153,7 @@ def write_tokens(
     rows = keyed.repartitionByRange(*at).sortWithinPartitions(*at).select("doc_id", *keep, "text")
 
     def run(batches):
-        no, start = TaskContext.get().partitionId(), 0
-        for b in batches:
-            texts = [t or "" for t in b.column(b.num_columns - 1).to_pylist()]
-            for lo, hi in text_groups(texts, GROUP_CHARS):
-                ids, n = encoder(tokenizer).encode(texts[lo:hi], end_id)
-                ends = np.cumsum(n)
-                lists = pa.ListArray.from_arrays(pa.array(np.append(0, ends).astype(np.int32)), pa.array(ids))
-                own = [b.column(i).slice(lo, hi - lo) for i in range(b.num_columns - 1)]
-                yield pa.record_batch([*own, pa.array(np.full(hi - lo, no, np.int32)), pa.array(start + ends - n), pa.array(n), lists], [*b.schema.names[:-1], "file_no", "file_start", "n_tokens", "ids"])
-                start += int(ends[-1])
+        yield from token_batches(batches, encoder(tokenizer, cached), end_id, TaskContext.get().partitionId())
 
     fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema.fields[:-1])
     made = rows.mapInArrow(freeing(run), f"{fields}, file_no int, file_start long, n_tokens long, ids array<int>")
