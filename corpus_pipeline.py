@@ -16,8 +16,9 @@ from tilecube.llm import decontamination, language_id, mixing, near_dedup, token
 from tilecube.llm.common import shared_dir, table, written, written_order
 
 TOKENIZER = "byte_bpe_50k.json"
-#: Half of what token output keeps where it runs alone: here the executors still have memory of the stages before it.
-CACHED = token_output.CACHED // 2
+#: An eighth of what token output keeps where it runs alone: workers keep it into the next stage that they serve, and here the executors
+#: still have memory of the stages before.
+CACHED = token_output.CACHED // 8
 
 
 def keep_known_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -8,6 +8,7 @@ import uuid
 from collections.abc import Callable, Iterable, Iterator
 
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -19,6 +20,8 @@ TABLE_COLUMNS = {
 }
 #: Texts are cut into groups of about so many characters, which bounds what one numpy step holds.
 CHUNK_CHARS = 1 << 20
+#: Bytes of a column's texts that are Python strings at once where they are taken out piecemeal.
+TAKEN_BYTES = 1 << 18
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -123,6 +126,12 @@ def text_groups(texts: list[str], limit: int = CHUNK_CHARS) -> Iterator[tuple[in
     return size_groups(map(len, texts), limit)
 
 
+def taken(column: pa.Array | pa.ChunkedArray, limit: int = TAKEN_BYTES) -> Iterator[list[str | None]]:
+    """The texts of a column in its order, about `limit` bytes at a time: as Python strings a whole batch takes up to four times its bytes."""
+    for lo, hi in size_groups(pc.binary_length(column).fill_null(0).to_pylist(), limit):
+        yield column.slice(lo, hi - lo).to_pylist()
+
+
 def size_groups(sizes: Iterable[int], limit: int) -> Iterator[tuple[int, int]]:
     """(first, end) of groups with sums of about `limit`; a larger size is a group of its own."""
     first = total = end = 0

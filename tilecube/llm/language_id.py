@@ -23,7 +23,7 @@ import zstandard
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tilecube.llm.common import held_out, per_batch, table
+from tilecube.llm.common import held_out, per_batch, table, taken
 from tilecube.llm.samples import smallest_by_hash
 
 PER_LANGUAGE, DICT_BYTES, PIECE_BYTES, LEVEL = 96, 64 << 10, 4096, 6
@@ -99,7 +99,7 @@ def identify(docs: DataFrame, dictionaries: dict[str, bytes], min_margin: float
 
     def fn(b: pa.RecordBatch) -> pa.RecordBatch:
         packers = compressors(dictionaries)
-        lang, score, rejected = zip(*(decide(t, packers, min_margin) for t in b.column(len(fields)).to_pylist()), strict=True)
+        lang, score, rejected = zip(*(decide(t, packers, min_margin) for texts in taken(b.column(len(fields))) for t in texts), strict=True)
         made = [pa.array(lang, pa.string()), pa.array(score, pa.float64()), pa.array(rejected, pa.bool_())]
         return pa.record_batch([*b.columns[:-1], *made], [*b.schema.names[:-1], "lang_pred", "score", "rejected"])
 
@@ -113,7 +113,7 @@ def accepted(docs: DataFrame, dictionaries: dict[str, bytes], min_margin: float
 
     def fn(b: pa.RecordBatch) -> pa.RecordBatch:
         packers = compressors(dictionaries)
-        return b.filter(pa.array([not decide(t, packers, min_margin)[2] for t in b.column(at).to_pylist()]))
+        return b.filter(pa.array([not decide(t, packers, min_margin)[2] for texts in taken(b.column(at)) for t in texts]))
 
     return per_batch(docs, fn, docs.schema)
 

@@ -21,6 +21,7 @@ rows with the same id count as one document; columns other than id and text aren
 from __future__ import annotations
 
 from collections.abc import Iterator
+from itertools import islice
 
 import numpy as np
 import pyarrow as pa
@@ -28,7 +29,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from tilecube.llm import sketches as S
-from tilecube.llm.common import freeing, per_batch, table, text_groups, unused, written
+from tilecube.llm.common import freeing, per_batch, table, taken, unused, written
 from tilecube.llm.components import components
 
 PERCENT = 80
@@ -38,16 +39,21 @@ BROADCAST_IDS = 4_000_000
 MARGIN = 5 * (0.8 * 0.2 / S.REGISTERS) ** 0.5
 
 
+def text_sets(column: pa.Array | pa.ChunkedArray, shingle: int) -> Iterator[np.ndarray]:
+    """The shingle set of each text of a column, with few texts at a time as strings and arrays of words."""
+    for texts in taken(column):
+        yield from S.shingle_sets(texts, shingle)
+
+
 def sketched(docs: DataFrame, shingle: int = S.SHINGLE) -> DataFrame:
     """(doc_id, n_shingles, digest, regs); digest and regs are null without words."""
 
     def fn(b: pa.RecordBatch) -> pa.RecordBatch:
-        texts, n, digest, regs = b.column(1).to_pylist(), [], [], []
-        for lo, hi in text_groups([t or "" for t in texts]):
-            for x in S.shingle_sets(texts[lo:hi], shingle):
-                n.append(len(x))
-                digest.append(S.set_digest(x) if len(x) else None)
-                regs.append(S.registers(x).tobytes() if len(x) else None)
+        n, digest, regs = [], [], []
+        for x in text_sets(b.column(1), shingle):
+            n.append(len(x))
+            digest.append(S.set_digest(x) if len(x) else None)
+            regs.append(S.registers(x).tobytes() if len(x) else None)
         return pa.record_batch([b.column(0), pa.array(n, pa.int64()), pa.array(digest, pa.binary()), pa.array(regs, pa.binary())], ["doc_id", "n_shingles", "digest", "regs"])
 
     return per_batch(docs.select("doc_id", "text"), fn, "doc_id long, n_shingles long, digest binary, regs binary")
@@ -253,19 +259,11 @@ def large_buckets(rows: DataFrame, sketch: DataFrame, large: DataFrame, least: f
 
 
 def _groups_of_texts(t: pa.Table, keys: list[str], shingle: int) -> Iterator[tuple[int, int, list[np.ndarray]]]:
-    """(first row, end, sets) of whole groups, shingled about a chunk of text at a time."""
+    """(first row, end, sets) of whole groups; also of a large group's texts only a few are strings at a time."""
     at = group_bounds(t, keys).tolist()
-    bounds, chars, lo = list(zip(at[:-1], at[1:], strict=True)), t.column("text").to_pylist(), 0
-    while lo < len(bounds):
-        hi, size = lo, 0
-        while hi < len(bounds) and (hi == lo or size < 1 << 21):
-            size += sum(len(x or "") for x in chars[bounds[hi][0] : bounds[hi][1]])
-            hi += 1
-        base = bounds[lo][0]
-        sets = S.shingle_sets(chars[base : bounds[hi - 1][1]], shingle)
-        for x, z in bounds[lo:hi]:
-            yield x, z, sets[x - base : z - base]
-        lo = hi
+    sets = text_sets(t.column("text"), shingle)
+    for x, z in zip(at[:-1], at[1:], strict=True):
+        yield x, z, list(islice(sets, z - x))
 
 
 def texts_of(docs: DataFrame, cluster: DataFrame) -> DataFrame:
