@@ -1,9 +1,14 @@
 """Queries against their SQL on tables with larger keys: later days, readings past a picture's plane, events that arrive at one place."""
 
+import datetime as dt
+
 import duckdb
 import pytest
 
 import __spark_entry__ as entry
+from tilecube.model import READINGS
+from tilecube.operators import index
+from tilecube.sources import archive
 from tests.oracle_compare import compare
 
 SF = "/root/testdata/sf0.001"
@@ -32,3 +37,14 @@ def test_tiles_of_all_days(spark, shifted):
     """Orders of 2013, 2030 and 2046: no day is left out."""
     made = shifted("orders", "o_orderkey", [0, 576 * 6000, 576 * 12000])
     assert equals_sql(spark, made, "index_arrays") == 3 * 1500
+
+
+def test_days_with_an_open_end(spark):
+    """Days may be bounded on either side, on both or not at all."""
+    days = [dt.date(1900, 1, 1), dt.date(2029, 12, 31), dt.date(2030, 1, 2), dt.date(2999, 1, 1)]
+    cells = spark.createDataFrame([("far", d, 17, 8, i, 3 - i, 10 + i) for i, d in enumerate(days)], READINGS)
+    ix = index.build_daily(cells, 4, 4, 16)
+    got = lambda *a: sorted((r.day, r.value) for r in archive.to_cells(index.day_arrays(ix, "far", *a)).where("value IS NOT NULL").collect())
+    want = [(d, 10 + i) for i, d in enumerate(days)]
+    assert got() == want
+    assert got(days[1]) == want[1:] and got(None, days[2]) == want[:3] and got(days[1], days[2]) == want[1:3]
