@@ -48,3 +48,11 @@ def test_days_with_an_open_end(spark):
     want = [(d, 10 + i) for i, d in enumerate(days)]
     assert got() == want
     assert got(days[1]) == want[1:] and got(None, days[2]) == want[:3] and got(days[1], days[2]) == want[1:3]
+
+
+@pytest.mark.parametrize("name", ["pyramid_footprint"])
+def test_readings_past_the_plane(spark, shifted, name):
+    """Parts of tiles above and below the plane's lower edge: none is left out."""
+    made = shifted("part", "p_partkey", [0, 2304 * 9 - 100, 2304 * 26])
+    inside = entry.queries()[name](spark, SF).count()
+    assert equals_sql(spark, made, name) > inside

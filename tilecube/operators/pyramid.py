@@ -41,14 +41,17 @@ def reading_hash(level: Column) -> Column:
     return F.pmod(F.xxhash64("dataset", "day", "h", "v", "x", "y", level), F.lit(1 << 31))
 
 
-def place(cells: DataFrame, res: int, rect: Rect, levels: int, tile_px: int, keep: list[float] | None = None, hashed=reading_hash, footprint: bool = False) -> DataFrame:
+def place(cells: DataFrame, res: int, rect: Rect, levels: int, tile_px: int, keep: list[float] | None = None, hashed=reading_hash, footprint: bool = False, clip: bool = True) -> DataFrame:
     """(i, tx, ty, px, py, value): a copy of each reading for each level that keeps it. The filter comes before any shuffle.
 
     With `footprint` a reading has its ground size: it goes to every pixel that it overlaps, and so to every image at whose border it lies.
+    Without `clip` the rectangle gives origin and scale only: readings outside go to images outside the 2^i x 2^i.
     """
     s = side(rect)
     gx, gy = F.col("h") * res + F.col("x") - rect.x0, F.col("v") * res + F.col("y") - rect.y0
-    rows = cells.where(F.col("value").isNotNull()).withColumn("gx", gx).withColumn("gy", gy).where(f"gx >= 0 AND gx < {rect.x1 - rect.x0} AND gy >= 0 AND gy < {rect.y1 - rect.y0}")
+    rows = cells.where(F.col("value").isNotNull()).withColumn("gx", gx).withColumn("gy", gy)
+    if clip:
+        rows = rows.where(f"gx >= 0 AND gx < {rect.x1 - rect.x0} AND gy >= 0 AND gy < {rect.y1 - rect.y0}")
     rows = rows.withColumn("i", F.explode(F.sequence(F.lit(0), F.lit(levels - 1))))
     if keep is not None:
         limit = F.element_at(F.array(*(F.lit(int(r * (1 << 31))) .cast("bigint") for r in keep)), F.col("i") + 1)
@@ -78,7 +81,7 @@ def rollup(cells: DataFrame, res: int, rect: Rect, levels: int, tile_px: int) ->
     return out
 
 
-def build(cells: DataFrame, res: int, rect: Rect, levels: int, tile_px: int = 256, method: str = "adaptive", alpha0: float = 1.0, points: int | None = None, footprint: bool = False) -> DataFrame:
+def build(cells: DataFrame, res: int, rect: Rect, levels: int, tile_px: int = 256, method: str = "adaptive", alpha0: float = 1.0, points: int | None = None, footprint: bool = False, clip: bool = True) -> DataFrame:
     if method == "rollup":
         if footprint:
             raise ValueError("sums of four pixels can't tell what straddles them")
@@ -88,7 +91,7 @@ def build(cells: DataFrame, res: int, rect: Rect, levels: int, tile_px: int = 25
         keep = rates(estimate_points(rect) if points is None else points, levels, tile_px, alpha0)
     elif method != "replicate":
         raise ValueError("method must be replicate, adaptive or rollup")
-    return plot(place(cells, res, rect, levels, tile_px, keep, footprint=footprint))
+    return plot(place(cells, res, rect, levels, tile_px, keep, footprint=footprint, clip=clip))
 
 
 def build_day(index: Index, dataset: str, day: dt.date, rect: Rect, levels: int, tile_px: int = 256, method: str = "adaptive", alpha0: float = 1.0, footprint: bool = False) -> DataFrame:
