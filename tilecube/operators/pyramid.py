@@ -68,9 +68,9 @@ def plot(placed: DataFrame) -> DataFrame:
     return placed.groupBy(*KEY).agg(F.sum("value").alias("vsum"), F.count("value").alias("vcnt"))
 
 
-def rollup(cells: DataFrame, res: int, rect: Rect, levels: int, tile_px: int) -> DataFrame:
+def rollup(cells: DataFrame, res: int, rect: Rect, levels: int, tile_px: int, clip: bool = True) -> DataFrame:
     """All levels from the finest by sums of four pixels."""
-    fine = plot(place(cells, res, rect, levels, tile_px).where(F.col("i") == levels - 1))
+    fine = plot(place(cells, res, rect, levels, tile_px, clip=clip).where(F.col("i") == levels - 1))
     level = fine.select((F.col("tx") * tile_px + F.col("px")).alias("gx"), (F.col("ty") * tile_px + F.col("py")).alias("gy"), "vsum", "vcnt")
     out = None
     for i in range(levels - 1, -1, -1):
@@ -85,7 +85,7 @@ def build(cells: DataFrame, res: int, rect: Rect, levels: int, tile_px: int = 25
     if method == "rollup":
         if footprint:
             raise ValueError("sums of four pixels can't tell what straddles them")
-        return rollup(cells, res, rect, levels, tile_px)
+        return rollup(cells, res, rect, levels, tile_px, clip)
     keep = None
     if method == "adaptive":
         keep = rates(estimate_points(rect) if points is None else points, levels, tile_px, alpha0)
