@@ -27,11 +27,16 @@ def _global(res: int) -> tuple[Column, Column]:
     return F.col("h") * res + F.col("x"), F.col("v") * res + F.col("y")
 
 
-def pixel_rows(cells: DataFrame, res: int, rect: Rect, width: int, height: int, footprint: bool = True) -> DataFrame:
-    """One row (px, py) for each pixel that a reading of the rectangle touches, besides the reading's own columns."""
+def pixel_rows(cells: DataFrame, res: int, rect: Rect, width: int, height: int, footprint: bool = True, clip: bool = True) -> DataFrame:
+    """One row (px, py) for each pixel that a reading of the rectangle touches, besides the reading's own columns.
+
+    Without `clip` the rectangle gives origin and scale only: readings outside go to pixels outside the width and height.
+    """
     w, h = rect.x1 - rect.x0, rect.y1 - rect.y0
     gx, gy = _global(res)
-    at = cells.withColumn("_x", gx - rect.x0).withColumn("_y", gy - rect.y0).where(f"_x >= 0 AND _x < {w} AND _y >= 0 AND _y < {h}")
+    at = cells.withColumn("_x", gx - rect.x0).withColumn("_y", gy - rect.y0)
+    if clip:
+        at = at.where(f"_x >= 0 AND _x < {w} AND _y >= 0 AND _y < {h}")
 
     def span(c: str, n: int, size: int) -> Column:
         first = F.expr(f"CAST(({c} * {n}) div {size} AS INT)")
@@ -41,9 +46,9 @@ def pixel_rows(cells: DataFrame, res: int, rect: Rect, width: int, height: int,
     return at.withColumn("px", span("_x", width, w)).withColumn("py", span("_y", height, h)).drop("_x", "_y")
 
 
-def pixels(cells: DataFrame, res: int, rect: Rect, width: int, height: int, by: tuple[str, ...] = (), value: str = "value", footprint: bool = True) -> DataFrame:
+def pixels(cells: DataFrame, res: int, rect: Rect, width: int, height: int, by: tuple[str, ...] = (), value: str = "value", footprint: bool = True, clip: bool = True) -> DataFrame:
     """(*by, px, py, vsum, vcnt); partial sums are combined before the shuffle, which has a row for each pixel."""
-    rows = pixel_rows(cells.where(F.col(value).isNotNull()), res, rect, width, height, footprint)
+    rows = pixel_rows(cells.where(F.col(value).isNotNull()), res, rect, width, height, footprint, clip)
     return rows.groupBy(*by, "px", "py").agg(F.sum(value).alias("vsum"), F.count(value).alias("vcnt"))
 
 
