@@ -50,7 +50,7 @@ def test_days_with_an_open_end(spark):
     assert got(days[1]) == want[1:] and got(None, days[2]) == want[:3] and got(days[1], days[2]) == want[1:3]
 
 
-@pytest.mark.parametrize("name", ["pyramid_footprint", "pyramid_rollup", "pyramid_replicate", "heatmap_pixels"])
+@pytest.mark.parametrize("name", ["pyramid_footprint", "pyramid_rollup", "pyramid_replicate", "heatmap_pixels", "heatmap_colors"])
 def test_readings_past_the_plane(spark, shifted, name):
     """Parts of tiles above and below the plane's lower edge: none is left out."""
     made = shifted("part", "p_partkey", [0, 2304 * 9 - 100, 2304 * 26])
