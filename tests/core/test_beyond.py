@@ -4,11 +4,13 @@ import datetime as dt
 
 import duckdb
 import pytest
+from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
 from tilecube.model import READINGS
 from tilecube.operators import index
 from tilecube.sources import archive
+from tilecube.streaming import ingest
 from tests.oracle_compare import compare
 
 SF = "/root/testdata/sf0.001"
@@ -56,3 +58,23 @@ def test_readings_past_the_plane(spark, shifted, name):
     made = shifted("part", "p_partkey", [0, 2304 * 9 - 100, 2304 * 26])
     inside = entry.queries()[name](spark, SF).count()
     assert equals_sql(spark, made, name) > inside
+
+
+def test_late_rows_with_one_place_of_arrival(spark, shifted):
+    """Events half a month apart that come to one place: the earlier one comes first, however the rows lie."""
+    folder, con = shifted("events", "event_id", [0, 100_003 + 500, 2 * 100_003 + 250])
+    sql = entry.oracle_sql()["stream_late_rows_shuffled"].replace("ORDER BY event_id ROWS", "ORDER BY event_id, ts ROWS")
+    query = entry.queries()["stream_late_rows_shuffled"]
+    assert compare(spark, con, folder, query, sql) == 5
+    for ts in ("ts", "ts DESC"):
+        con.execute(f"COPY (SELECT * FROM events ORDER BY {ts}) TO '{folder}/other.parquet' (FORMAT parquet)")
+        events = spark.read.parquet(f"{folder}/other.parquet").coalesce(1).withColumn("event_id", (F.col("event_id") * 7919) % 100_003)
+        got = ingest.late_rows(ingest.as_readings(events)).groupBy("dataset").count().collect()
+        assert sorted(map(tuple, got)) == sorted(con.sql(sql).fetchall())
+
+
+def test_late_rows_without_a_dataset_or_event(spark):
+    """Rows without a dataset are one group, and rows without an event_id come last."""
+    rows = [(1, None, "2024-01-20"), (2, None, "2024-01-01"), (None, None, "2024-01-02"), (150_000, "view", "2024-01-20"), (None, "view", "2024-01-03")]
+    r = spark.createDataFrame(rows, "event_id bigint, dataset string, day string").withColumn("ts", F.to_timestamp("day"))
+    assert sorted((x.dataset or "", x.day) for x in ingest.late_rows(r).collect()) == [("", "2024-01-01"), ("", "2024-01-02"), ("view", "2024-01-03")]
