@@ -31,6 +31,20 @@ def shifted(tmp_path):
     return make
 
 
+@pytest.fixture
+def selected(tmp_path):
+    """A folder with one table as a SELECT from the given one makes it, and a connection that sees it."""
+
+    def make(table, what):
+        con = duckdb.connect()
+        con.execute("SET TimeZone='UTC'")
+        con.execute(f"COPY (SELECT {what} FROM '{SF}/{table}.parquet', range(2) r(s)) TO '{tmp_path}/{table}.parquet' (FORMAT parquet)")
+        con.execute(f"CREATE VIEW {table} AS SELECT * FROM '{tmp_path}/{table}.parquet'")
+        return str(tmp_path), con
+
+    return make
+
+
 def equals_sql(spark, made, name):
     return compare(spark, made[1], made[0], entry.queries()[name], entry.oracle_sql()[name])
 
@@ -41,6 +55,36 @@ def test_tiles_of_all_days(spark, shifted):
     assert equals_sql(spark, made, "index_arrays") == 3 * 1500
 
 
+ODD_ORDERS = {
+    "values": "* REPLACE (CASE WHEN o_orderkey % 7 <> s THEN o_totalprice END AS o_totalprice, o_orderkey + s * 5760 AS o_orderkey)",
+    "keys": "* REPLACE (CASE WHEN o_orderkey % 7 <> s THEN o_orderkey + s * 5760 END AS o_orderkey)",
+    "repeats": "* REPLACE (o_totalprice + s * (o_orderkey % 3 - 1) AS o_totalprice)",
+    "below": "* REPLACE (o_orderkey - s * 2000 AS o_orderkey)",
+}
+
+
+@pytest.mark.parametrize("what", ODD_ORDERS.values(), ids=ODD_ORDERS)
+def test_orders_without_a_place_in_an_array(spark, selected, what):
+    """Orders without a price, without a key, with the key of another, and with keys below 0: all come back."""
+    assert equals_sql(spark, selected("orders", what), "index_arrays") == 2 * 1500
+
+
+@pytest.mark.parametrize("shift", [1 << 31, -(1 << 30)])
+def test_days_that_python_has_no_date_for(spark, selected, shift):
+    folder, con = selected("orders", f"* REPLACE (o_orderkey + s * {shift} + {shift} AS o_orderkey)")
+    days = entry.queries()["index_arrays"](spark, folder).selectExpr("datediff(day, DATE'1970-01-01') AS d", "h", "v", "x", "y", "value").collect()
+    want = con.sql(f"SELECT day - DATE '1970-01-01' AS d, h, v, x, y, value FROM ({entry.oracle_sql()['index_arrays']})").fetchall()
+    assert len(days) == 2 * 1500 and sorted(map(tuple, days)) == sorted(want)
+
+
+def test_a_cell_keeps_its_largest_value(spark):
+    cells = spark.createDataFrame([("d", dt.date(2020, 1, 1), 0, 0, *c) for c in [(1, 1, 5), (1, 1, 9), (1, 1, 7), (0, 1, 3), (4, 0, 8), (2, 0, None), (-1, 2, 6)]], READINGS)
+    packed = archive.pack(cells, 4)
+    assert [(r.x, r.y, r.value) for r in archive.to_cells(packed.drop("again")).where("value IS NOT NULL").collect()] == [(0, 1, 3), (1, 1, 9)]
+    rest = archive.without_place(cells, packed, 4).collect()
+    assert sorted((r.x, r.y, r.value or 0) for r in rest) == [(-1, 2, 6), (1, 1, 5), (1, 1, 7), (2, 0, 0), (4, 0, 8)]
+
+
 def test_days_with_an_open_end(spark):
     """Days may be bounded on either side, on both or not at all."""
     days = [dt.date(1900, 1, 1), dt.date(2029, 12, 31), dt.date(2030, 1, 2), dt.date(2999, 1, 1)]
