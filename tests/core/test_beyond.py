@@ -104,6 +104,13 @@ def test_readings_past_the_plane(spark, shifted, name):
     assert equals_sql(spark, made, name) > inside
 
 
+@pytest.mark.parametrize("name", ["pyramid_rollup", "pyramid_replicate"])
+def test_parts_without_a_size_or_key(spark, selected, name):
+    """They count: pixels of a few, of nothing else, and the one that has no place."""
+    made = selected("part", "* REPLACE (CASE WHEN p_partkey % 7 <> 3 AND s = 0 THEN p_size END AS p_size, CASE WHEN p_partkey % 5 <> 1 THEN p_partkey + s * 20000 END AS p_partkey)")
+    assert equals_sql(spark, made, name) > entry.queries()[name](spark, SF).count()
+
+
 def test_late_rows_with_one_place_of_arrival(spark, shifted):
     """Events half a month apart that come to one place: the earlier one comes first, however the rows lie."""
     folder, con = shifted("events", "event_id", [0, 100_003 + 500, 2 * 100_003 + 250])

@@ -41,15 +41,16 @@ def reading_hash(level: Column) -> Column:
     return F.pmod(F.xxhash64("dataset", "day", "h", "v", "x", "y", level), F.lit(1 << 31))
 
 
-def place(cells: DataFrame, res: int, rect: Rect, levels: int, tile_px: int, keep: list[float] | None = None, hashed=reading_hash, footprint: bool = False, clip: bool = True) -> DataFrame:
+def place(cells: DataFrame, res: int, rect: Rect, levels: int, tile_px: int, keep: list[float] | None = None, hashed=reading_hash, footprint: bool = False, clip: bool = True, missing: bool = False) -> DataFrame:
     """(i, tx, ty, px, py, value): a copy of each reading for each level that keeps it. The filter comes before any shuffle.
 
     With `footprint` a reading has its ground size: it goes to every pixel that it overlaps, and so to every image at whose border it lies.
     Without `clip` the rectangle gives origin and scale only: readings outside go to images outside the 2^i x 2^i.
+    With `missing` readings without a value are placed as well.
     """
     s = side(rect)
     gx, gy = F.col("h") * res + F.col("x") - rect.x0, F.col("v") * res + F.col("y") - rect.y0
-    rows = cells.where(F.col("value").isNotNull()).withColumn("gx", gx).withColumn("gy", gy)
+    rows = (cells if missing else cells.where(F.col("value").isNotNull())).withColumn("gx", gx).withColumn("gy", gy)
     if clip:
         rows = rows.where(f"gx >= 0 AND gx < {rect.x1 - rect.x0} AND gy >= 0 AND gy < {rect.y1 - rect.y0}")
     rows = rows.withColumn("i", F.explode(F.sequence(F.lit(0), F.lit(levels - 1))))
@@ -64,13 +65,13 @@ def place(cells: DataFrame, res: int, rect: Rect, levels: int, tile_px: int, kee
 
 
 def plot(placed: DataFrame) -> DataFrame:
-    """(i, tx, ty, px, py, vsum, vcnt); partial sums keep the top image's task small."""
-    return placed.groupBy(*KEY).agg(F.sum("value").alias("vsum"), F.count("value").alias("vcnt"))
+    """(i, tx, ty, px, py, vsum, vcnt) of all placed readings; partial sums keep the top image's task small."""
+    return placed.groupBy(*KEY).agg(F.sum("value").alias("vsum"), F.count("*").alias("vcnt"))
 
 
-def rollup(cells: DataFrame, res: int, rect: Rect, levels: int, tile_px: int, clip: bool = True) -> DataFrame:
+def rollup(cells: DataFrame, res: int, rect: Rect, levels: int, tile_px: int, clip: bool = True, missing: bool = False) -> DataFrame:
     """All levels from the finest by sums of four pixels."""
-    fine = plot(place(cells, res, rect, levels, tile_px, clip=clip).where(F.col("i") == levels - 1))
+    fine = plot(place(cells, res, rect, levels, tile_px, clip=clip, missing=missing).where(F.col("i") == levels - 1))
     level = fine.select((F.col("tx") * tile_px + F.col("px")).alias("gx"), (F.col("ty") * tile_px + F.col("py")).alias("gy"), "vsum", "vcnt")
     out = None
     for i in range(levels - 1, -1, -1):
@@ -81,17 +82,18 @@ def rollup(cells: DataFrame, res: int, rect: Rect, levels: int, tile_px: int, cl
     return out
 
 
-def build(cells: DataFrame, res: int, rect: Rect, levels: int, tile_px: int = 256, method: str = "adaptive", alpha0: float = 1.0, points: int | None = None, footprint: bool = False, clip: bool = True) -> DataFrame:
+def build(cells: DataFrame, res: int, rect: Rect, levels: int, tile_px: int = 256, method: str = "adaptive", alpha0: float = 1.0, points: int | None = None, footprint: bool = False, clip: bool = True, missing: bool = False) -> DataFrame:
+    """The pyramid of one method. With `missing` vcnt counts readings without a value too, so that vsum / vcnt is no mean of values."""
     if method == "rollup":
         if footprint:
             raise ValueError("sums of four pixels can't tell what straddles them")
-        return rollup(cells, res, rect, levels, tile_px, clip)
+        return rollup(cells, res, rect, levels, tile_px, clip, missing)
     keep = None
     if method == "adaptive":
         keep = rates(estimate_points(rect) if points is None else points, levels, tile_px, alpha0)
     elif method != "replicate":
         raise ValueError("method must be replicate, adaptive or rollup")
-    return plot(place(cells, res, rect, levels, tile_px, keep, footprint=footprint, clip=clip))
+    return plot(place(cells, res, rect, levels, tile_px, keep, footprint=footprint, clip=clip, missing=missing))
 
 
 def build_day(index: Index, dataset: str, day: dt.date, rect: Rect, levels: int, tile_px: int = 256, method: str = "adaptive", alpha0: float = 1.0, footprint: bool = False) -> DataFrame:
